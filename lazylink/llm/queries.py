@@ -2,15 +2,33 @@
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from lazylink.llm import exact_dedup, mixing, quality_rules, url_rules
-from lazylink.llm.common import table
+from lazylink.llm import bpe, exact_dedup, mixing, quality_rules, simhash, token_store, url_rules
+from lazylink.llm.common import ensure_checkpoint_dir, table
 
 URL_RULES = [("allow", "org/"), ("block", "example.org/es/"), ("block", "example.org/en/1"), ("allow", "com/fr/"), ("block", "com/de/")]
 
 
+def tokenizer_path(name: str) -> str:
+    """Where the public tokenizer files lie; imported here, so that other queries do without them."""
+    from lazylink import _tokenizer_assets
+
+    return _tokenizer_assets.path(name)
+
+
+def op1_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return bpe.encode_documents(table(spark, sf_dir, "documents"), tokenizer_path("byte_bpe_50k.tiktoken"))
+
+
+def op2_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = simhash.near_components(table(spark, sf_dir, "documents"), shingle=3)
+    return found.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
+
+
 def op3_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text", "lang")
     return quality_rules.judge(docs).drop("text", "lang")
@@ -21,6 +39,13 @@ def op5_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixed.select("doc_id", "size", "source_size", "target", (F.col("size") * F.col("copies")).alias("taken"))
 
 
+def op6_packed_tokens(spark: SparkSession, sf_dir: str) -> DataFrame:
+    ensure_checkpoint_dir(spark)
+    path = f"{spark.sparkContext.getCheckpointDir()}/tokens-{uuid.uuid4().hex}"
+    token_store.write_tokens(table(spark, sf_dir, "documents"), path, tokenizer_path("word_bpe_49k.json"))
+    return token_store.read_tokens(spark, path)
+
+
 def op7_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_dedup.exact_groups(table(spark, sf_dir, "documents"))
 
@@ -29,14 +54,7 @@ def op8_url_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return url_rules.judge(table(spark, sf_dir, "pages"), url_rules.rule_table(spark, URL_RULES))
 
 
-QUERIES = {f.__name__: f for f in (op3_quality_rules, op5_mix_sources, op7_exact_dedup, op8_url_rules)}
-
-
-def tokenizer_path(name: str) -> str:
-    """Where the public tokenizer files lie; imported here, so that other queries do without them."""
-    from lazylink import _tokenizer_assets
-
-    return _tokenizer_assets.path(name)
+QUERIES = {f.__name__: f for f in (op1_byte_bpe, op2_simhash, op3_quality_rules, op5_mix_sources, op6_packed_tokens, op7_exact_dedup, op8_url_rules)}
 
 
 ORACLE_SQL = {
