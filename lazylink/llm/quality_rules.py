@@ -16,6 +16,8 @@ COMMON_WORDS = {
     "de": ["der", "die", "und", "in", "den", "von", "zu", "das", "mit", "ist"],
     "es": ["de", "la", "que", "el", "en", "y", "los", "se", "del", "las"],
 }
+#: So many repeated windows are looked for one by one; beyond, the windows are sorted.
+FEW = 24
 LISTED = sorted({w for ws in COMMON_WORDS.values() for w in ws})
 
 
@@ -32,24 +34,33 @@ class DivergenceRule:
 
 
 def base_counts(text: Column) -> dict[str, Column]:
-    """n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words from columns `text` (no null) and `words`."""
+    """n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words from `text` (no null) and the column `words`.
+
+    Windows of three words are compared by 64-bit hashes within one text."""
     tokens, n = F.col("words"), F.size("words")
     lines = F.filter(F.split(text, "\n"), lambda x: x.rlike(r"[^\x20\x09-\x0D]"))
     starts = F.when(n >= 3, F.sequence(F.lit(0), n - 3)).otherwise(F.array().cast("array<int>"))
     hashes = F.transform(starts, lambda i: F.xxhash64(tokens[i], tokens[i + 1], tokens[i + 2]))
 
-    def window(i: Column) -> Column:
-        return F.struct(F.xxhash64(tokens[i], tokens[i + 1], tokens[i + 2]).alias("h"), tokens[i].alias("a"), tokens[i + 1].alias("b"), tokens[i + 2].alias("c"), i.alias("i"))
+    def few(h: Column, twice: Column) -> Column:
+        """Words under the windows whose hash is one of a few."""
+        places = F.filter(F.transform(h, lambda x, i: F.when(F.array_contains(twice, x), i)), lambda i: i.isNotNull())
+        return covered(places)
+
+    def many(h: Column) -> Column:
+        """The same by sorting all windows with their places, where a look at each of many hashes would be slow."""
+        ordered = F.sort_array(F.transform(h, lambda x, i: F.struct(x.alias("h"), i.alias("i"))))
+        same = lambda x, y: F.coalesce(x["h"] == y["h"], F.lit(False))
+        return let(ordered, lambda o: covered(F.transform(F.filter(o, lambda x, j: same(x, F.get(o, j - 1)) | same(x, F.get(o, j + 1))), lambda x: x["i"])))
 
-    def covered(ordered: Column) -> Column:
-        def same(x: Column, y: Column) -> Column:
-            return F.coalesce((x["h"] == y["h"]) & (x["a"] == y["a"]) & (x["b"] == y["b"]) & (x["c"] == y["c"]), F.lit(False))
+    def covered(places: Column) -> Column:
+        return F.size(F.array_distinct(F.flatten(F.transform(places, lambda i: F.array(i, i + 1, i + 2)))))
 
-        twice = F.filter(ordered, lambda x, j: same(x, F.get(ordered, j - 1)) | same(x, F.get(ordered, j + 1)))
-        return F.size(F.array_distinct(F.flatten(F.transform(twice, lambda x: F.array(x["i"], x["i"] + 1, x["i"] + 2)))))
+    def repeats(h: Column) -> Column:
+        twice = let(F.sort_array(h), lambda o: F.array_distinct(F.filter(o, lambda x, j: x == F.get(o, j - 1))))
+        return F.when(F.size(F.array_distinct(h)) == F.size(h), F.lit(0)).otherwise(let(twice, lambda t: F.when(F.size(t) <= FEW, few(h, t)).otherwise(many(h))))
 
-    # different hashes prove that no window comes twice; only else are the windows themselves sorted and compared
-    repeated = F.when(let(hashes, lambda h: F.size(F.array_distinct(h)) == F.size(h)), F.lit(0)).otherwise(let(F.array_sort(F.transform(starts, window)), covered))
+    repeated = let(hashes, repeats)
     return {
         "n_words": n.cast("long"),
         "word_chars": F.length(F.array_join(tokens, "")).cast("long"),
@@ -139,28 +150,21 @@ def judge(docs: DataFrame, references: DataFrame | None = None, rule: Divergence
         lang = "lang" if "lang" in docs.columns else None
         references = language_references(docs if lang else docs.withColumn("lang", F.lit(None).cast("string")), text_col)
     own = [c for c in docs.columns if c not in names]
-    rows = tokenised(docs.select(*[F.col(f"`{c}`") for c in own]).withColumn("@text", F.col(f"`{text_col}`")), "@text") if not {"body", "words"} & set(own) else None
-    if rows is None:  # names that clash with the working columns step aside for a while
-        packed = docs.select(F.struct(*[F.col(f"`{c}`") for c in own]).alias("@row"), F.col(f"`{text_col}`").alias("@text"))
-        rows = tokenised(packed, "@text")
-        own_cols = [F.col("@row").getField(c).alias(c) for c in own]
-    else:
-        own_cols = [F.col(f"`{c}`") for c in own]
+    packed = docs.select(F.struct(*[F.col(f"`{c}`") for c in own]).alias("@row"), F.col(f"`{text_col}`").alias("@text"))
+    rows = tokenised(packed, "@text")
     counts = base_counts(F.col("body"))
-    rows = rows.select(*own_cols_in(rows), *[v.alias(f"@{k}") for k, v in counts.items()], listed_counts(F.col("words")).alias("@listed"))
-    rows = rows.withColumn("@chars", char_histogram(F.col("body"), F.col("@word_chars"), F.col("@n_symbols")))
+    rows = rows.select("@row", "body", "words", *[v.alias(f"@{k}") for k, v in counts.items()])
+    chars = char_histogram(F.col("body"), F.col("@word_chars"), F.col("@n_symbols"))
+    features = F.struct(*[F.col(f"@{k}").alias(f"@{k}") for k in counts], F.length("body").alias("@n_chars"), listed_counts(F.col("words")).alias("@listed"), chars.alias("@chars"))
+    # a generator keeps later filters from being pushed down, which would compute all this once for each mention
+    rows = rows.select("@row", F.explode(F.array(features)).alias("@f")).select("@row", "@f.*")
     rows = rows.join(F.broadcast(references), F.lit(True), "left")
     char_d = F.least(*[js_distance(F.col("@chars"), F.col(f"char_{x}")) for x in COMMON_WORDS])
     word_d = F.least(*[js_distance(word_histogram(F.col("@listed"), F.col("@n_words"), x), F.col(f"word_{x}")) / js_distance(bare_histogram(x), F.col(f"word_{x}")) for x in COMMON_WORDS])
     rows = rows.withColumns({"@char_distance": char_d, "@word_distance": word_d})
     failed = (F.col("@n_words") < 50) | (100 * F.col("@n_repeat_words") > 50 * F.col("@n_words"))
-    far_chars = (F.length("body") >= rule.min_chars) & (F.col("@char_distance") > rule.char_limit)
+    far_chars = (F.col("@n_chars") >= rule.min_chars) & (F.col("@char_distance") > rule.char_limit)
     far_words = (F.col("@n_words") >= rule.min_words) & (F.col("@word_distance") > rule.word_limit)
     kept = ~failed & ~F.coalesce(far_chars, F.lit(False)) & ~F.coalesce(far_words, F.lit(False))
     rows = rows.withColumns({"@base_failed": failed, "@kept": kept})
-    return rows.select(*own_cols, *[F.col(f"@{n}").alias(n) for n in names])
-
-
-def own_cols_in(rows: DataFrame) -> list[Column]:
-    """The columns so far but for the words, which later steps no longer need."""
-    return [F.col(f"`{c}`") for c in rows.columns if c not in ("words", "@text")]
+    return rows.select(*[F.col("@row").getField(c).alias(c) for c in own], *[F.col(f"@{n}").alias(n) for n in names])
