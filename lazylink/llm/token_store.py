@@ -29,7 +29,7 @@ from lazylink.llm.common import shuffle_partitions, slices, utf8, worker_cache
 MAGIC, VERSION = b"LZTK", 1
 BLOCK_IDS, SEGMENT_IDS = 4096, 1 << 16
 #: Words that a worker remembers.
-REMEMBERED = 500_000
+REMEMBERED = 800_000
 SEGMENT_SCHEMA = "part int, start_in_part long, n_docs int, n_tokens long, payload binary"
 
 
@@ -99,15 +99,34 @@ class Segment:
         return self.ids(int(self.starts[i]), int(self.starts[i + 1]))
 
 
+MARKS = b".,!?;:|*$%&#"
+IS_MARK, IS_PLAIN, IS_SPACE = (np.isin(np.arange(256), list(x)) for x in (MARKS, b"abcdefghijklmnopqrstuvwxyz0123456789", b" \t\n\x0b\x0c\r"))
+
+
+def set_apart(texts: list[bytes]) -> list[bytes]:
+    """The texts with a space before each run of marks that follows an ASCII letter or digit and ends a word."""
+    data = b"\n".join([*texts, b""])
+    own = np.frombuffer(data, np.uint8)
+    mark = IS_MARK[own].view(np.int8)
+    change = np.flatnonzero(np.diff(mark, prepend=np.int8(0)))  # starts and ends of runs in turn, since the data ends with a line feed
+    first, end = change[::2], change[1::2]
+    cut = first[(first > 0) & IS_PLAIN[own[first - 1]] & IS_SPACE[own[end]]]
+    wide = np.insert(own, cut, 32).tobytes()
+    ends = np.cumsum([len(x) + 1 for x in texts])
+    ends += np.searchsorted(cut, ends)
+    return [wide[i : j - 1] for i, j in pairwise([0, *ends.tolist()])]
+
+
 class WordEncoder:
     """The library's ids of whole texts, put together from those of their words.
 
     The vocabulary's normaliser and pre-tokeniser never look across ASCII white space, so words can be encoded one by
-    one and remembered. A-Z may be lowered first, since the normaliser lowers them anyway, and a run of trailing marks
-    after an ASCII letter or digit is a piece of its own.
+    one and remembered. A-Z may be lowered first, since the normaliser lowers them anyway, and a run of marks that ends
+    a word is a piece of its own after an ASCII letter or digit.
     """
 
-    MARKS = b".,!?;:|*$%&#"
+    #: A word that no text has in it by itself, set between the words that one call of the library encodes.
+    BETWEEN, CHUNK = b"\x00", 48
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
@@ -115,8 +134,12 @@ class WordEncoder:
         self.tokenizer = Tokenizer.from_file(path)
         self.tokenizer.encode_special_tokens = True
         self.vocabulary = self.tokenizer.get_vocab_size()
+        self.between = self.library([self.BETWEEN.decode()])[0]
         self.clear()
 
+    def library(self, texts: list[str]) -> list[list[int]]:
+        return [x.ids for x in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
+
     def clear(self) -> None:
         self.places: dict[bytes, int] = {}  # a word's ids are flat[ends[place] : ends[place + 1]]
         self.flat, self.ends = np.zeros(0, np.uint32), np.zeros(1, np.int64)
@@ -127,28 +150,27 @@ class WordEncoder:
         before = np.concatenate([[0], np.cumsum(size)])
         return self.flat[np.arange(before[-1]) + np.repeat(self.ends[at] - before[:-1], size)], size
 
-    def add(self, words: list[bytes], flat: np.ndarray, sizes: np.ndarray) -> None:
-        self.places.update(zip(words, range(len(self.places), len(self.places) + len(words)), strict=True))
-        self.flat = np.concatenate([self.flat, flat.astype(np.uint32)])
-        self.ends = np.concatenate([self.ends, self.ends[-1] + np.cumsum(sizes, dtype=np.int64)])
-
-    def parted(self, word: bytes) -> tuple[bytes, bytes]:
-        body = word.rstrip(self.MARKS)
-        return (body, word[len(body) :]) if body and len(body) < len(word) and body[-1:].isalnum() else (word, b"")
-
     def learn(self, words: list[bytes]) -> None:
-        cut = [(*self.parted(w), w) for w in words]
-        if fresh := list({p for body, tail, _ in cut for p in (body, tail) if p and p not in self.places}):
-            ids = [x.ids for x in self.tokenizer.encode_batch_fast([p.decode() for p in fresh], add_special_tokens=False)]
-            self.add(fresh, np.fromiter((i for x in ids for i in x), np.uint32), np.fromiter(map(len, ids), np.int64, len(ids)))
-        if joint := [x for x in cut if x[1]]:
-            flat, size = self.gather(np.array([(self.places[body], self.places[tail]) for body, tail, _ in joint]).reshape(-1))
-            self.add([w for _, _, w in joint], flat, size.reshape(-1, 2).sum(axis=1))
+        plain = [w for w in words if self.BETWEEN not in w] if len(self.between) == 1 else []
+        odd = [w for w in words if self.BETWEEN in w] if plain else words
+        glue = f" {self.BETWEEN.decode()} "
+        found = self.library([b" ".join([*plain[i : i + self.CHUNK], b""]).decode().replace(" ", glue) for i in range(0, len(plain), self.CHUNK)])
+        flat = np.fromiter(chain.from_iterable(found), np.uint32)
+        if plain:
+            apart = flat == self.between[0]
+            sizes = np.diff(np.flatnonzero(apart), prepend=-1) - 1
+            flat = flat[~apart]
+        else:
+            sizes = np.zeros(0, np.int64)
+        more = self.library([w.decode() for w in odd])
+        self.places.update(zip([*plain, *odd], range(len(self.places), len(self.places) + len(words)), strict=True))
+        self.flat = np.concatenate([self.flat, flat, np.fromiter(chain.from_iterable(more), np.uint32)])
+        self.ends = np.concatenate([self.ends, self.ends[-1] + np.cumsum([*sizes.tolist(), *map(len, more)], dtype=np.int64)])
 
     def encode_batch(self, texts: list[bytes], end_id: int | None) -> list[np.ndarray]:
         if len(self.places) > REMEMBERED:
             self.clear()
-        cut = [x.lower().split() for x in texts]
+        cut = [x.split() for x in set_apart([x.lower() for x in texts])]
         words = list(chain.from_iterable(cut))
         at = np.fromiter(map(self.places.get, words, repeat(-1)), np.int64, len(words))
         if len(new := np.flatnonzero(at < 0)):
