@@ -12,7 +12,7 @@ import base64
 import hashlib
 import heapq
 from collections.abc import Iterable, Iterator
-from dataclasses import dataclass
+from itertools import chain, pairwise, repeat
 
 import numpy as np
 import pyarrow as pa
@@ -27,7 +27,7 @@ LONGEST_ROW = 256
 #: Cells of a matrix that are worked on at once.
 CELLS = 1 << 20
 #: Pieces whose ids a worker remembers.
-REMEMBERED = 150_000
+REMEMBERED = 700_000
 
 
 class PairTable:
@@ -179,33 +179,50 @@ class ByteBpe:
         return b"".join(map(self.tokens.__getitem__, ids))
 
 
-@dataclass(frozen=True)
 class TextEncoder:
     """A vocabulary with its pre-tokeniser; remembers the ids of pieces that it has met, up to a bound."""
 
-    bpe: ByteBpe
-    pieces: object
-    known: dict
+    def __init__(self, bpe: ByteBpe, pattern: str):
+        import regex
+
+        self.bpe, self.pieces = bpe, regex.compile(pattern)
+        self.clear()
+
+    def clear(self) -> None:
+        self.places: dict[str, int] = {}  # a piece's ids are flat[ends[place] : ends[place + 1]]
+        self.shown: list[str] = []  # its ids in decimal
+        self.flat, self.ends = np.zeros(0, np.int32), np.zeros(1, np.int64)
 
     @classmethod
     def cached(cls, path: str, pattern: str) -> TextEncoder:
         cache, key = worker_cache(), ("bpe", path, pattern)
         if key not in cache:
-            import regex
-
-            cache[key] = cls(ByteBpe.from_file(path), regex.compile(pattern), {})
+            cache[key] = cls(ByteBpe.from_file(path), pattern)
         return cache[key]
 
-    def encode_batch(self, texts: list[str]) -> list[list[tuple[list[int], str]]]:
-        """For each text its pieces, each with ids and their decimal form."""
+    def learn(self, pieces: list[str]) -> None:
+        ids = self.bpe.encode_pieces([p.encode() for p in pieces])
+        self.places.update(zip(pieces, range(len(self.places), len(self.places) + len(pieces)), strict=True))
+        self.shown += [" ".join(map(str, x)) for x in ids]
+        self.flat = np.concatenate([self.flat, np.fromiter(chain.from_iterable(ids), np.int32)])
+        self.ends = np.concatenate([self.ends, self.ends[-1] + np.cumsum([len(x) for x in ids], dtype=np.int64)])
+
+    def encode_batch(self, texts: list[str]) -> list[tuple[np.ndarray, str]]:
+        """For each text its ids, and their decimal form joined by spaces."""
+        if len(self.places) > REMEMBERED:
+            self.clear()
         cut = [self.pieces.findall(x) for x in texts]
-        known = self.known
-        if len(known) > REMEMBERED:
-            known.clear()
-        fresh = list({p for ps in cut for p in ps if p not in known})
-        for piece, ids in zip(fresh, self.bpe.encode_pieces([p.encode("utf-8", "surrogatepass") for p in fresh]), strict=True):
-            known[piece] = (ids, " ".join(map(str, ids)))
-        return [[known[p] for p in ps] for ps in cut]
+        pieces = list(chain.from_iterable(cut))
+        at = np.fromiter(map(self.places.get, pieces, repeat(-1)), np.int64, len(pieces))
+        if len(new := np.flatnonzero(at < 0)):
+            self.learn(list({pieces[i] for i in new}))
+            at[new] = [self.places[pieces[i]] for i in new]
+        size = self.ends[at + 1] - self.ends[at]
+        before = np.concatenate([[0], np.cumsum(size)])
+        flat = self.flat[np.arange(before[-1]) + np.repeat(self.ends[at] - before[:-1], size)]
+        shown = list(map(self.shown.__getitem__, at.tolist()))
+        ends = np.cumsum([0, *map(len, cut)]).tolist()
+        return [(flat[before[i] : before[j]], " ".join(shown[i:j])) for i, j in pairwise(ends)]
 
 
 def encode_documents(docs: DataFrame, path: str, pattern: str | None = None, with_ids: bool = False, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -230,13 +247,12 @@ def encode_documents(docs: DataFrame, path: str, pattern: str | None = None, wit
         for batch in slices(batches, 1 << 20):
             texts = [x.decode() for x in utf8(batch.column("text"))]
             counts, digests, decoded, all_ids = [], [], [], []
-            for found in encoder.encode_batch(texts):
-                ids = [i for part, _ in found for i in part]
+            for ids, shown in encoder.encode_batch(texts):
                 counts.append(len(ids))
-                digests.append(sha(" ".join([shown for _, shown in found]).encode()))
-                decoded.append(sha(encoder.bpe.decode(ids)))
+                digests.append(sha(shown.encode()))
+                decoded.append(sha(encoder.bpe.decode(ids.tolist())))
                 if with_ids:
-                    all_ids.append(np.array(ids, np.int32))
+                    all_ids.append(ids)
             columns = [batch.column("doc_id"), pa.array(counts, pa.int64()), pa.array(digests, pa.string()), pa.array(decoded, pa.string())]
             if with_ids:
                 offsets = np.concatenate([[0], np.cumsum(counts)]).astype(np.int32)
