@@ -7,7 +7,7 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from lazylink.llm import bpe, exact_dedup, mixing, quality_rules, simhash, token_store, url_rules
+from lazylink.llm import bpe, exact_dedup, mixing, quality_rules, simhash, suffix_dedup, token_store, url_rules
 from lazylink.llm.common import ensure_checkpoint_dir, table
 
 URL_RULES = [("allow", "org/"), ("block", "example.org/es/"), ("block", "example.org/en/1"), ("allow", "com/fr/"), ("block", "com/de/")]
@@ -54,7 +54,11 @@ def op8_url_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return url_rules.judge(table(spark, sf_dir, "pages"), url_rules.rule_table(spark, URL_RULES))
 
 
-QUERIES = {f.__name__: f for f in (op1_byte_bpe, op2_simhash, op3_quality_rules, op5_mix_sources, op6_packed_tokens, op7_exact_dedup, op8_url_rules)}
+def op10_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffix_dedup.remove_repeats(table(spark, sf_dir, "documents"))
+
+
+QUERIES = {f.__name__: f for f in (op1_byte_bpe, op2_simhash, op3_quality_rules, op5_mix_sources, op6_packed_tokens, op7_exact_dedup, op8_url_rules, op10_suffix_dedup)}
 
 
 ORACLE_SQL = {
