@@ -7,7 +7,7 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from lazylink.llm import bpe, exact_dedup, mixing, quality_rules, simhash, suffix_dedup, token_store, url_rules
+from lazylink.llm import bpe, exact_dedup, mixing, quality_rules, ranking, simhash, suffix_dedup, token_store, toxicity, url_rules
 from lazylink.llm.common import ensure_checkpoint_dir, table
 
 URL_RULES = [("allow", "org/"), ("block", "example.org/es/"), ("block", "example.org/en/1"), ("allow", "com/fr/"), ("block", "com/de/")]
@@ -34,6 +34,10 @@ def op3_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_rules.judge(docs).drop("text", "lang")
 
 
+def op4_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.classify(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op5_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
     mixed = mixing.mix(table(spark, sf_dir, "documents").select("doc_id", "text", "source"))
     return mixed.select("doc_id", "size", "source_size", "target", (F.col("size") * F.col("copies")).alias("taken"))
@@ -54,11 +58,15 @@ def op8_url_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return url_rules.judge(table(spark, sf_dir, "pages"), url_rules.rule_table(spark, URL_RULES))
 
 
+def op9_quality_ranking(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return ranking.classify(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op10_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return suffix_dedup.remove_repeats(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op1_byte_bpe, op2_simhash, op3_quality_rules, op5_mix_sources, op6_packed_tokens, op7_exact_dedup, op8_url_rules, op10_suffix_dedup)}
+QUERIES = {f.__name__: f for f in (op1_byte_bpe, op2_simhash, op3_quality_rules, op4_toxicity, op5_mix_sources, op6_packed_tokens, op7_exact_dedup, op8_url_rules, op9_quality_ranking, op10_suffix_dedup)}
 
 
 ORACLE_SQL = {
