@@ -36,9 +36,9 @@ WINDOW, GRAM = 50, 20
 #: Distinct phrases of one trigger that a task sends, and from which on the trigger counts as crowded.
 CROWDED = 64
 #: Longest run of windows in one phrase, and longest stretch of one text that is parsed at once.
-LONGEST_RUN, STRETCH = 4096, 1 << 21
+LONGEST_RUN, STRETCH = 4096, 1 << 19
 #: Phrases that a task gathers before it sends them.
-GATHERED = 1_000_000
+GATHERED = 500_000
 REPEATS, OPEN, SPREAD = 1, 2, 3
 LAST_ID = np.iinfo(np.int64).max
 U64 = np.uint64
@@ -488,13 +488,13 @@ def remove_repeats(docs: DataFrame, with_text: bool = False, partitions: int | N
     verdicts, and the texts once. Buckets are so many that each holds a small share of a partition.
     """
     n = partitions or shuffle_partitions(docs.sparkSession)
-    trigger_buckets, doc_buckets = 4 * n + 1, 16 * n + 1
+    trigger_buckets, doc_buckets = 2 * n + 1, 16 * n + 1
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
     parsed = rows.mapInArrow(parse_task(trigger_buckets, doc_buckets, crowded), ROW)
     first = parsed.groupBy("key").applyInArrow(meet_task(doc_buckets, crowded), ROW)
     number = F.coalesce(F.col("doc_id"), F.lit(int(LAST_ID)))
     texts = rows.withColumn("key", F.pmod(number.bitwiseXOR(F.shiftright(number, 17)), F.lit(doc_buckets)).cast("long"))
-    opened = texts.groupBy("key").cogroup(first.groupBy("key")).applyInArrow(open_task(2 * trigger_buckets, doc_buckets), ROW)
+    opened = texts.groupBy("key").cogroup(first.groupBy("key")).applyInArrow(open_task(4 * trigger_buckets, doc_buckets), ROW)
     second = opened.groupBy("key").applyInArrow(order_task(doc_buckets), ROW)
     every = first.union(second)
     return texts.groupBy("key").cogroup(every.groupBy("key")).applyInArrow(cut_task(with_text), RESULT + ", kept binary" * with_text)
