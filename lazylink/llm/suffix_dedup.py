@@ -7,8 +7,9 @@ The phrases make up a dictionary (distinct phrases) and a parse (where each occu
 
 1. Parse. Each task parses its texts and sends, for the first document of each phrase that it has, the trigger, a
    digest of the phrase and the place. A later document's phrase is at once known to repeat.
-2. Phrases with the same trigger meet. Of equal phrases all but those of the smallest id repeat. If a trigger stands
-   in different phrases of different documents, parts of them may be equal: these phrases are left open.
+2. Phrases with the same trigger meet. Of equal phrases all but those of the smallest id repeat. Different phrases can
+   share a window only if they agree on the 15 bytes before or after the trigger's gram, since a window reaches so far
+   on one side at least. Phrases that agree so, by a hash of a byte, with one of another document are left open.
 3. Open phrases send their bytes to where their trigger belongs. There the suffixes of this dictionary are sorted to
    the depth of a window, and the order together with the parse gives the runs of equal windows in corpus order; all
    windows of a run but those of its smallest id repeat.
@@ -33,12 +34,16 @@ from pyspark.sql import functions as F
 from lazylink.llm.common import shuffle_partitions, slices, utf8
 
 WINDOW, GRAM = 50, 20
+#: Bytes beside the trigger's gram of which every window has those on one side at least.
+BESIDE = (WINDOW - GRAM) // 2
+#: Hashes of these bytes are 1 to 254; 0 says that the text ends before, 255 that the gram stands in the phrase twice.
+ABSENT, ANY = 0, 255
 #: Distinct phrases of one trigger that a task sends, and from which on the trigger counts as crowded.
-CROWDED = 64
+CROWDED = 256
 #: Longest run of windows in one phrase, and longest stretch of one text that is parsed at once.
 LONGEST_RUN, STRETCH = 4096, 1 << 19
 #: Phrases that a task gathers before it sends them.
-GATHERED = 500_000
+GATHERED = 700_000
 REPEATS, OPEN, SPREAD = 1, 2, 3
 LAST_ID = np.iinfo(np.int64).max
 U64 = np.uint64
@@ -79,11 +84,11 @@ def rollings() -> tuple[Rolling, Rolling]:
     return Rolling(0), Rolling(1)
 
 
-def triggers(data: np.ndarray, rolling: Rolling) -> np.ndarray:
-    """For each window its trigger: the least scrambled hash of the grams in it."""
+def triggers(data: np.ndarray, rolling: Rolling) -> tuple[np.ndarray, np.ndarray]:
+    """Scrambled hashes of all grams, and for each window its trigger: the least of the grams in it."""
     n = len(data)
     if n < WINDOW:
-        return np.zeros(0, U64)
+        return np.zeros(0, U64), np.zeros(0, U64)
     prefix = rolling.prefix(data)
     grams = scrambled((prefix[GRAM:] - prefix[:-GRAM]) * rolling.powers[: n - GRAM + 1])
     wide, span = grams, WINDOW - GRAM + 1
@@ -91,18 +96,36 @@ def triggers(data: np.ndarray, rolling: Rolling) -> np.ndarray:
     while 2 * reach <= span:
         wide = np.minimum(wide[:-reach], wide[reach:])
         reach *= 2
-    return np.minimum(wide[: n - WINDOW + 1], wide[span - reach :][: n - WINDOW + 1])
+    return grams, np.minimum(wide[: n - WINDOW + 1], wide[span - reach :][: n - WINDOW + 1])
+
+
+def beside(grams: np.ndarray, least: np.ndarray, starts: np.ndarray, after: np.ndarray, begin: np.ndarray, end: np.ndarray, rolling: Rolling, prefix: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Hashes of the bytes before and after the gram of each phrase, whose text lies within begin and end."""
+    span = np.arange(WINDOW - GRAM + 1)
+    first = starts + (grams[starts[:, None] + span] == least[starts, None]).argmax(axis=1)
+    last = after - 1 + span[-1] - (grams[(after - 1)[:, None] + span[::-1]] == least[starts, None]).argmax(axis=1)
+    twice = first != last
+
+    def one(low: np.ndarray, high: np.ndarray) -> np.ndarray:
+        inside = (low >= begin) & (high <= end)
+        value = scrambled(rolling.of(prefix, np.where(inside, low, begin), np.where(inside, high, begin))) % U64(254) + U64(1)
+        return np.where(twice, ANY, np.where(inside, value, ABSENT)).astype(np.uint8)
+
+    return one(first - BESIDE, first), one(first + GRAM, first + GRAM + BESIDE)
 
 
 @dataclass
 class Phrases:
-    """Occurrences of phrases: trigger, digest of the phrase, row of the document, first window, number of windows."""
+    """Occurrences of phrases: trigger, digest of the phrase, row of the document, first window, number of windows, and
+    hashes of the bytes beside the trigger's gram."""
 
     trigger: np.ndarray
     digest: np.ndarray
     row: np.ndarray
     place: np.ndarray
     windows: np.ndarray
+    left: np.ndarray
+    right: np.ndarray
 
     @classmethod
     def joined(cls, parts: list[Phrases]) -> Phrases:
@@ -117,10 +140,10 @@ def parse(texts: list[bytes], both: tuple[Rolling, Rolling], first_row: int = 0)
     pieces = [(r, at, x[at : at + STRETCH + WINDOW - 1]) for r, x in enumerate(texts) for at in range(0, max(1, len(x) - WINDOW + 1), STRETCH) if len(x) >= WINDOW]
     if not pieces:
         e = np.zeros(0, np.int64)
-        return Phrases(e.astype(U64), e.astype(U64), e, e, e)
+        return Phrases(e.astype(U64), e.astype(U64), e, e, e, e.astype(np.uint8), e.astype(np.uint8))
     lengths = np.array([len(x) for _, _, x in pieces])
     data = np.frombuffer(b"".join([x for _, _, x in pieces]), np.uint8)
-    least = triggers(data, both[0])
+    grams, least = triggers(data, both[0])
     ends = np.cumsum(lengths)
     valid = np.ones(len(data), bool)
     valid[(ends[:, None] - np.arange(1, WINDOW)).reshape(-1)] = False
@@ -143,7 +166,8 @@ def parse(texts: list[bytes], both: tuple[Rolling, Rolling], first_row: int = 0)
     digest = scrambled(both[1].of(prefix, starts, last) ^ scrambled((last - starts).astype(U64)))
     piece = np.searchsorted(ends, starts, "right")
     rows, offsets = np.array([p[0] for p in pieces]), np.array([p[1] for p in pieces])
-    return Phrases(scrambled(least[starts]) >> U64(16), digest, rows[piece] + first_row, starts - (ends - lengths)[piece] + offsets[piece], after - starts)
+    near = beside(grams, least, starts, after, (ends - lengths)[piece], ends[piece], both[1], prefix)
+    return Phrases(scrambled(least[starts]) >> U64(16), digest, rows[piece] + first_row, starts - (ends - lengths)[piece] + offsets[piece], after - starts, *near)
 
 
 def squeeze(values: np.ndarray) -> bytes:
@@ -263,7 +287,7 @@ def parse_task(trigger_buckets: int, doc_buckets: int, crowded: int = CROWDED):
         out = []
         for some in grouped((p.trigger % U64(trigger_buckets)).astype(np.int64)):
             q = p.take(some)
-            columns = [np.diff(q.trigger, prepend=U64(0)), q.digest, *with_ids(ids, sums, q.row), q.place.astype(np.uint32), q.windows.astype(np.uint16)]
+            columns = [np.diff(q.trigger, prepend=U64(0)), q.digest, *with_ids(ids, sums, q.row), q.place.astype(np.uint32), q.windows.astype(np.uint16), q.left, q.right]
             out.append((int(q.trigger[0] % U64(trigger_buckets)), boxed(columns)))
         yield rows_of(out)
 
@@ -297,21 +321,32 @@ def meet_task(doc_buckets: int, crowded: int = CROWDED):
         for blob in table.column("blob"):
             c = unboxed(blob.as_py())
             own, checks = ids_of(c[2:5])
-            parts.append(Phrases(np.cumsum(c[0], dtype=U64), c[1], np.arange(rows, rows + len(own)), c[5].astype(np.int64), c[6].astype(np.int64)))
+            parts.append(Phrases(np.cumsum(c[0], dtype=U64), c[1], np.arange(rows, rows + len(own)), c[5].astype(np.int64), c[6].astype(np.int64), c[7], c[8]))
             ids.append(own)
             sums.append(checks)
             rows += len(own)
         ids, sums = np.concatenate(ids), np.concatenate(sums)
         later, p, own, rank = settle(Phrases.joined(parts), ids, sums)
-        # a trigger's phrases are open if they are of different first documents
         first = firsts(p.trigger)
         number = np.cumsum(first) - 1
-        heads = np.where(later, LAST_ID, own)
-        low = np.minimum.reduceat(heads, np.flatnonzero(first))
-        high = np.maximum.reduceat(np.where(later, np.iinfo(np.int64).min, own), np.flatnonzero(first))
         most = np.maximum.reduceat(rank, np.flatnonzero(first))
         full = (most + 1 >= crowded)[number]  # a task may have sent others of this trigger on by themselves
-        is_open = ~later & (full | ((most > 0) & (low < high))[number])
+        low, high = np.where(later, LAST_ID, own), np.where(later, np.iinfo(np.int64).min, own)
+
+        def shared(side: np.ndarray) -> np.ndarray:
+            """Whether first documents of several ids agree on the trigger and a side."""
+            key = (p.trigger << U64(8)) | side.astype(U64)
+            order = np.argsort(key, kind="stable")
+            new = firsts(key[order])
+            heads = np.flatnonzero(new)
+            several = np.minimum.reduceat(low[order], heads) < np.maximum.reduceat(high[order], heads)
+            out = np.empty(len(key), bool)
+            out[order] = several[np.cumsum(new) - 1]
+            return out
+
+        loose = np.logical_or.reduceat(p.left == ANY, np.flatnonzero(first))[number] & shared(np.zeros(len(own), np.uint8))
+        agree = loose | ((p.left != ABSENT) & shared(p.left)) | ((p.right != ABSENT) & shared(p.right))
+        is_open = ~later & (full | agree)
         state = np.where(later, REPEATS, np.where(full, SPREAD, OPEN))
         keep = later | is_open
         p, state = p.take(keep), state[keep]
@@ -371,7 +406,7 @@ def open_task(dictionary_buckets: int, doc_buckets: int):
                     continue
                 for at, n in zip(place[state == OPEN].tolist(), windows[state == OPEN].tolist(), strict=True):
                     body = text[at : at + n + WINDOW - 1]
-                    least = triggers(np.frombuffer(body[:WINDOW], np.uint8), rolling)[0]
+                    least = triggers(np.frombuffer(body[:WINDOW], np.uint8), rolling)[1][0]
                     phrases.setdefault(int(least) % dictionary_buckets, []).append((i, s, at, body))
                 if (state == SPREAD).any():
                     at, n = place[state == SPREAD], windows[state == SPREAD]
@@ -484,17 +519,17 @@ def remove_repeats(docs: DataFrame, with_text: bool = False, partitions: int | N
     id never remove bytes from each other. Repeated rows are returned as often as they came. Other columns are not
     read. Texts under 50 bytes are untouched. An empty table gives no rows.
 
-    What is shuffled: a compact entry for each phrase (about 17 bytes for 16 bytes of text), the bytes of open phrases,
+    What is shuffled: a compact entry for each phrase (about 18 bytes for 17 bytes of text), the bytes of open phrases,
     verdicts, and the texts once. Buckets are so many that each holds a small share of a partition.
     """
     n = partitions or shuffle_partitions(docs.sparkSession)
-    trigger_buckets, doc_buckets = 2 * n + 1, 16 * n + 1
+    trigger_buckets, doc_buckets = n + 1, 2 * n + 1
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
     parsed = rows.mapInArrow(parse_task(trigger_buckets, doc_buckets, crowded), ROW)
     first = parsed.groupBy("key").applyInArrow(meet_task(doc_buckets, crowded), ROW)
     number = F.coalesce(F.col("doc_id"), F.lit(int(LAST_ID)))
     texts = rows.withColumn("key", F.pmod(number.bitwiseXOR(F.shiftright(number, 17)), F.lit(doc_buckets)).cast("long"))
-    opened = texts.groupBy("key").cogroup(first.groupBy("key")).applyInArrow(open_task(4 * trigger_buckets, doc_buckets), ROW)
+    opened = texts.groupBy("key").cogroup(first.groupBy("key")).applyInArrow(open_task(2 * trigger_buckets, doc_buckets), ROW)
     second = opened.groupBy("key").applyInArrow(order_task(doc_buckets), ROW)
     every = first.union(second)
     return texts.groupBy("key").cogroup(every.groupBy("key")).applyInArrow(cut_task(with_text), RESULT + ", kept binary" * with_text)
