@@ -35,7 +35,7 @@ def batched_linker(decide: Callable[[pd.DataFrame], tuple[list, list]], columns:
                 entity, score = decide(batch[columns])
                 yield batch[[f.name for f in kept]].assign(raw_entity=entity, score=score)
 
-        return mentions.select(*[f.name for f in kept]).mapInPandas(run, schema)
+        return mentions.mapInPandas(run, schema)
 
     return link
 
