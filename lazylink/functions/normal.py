@@ -9,9 +9,8 @@ def critical(confidence: float, sided: str = "two") -> float:
     """x with so much of the standard normal within (-x, x), or below x if one-sided; infinite at confidence 1."""
     if sided not in ("one", "two"):
         raise ValueError(f"unknown side {sided}")
-    if confidence >= 1:
-        return float("inf")
-    return NormalDist().inv_cdf((1 + confidence) / 2 if sided == "two" else confidence)
+    below = (1 + confidence) / 2 if sided == "two" else confidence
+    return NormalDist().inv_cdf(below) if below < 1 else float("inf")
 
 
 def lower_bound(share: float, n: int, z: float, kind: str = "wald") -> float:
