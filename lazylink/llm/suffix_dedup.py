@@ -529,7 +529,7 @@ def remove_repeats(docs: DataFrame, with_text: bool = False, partitions: int | N
     first = parsed.groupBy("key").applyInArrow(meet_task(doc_buckets, crowded), ROW)
     number = F.coalesce(F.col("doc_id"), F.lit(int(LAST_ID)))
     texts = rows.withColumn("key", F.pmod(number.bitwiseXOR(F.shiftright(number, 17)), F.lit(doc_buckets)).cast("long"))
-    opened = texts.groupBy("key").cogroup(first.groupBy("key")).applyInArrow(open_task(2 * trigger_buckets, doc_buckets), ROW)
+    opened = texts.groupBy("key").cogroup(first.groupBy("key")).applyInArrow(open_task(trigger_buckets, doc_buckets), ROW)
     second = opened.groupBy("key").applyInArrow(order_task(doc_buckets), ROW)
     every = first.union(second)
     return texts.groupBy("key").cogroup(every.groupBy("key")).applyInArrow(cut_task(with_text), RESULT + ", kept binary" * with_text)
