@@ -160,7 +160,8 @@ def judge(docs: DataFrame, references: DataFrame | None = None, rule: Divergence
     rows = rows.select("@row", F.explode(F.array(features)).alias("@f")).select("@row", "@f.*")
     rows = rows.join(F.broadcast(references), F.lit(True), "left")
     char_d = F.least(*[js_distance(F.col("@chars"), F.col(f"char_{x}")) for x in COMMON_WORDS])
-    word_d = F.least(*[js_distance(word_histogram(F.col("@listed"), F.col("@n_words"), x), F.col(f"word_{x}")) / js_distance(bare_histogram(x), F.col(f"word_{x}")) for x in COMMON_WORDS])
+    # a reference without common words says nothing about words
+    word_d = F.least(*[F.try_divide(js_distance(word_histogram(F.col("@listed"), F.col("@n_words"), x), F.col(f"word_{x}")), js_distance(bare_histogram(x), F.col(f"word_{x}"))) for x in COMMON_WORDS])
     rows = rows.withColumns({"@char_distance": char_d, "@word_distance": word_d})
     failed = (F.col("@n_words") < 50) | (100 * F.col("@n_repeat_words") > 50 * F.col("@n_words"))
     far_chars = (F.col("@n_chars") >= rule.min_chars) & (F.col("@char_distance") > rule.char_limit)

@@ -310,13 +310,18 @@ def parse_task(trigger_buckets: int, doc_buckets: int, crowded: int = CROWDED):
     return run
 
 
+def passed_on(table: pa.Table) -> pa.Table:
+    """The verdicts for one document bucket, that earlier steps already knew, as one row."""
+    return pa.Table.from_batches([rows_of([(-1 - table.column("key")[0].as_py(), b"".join(b.as_py() for b in table.column("blob")))])])
+
+
 def meet_task(doc_buckets: int, crowded: int = CROWDED):
     """Step 2, for one key."""
 
     def run(table: pa.Table) -> pa.Table:
         key = table.column("key")[0].as_py()
         if key < 0:
-            return table.set_column(0, "key", pa.array([-1 - key] * table.num_rows, pa.int64()))
+            return passed_on(table)
         parts, ids, sums, rows = [], [], [], 0
         for blob in table.column("blob"):
             c = unboxed(blob.as_py())
@@ -358,7 +363,7 @@ def meet_task(doc_buckets: int, crowded: int = CROWDED):
 
 def verdicts_of(table: pa.Table) -> dict[tuple[int, int], tuple[np.ndarray, np.ndarray, np.ndarray]]:
     """For each document (id, checksum): place, windows and state of the phrases with a verdict."""
-    parts = [unboxed(b.as_py()) for b in table.column("blob")]
+    parts = [columns[i : i + 6] for columns in (unboxed(b.as_py()) for b in table.column("blob")) for i in range(0, len(columns), 6)]
     if not parts:
         return {}
     keys = [ids_of(c) for c in parts]
@@ -454,7 +459,7 @@ def order_task(doc_buckets: int):
     def run(table: pa.Table) -> pa.Table:
         key = table.column("key")[0].as_py()
         if key < 0:
-            return table.set_column(0, "key", pa.array([-1 - key] * table.num_rows, pa.int64()))
+            return passed_on(table)
         parts = [unboxed(b.as_py()) for b in table.column("blob")]
         keys = [ids_of(c) for c in parts]
         ids, sums = np.concatenate([k[0] for k in keys]), np.concatenate([k[1] for k in keys])
