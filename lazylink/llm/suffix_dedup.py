@@ -528,7 +528,7 @@ def remove_repeats(docs: DataFrame, with_text: bool = False, partitions: int | N
     verdicts, and the texts once. Buckets are so many that each holds a small share of a partition.
     """
     n = partitions or shuffle_partitions(docs.sparkSession)
-    trigger_buckets, doc_buckets = n + 1, 2 * n + 1
+    trigger_buckets, doc_buckets = n + 1, n + 1
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
     parsed = rows.mapInArrow(parse_task(trigger_buckets, doc_buckets, crowded), ROW)
     first = parsed.groupBy("key").applyInArrow(meet_task(doc_buckets, crowded), ROW)
