@@ -31,7 +31,7 @@ def op2_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op3_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text", "lang")
-    return quality_rules.judge(docs).drop("text", "lang")
+    return quality_rules.judge(docs).drop("text", "lang", "char_distance", "word_distance")
 
 
 def op4_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -69,7 +69,51 @@ def op10_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES = {f.__name__: f for f in (op1_byte_bpe, op2_simhash, op3_quality_rules, op4_toxicity, op5_mix_sources, op6_packed_tokens, op7_exact_dedup, op8_url_rules, op9_quality_ranking, op10_suffix_dedup)}
 
 
+def js_sql(p: str, q: str) -> str:
+    """Jensen-Shannon distance, base 2, of two lists of counts."""
+    x, y = f"({p}[i] / list_sum({p}))", f"({q}[i] / list_sum({q}))"
+    half = lambda a: f"(CASE WHEN {a} > 0 THEN {a} * log2({a} / (({x} + {y}) / 2)) ELSE 0 END)"
+    return f"(CASE WHEN list_sum({p}) > 0 AND list_sum({q}) > 0 THEN sqrt(greatest(0, list_sum(list_transform(range(1, len({p}) + 1), lambda i: ({half(x)} + {half(y)}) / 2)))) END)"
+
+
+def quality_sql(rule: quality_rules.DivergenceRule = quality_rules.DivergenceRule()) -> str:
+    """The quality rules in SQL: base counts, references as sums over all documents, distances to the nearest one."""
+    space, langs = "\\x20\\x09-\\x0D", list(quality_rules.COMMON_WORDS)
+    kept = lambda other: f"length(regexp_replace(body, '{other}', '', 'g'))"
+    count = lambda w: f"len(list_filter(w, lambda x: x = '{w}'))"
+    hist = lambda x, n, get: "[" + ", ".join(map(get, quality_rules.COMMON_WORDS[x])) + f", {n} - (" + " + ".join(map(get, quality_rules.COMMON_WORDS[x])) + ")]"
+    at = lambda t: lambda w: f"{t}listed[{quality_rules.LISTED.index(w) + 1}]"
+    sums = ", ".join(f"sum(chars[{i}])" for i in range(1, 8))
+    listed = ", ".join(f"sum(listed[{i}])" for i in range(1, len(quality_rules.LISTED) + 1))
+    bare = "[" + ", ".join("0" for _ in range(10)) + ", 1]"
+    refs = ", ".join(f"(SELECT chars FROM refs WHERE lang = '{x}') AS char_{x}, (SELECT {hist(x, 'n', at(''))} FROM refs WHERE lang = '{x}') AS word_{x}" for x in langs)
+    char_d = "least(" + ", ".join(js_sql("chars", f"char_{x}") for x in langs) + ")"
+    word_d = "least(" + ", ".join(f"{js_sql(f'hist_{x}', f'word_{x}')} / nullif({js_sql('bare', f'word_{x}')}, 0)" for x in langs) + ")"
+    return f"""
+        WITH d AS (SELECT row_number() OVER () AS rid, doc_id, lang, coalesce(text, '') AS body, regexp_extract_all(coalesce(text, ''), '[^{space}]+') AS w FROM documents),
+        windows AS (SELECT rid, i, w[i] || ' ' || w[i + 1] || ' ' || w[i + 2] AS s FROM (SELECT rid, w, unnest(range(1, len(w) - 1)) AS i FROM d)),
+        twice AS (SELECT rid, s FROM windows GROUP BY rid, s HAVING count(*) > 1),
+        covered AS (SELECT rid, count(DISTINCT i + k) AS n FROM windows JOIN twice USING (rid, s), range(0, 3) t(k) GROUP BY rid),
+        base AS (
+          SELECT d.rid, doc_id, lang, body, len(w)::BIGINT AS n_words, length(array_to_string(w, '')) AS word_chars, {kept('[^#*$%&|<>]+')} AS n_symbols,
+            list_filter(string_split(body, chr(10)), lambda x: regexp_matches(x, '[^{space}]')) AS lines, coalesce(c.n, 0) AS n_repeat_words,
+            [{", ".join(count(w) for w in quality_rules.LISTED)}] AS listed
+          FROM d LEFT JOIN covered c USING (rid)),
+        counted AS (
+          SELECT *, [{kept('[^a-z]+')}, {kept('[^A-Z]+')}, {kept('[^0-9]+')}, length(body) - word_chars, n_symbols, {kept('[\\x00-\\x7F]+')}] AS six FROM base),
+        featured AS (SELECT *, list_append(six, length(body) - list_sum(six)) AS chars FROM counted),
+        refs AS (SELECT lang, sum(n_words) AS n, [{sums}] AS chars, [{listed}] AS listed FROM featured WHERE lang IN ({", ".join(repr(x) for x in langs)}) GROUP BY lang),
+        one AS (SELECT {refs}, {bare} AS bare),
+        joined AS (SELECT *, {", ".join(f"{hist(x, 'n_words', at(''))} AS hist_{x}" for x in langs)} FROM featured, one),
+        judged AS (SELECT *, n_words < 50 OR 100 * n_repeat_words > 50 * n_words AS base_failed, {char_d} AS char_distance, {word_d} AS word_distance FROM joined)
+        SELECT doc_id, n_words, word_chars, n_symbols, (len(lines) - len(list_distinct(lines)))::BIGINT AS n_dup_lines, n_repeat_words, base_failed,
+          NOT base_failed AND NOT coalesce(length(body) >= {rule.min_chars} AND char_distance > {rule.char_limit}, false)
+            AND NOT coalesce(n_words >= {rule.min_words} AND word_distance > {rule.word_limit}, false) AS kept
+        FROM judged"""
+
+
 ORACLE_SQL = {
+    "op3_quality_rules": quality_sql(),
     "op5_mix_sources": """
         WITH sized AS (
           SELECT doc_id, source, len(regexp_extract_all(coalesce(text, ''), '[^\\x20\\x09-\\x0D]+')) AS size
