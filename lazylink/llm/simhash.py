@@ -18,7 +18,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from lazylink.llm.common import ensure_checkpoint_dir, slices, utf8
@@ -30,26 +30,47 @@ SEGMENTS = [(0, 13), (13, 13), (26, 13), (39, 13), (52, 12)]
 PAIRED = 32
 
 
-def text_fingerprint(text: bytes, shingle: int) -> int:
-    """Bit b is set when more than half of the shingles' XXH64 values (seed 42) have it; no words: 0."""
+def shingle_hashes(text: bytes, shingle: int) -> np.ndarray:
+    """XXH64 (seed 42) of the shingles of the words, A-Z lowered, repeats included; the whole sequence if it is shorter."""
     import xxhash
 
     words = text.lower().split()
     if not words:
-        return 0
+        return np.zeros(0, np.uint64)
+    joined, digest = b" ".join(words), xxhash.xxh64_intdigest
     if len(words) <= shingle:
-        return xxhash.xxh64_intdigest(b" ".join(words), 42)
-    joined = b" ".join(words)
+        return np.array([digest(joined, 42)], np.uint64)
     ends = np.cumsum(np.fromiter(map(len, words), np.int64, len(words)) + 1) - 1
     starts = np.concatenate([[0], ends[:-1] + 1])
-    view, digest = memoryview(joined), xxhash.xxh64_intdigest
-    last = len(words) - shingle + 1
+    view, last = memoryview(joined), len(words) - shingle + 1
+    return np.fromiter((digest(view[a:b], 42) for a, b in zip(starts[:last].tolist(), ends[shingle - 1 :].tolist(), strict=True)), np.uint64, last)
+
+
+def fingerprint(hashes: np.ndarray) -> int:
+    """Bit b is set when more than half of the hashes have it; none: 0."""
     counts, step = np.zeros(64, np.int64), 1 << 16
-    first_list, end_list = starts[:last].tolist(), ends[shingle - 1 :].tolist()
-    for at in range(0, last, step):
-        hashes = np.array([digest(view[a:b], 42) for a, b in zip(first_list[at : at + step], end_list[at : at + step], strict=True)], np.uint64)
-        counts += np.unpackbits(hashes.astype(">u8").view(np.uint8).reshape(-1, 8), axis=1).sum(axis=0, dtype=np.int64)
-    return int.from_bytes(np.packbits(2 * counts > last).tobytes(), "big")
+    for at in range(0, len(hashes), step):
+        counts += np.unpackbits(hashes[at : at + step].astype(">u8").view(np.uint8).reshape(-1, 8), axis=1).sum(axis=0, dtype=np.int64)
+    return int.from_bytes(np.packbits(2 * counts > len(hashes)).tobytes(), "big")
+
+
+def text_fingerprint(text: bytes, shingle: int) -> int:
+    return fingerprint(shingle_hashes(text, shingle))
+
+
+#: Odd multipliers of the minima in a sketch.
+SKETCH = 128
+FACTORS = ((np.arange(1, SKETCH + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)) ^ np.uint64(0x5851F42D4C957F2D)) | np.uint64(1)
+
+
+def sketch(hashes: np.ndarray) -> bytes:
+    """For each multiplier 16 bits of the least product; the share of equal entries of two sketches estimates which part
+    of all their shingles two texts have in common."""
+    least = np.full(SKETCH, np.iinfo(np.uint64).max, np.uint64)
+    mixed = hashes ^ (hashes >> np.uint64(29))
+    for at in range(0, len(mixed), 2048):
+        least = np.minimum(least, (mixed[at : at + 2048, None] * FACTORS).min(axis=0))
+    return ((least ^ (least >> np.uint64(31))) & np.uint64(0xFFFF)).astype("<u2").tobytes()
 
 
 def fingerprints(docs: DataFrame, shingle: int = 5, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -156,8 +177,87 @@ def near_components(docs: DataFrame, shingle: int = 5, id_col: str = "doc_id", t
     return found.join(classes, found.fp == classes.class_fp).select("doc_id", "fp", "component_id")
 
 
-def drop_near_duplicates(docs: DataFrame, shingle: int = 5, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+#: Bands of entries of a sketch, and entries of each: two texts with similarity 0.8 share a band but for 3 in 10,000.
+BANDS, BAND = 8, 2
+#: Differing fingerprint bits beyond which no pair of similarity 0.8 was seen: such candidates are dropped unsketched.
+FAR = 24
+#: In a band with more members than PAIRED each is compared with the first and with so many next ones by sketch order.
+NEXT = 8
+
+
+#: An estimate is within so much of the true share but for 1 in 10,000; closer calls are made on the texts themselves.
+UNSURE = 0.14
+
+
+def similar_edges(classes: DataFrame, texts: DataFrame, similarity: float, shingle: int) -> DataFrame:
+    """Edges (a, b) between classes (cid, fp, sketch) that share at least that part of their shingles. Sketches settle
+    the clear cases; for the others the shingles of the two texts (doc_id, text) are compared."""
+    bands = F.array(*[F.struct(F.lit(j).alias("band"), F.substring("sketch", 1 + 2 * BAND * j, 2 * BAND).alias("key")) for j in range(BANDS)])
+    keyed = classes.select("cid", "fp", "sketch", F.explode(bands).alias("at")).select("cid", "fp", F.xxhash64("sketch").alias("order"), "at.band", "at.key")
+    sizes = keyed.groupBy("band", "key").agg(F.count(F.lit(1)).alias("members"), F.min(F.struct("cid", "fp")).alias("first")).filter("members > 1")
+    shared = keyed.join(sizes, ["band", "key"])
+    groups = shared.filter(F.col("members") <= PAIRED).groupBy("band", "key").agg(F.sort_array(F.collect_list(F.struct("cid", "fp"))).alias("all"))
+    near = lambda x, y: F.bit_count(x.bitwiseXOR(y)) <= FAR
+    inner = lambda x, i: F.transform(F.filter(F.slice("all", i + 2, PAIRED), lambda y: near(x["fp"], y["fp"])), lambda y: F.struct(x["cid"].alias("a"), y["cid"].alias("b")))
+    paired = groups.select(F.explode(F.flatten(F.transform("all", inner))).alias("pair")).select("pair.a", "pair.b")
+    crowded = shared.filter(F.col("members") > PAIRED)
+    with_first = crowded.filter(near(F.col("fp"), F.col("first.fp"))).select(F.col("first.cid").alias("a"), F.col("cid").alias("b"))
+    # neighbours in the order of a hash of the sketch, within one of many stretches, so that no window holds a whole group
+    dealt = crowded.withColumn("stretch", F.pmod(F.shiftright("order", 40), F.lit(64)))
+    line = Window.partitionBy("band", "key", "stretch").orderBy("order", "cid")
+    nexts = dealt.select("cid", "fp", *[F.lead(F.struct("cid", "fp"), i).over(line).alias(f"n{i}") for i in range(1, NEXT + 1)])
+    with_next = nexts.select("cid", "fp", F.explode(F.array(*[F.col(f"n{i}") for i in range(1, NEXT + 1)])).alias("n")).filter(F.col("n").isNotNull() & near(F.col("fp"), F.col("n.fp"))).select(F.col("cid").alias("a"), F.col("n.cid").alias("b"))
+    pairs = paired.union(with_first).union(with_next).filter("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+    own = classes.select("cid", "sketch")
+    both = pairs.join(own.select(F.col("cid").alias("a"), F.col("sketch").alias("x")), "a").join(own.select(F.col("cid").alias("b"), F.col("sketch").alias("y")), "b")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            x, y = (np.frombuffer(b"".join(batch.column(c).to_pylist()), "<u2").reshape(batch.num_rows, SKETCH) for c in ("x", "y"))
+            share = (x == y).mean(axis=1)
+            keep = pa.array(share >= similarity - UNSURE)
+            yield pa.RecordBatch.from_arrays([c.filter(keep) for c in (batch.column("a"), batch.column("b"), pa.array(share >= similarity + UNSURE))], names=["a", "b", "sure"])
+
+    def exact(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            sets = [[set(shingle_hashes(t, shingle).tolist()) for t in utf8(batch.column(c))] for c in ("x", "y")]
+            keep = pa.array([len(x & y) >= similarity * len(x | y) for x, y in zip(*sets, strict=True)], pa.bool_())
+            yield pa.RecordBatch.from_arrays([batch.column("a").filter(keep), batch.column("b").filter(keep)], names=["a", "b"])
+
+    # two longs and a flag for each pair of estimated similarity; kept, since two ways go on from here
+    likely = both.select("a", "b", "x", "y").mapInArrow(run, "a long, b long, sure boolean").checkpoint()
+    close = likely.filter("not sure").join(texts.select(F.col("doc_id").alias("a"), F.col("text").alias("x")), "a").join(texts.select(F.col("doc_id").alias("b"), F.col("text").alias("y")), "b")
+    return likely.filter("sure").select("a", "b").union(close.select("a", "b", "x", "y").mapInArrow(exact, "a long, b long"))
+
+
+def similar_components(docs: DataFrame, similarity: float = 0.8, shingle: int = 5, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """doc_id and component_id (the smallest doc_id reachable) over links of texts that share at least `similarity` of
+    their shingles.
+
+    At five words and 0.8, fingerprints of similar texts differ in up to 15 bits, more than any key of whole segments
+    can carry. Candidates therefore share a band of a min-wise sketch of the same shingle hashes; the fingerprint
+    prunes them, sketches decide the clear cases and the shingles themselves the others. Texts with equal fingerprint and sketch are one class, however many there
+    are. Null ids come last, and their rows get the component of their class. An empty table gives no rows.
+    """
+    ensure_checkpoint_dir(docs.sparkSession)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in slices(batches, 4 << 20):
+            hashes = [shingle_hashes(x, shingle) for x in utf8(batch.column("text"))]
+            fps = np.array([fingerprint(h) for h in hashes], np.uint64)
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(fps.view(np.int64)), pa.array([sketch(h) for h in hashes], pa.binary())], names=["doc_id", "fp", "sketch"])
+
+    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
+    found = rows.mapInArrow(run, "doc_id long, fp long, sketch binary").checkpoint()
+    classes = found.groupBy("fp", "sketch").agg(F.min("doc_id").alias("cid"))
+    # a class of rows without ids stands alone: without an id it cannot be anyone's representative
+    roots = components(similar_edges(classes.filter("cid is not null"), rows, similarity, shingle))
+    rooted = classes.join(roots, classes.cid == roots.node, "left").select(F.col("fp").alias("class_fp"), F.col("sketch").alias("class_sketch"), F.coalesce("root", "cid").alias("component_id"))
+    return found.join(rooted, (found.fp == rooted.class_fp) & (found.sketch == rooted.class_sketch)).select("doc_id", "component_id")
+
+
+def drop_near_duplicates(docs: DataFrame, similarity: float = 0.8, shingle: int = 5, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The rows of `docs` whose id is the smallest of their component, with all their columns; rows without an id stay."""
-    kept = near_components(docs, shingle, id_col, text_col).filter(F.col("doc_id") == F.col("component_id")).select(F.col("doc_id").alias("@kept")).distinct()
+    kept = similar_components(docs, similarity, shingle, id_col, text_col).filter(F.col("doc_id") == F.col("component_id")).select(F.col("doc_id").alias("@kept")).distinct()
     rows = docs.join(kept, F.col(f"`{id_col}`").cast("long") == F.col("`@kept`"), "left_semi")
     return rows.unionByName(docs.filter(F.col(f"`{id_col}`").isNull()))

@@ -110,6 +110,34 @@ def components(fps, ids, most=2):
     return [least.get(find(i)) for i in range(len(fps))]
 
 
+def similar_components(texts, ids, similarity=0.8, size=5):
+    """Components over pairs that share at least so much of their shingles, and the least distance of a pair to that limit."""
+    sets = []
+    for t in texts:
+        w = words(re.sub("[A-Z]", lambda m: m[0].lower(), t or ""))
+        sets.append({" ".join(w[i : i + size]) for i in range(len(w) - size + 1)} or {" ".join(w)})
+    parent, close = list(range(len(sets))), 1.0
+
+    def find(x):
+        while parent[x] != x:
+            parent[x] = parent[parent[x]]
+            x = parent[x]
+        return x
+
+    for a in range(len(sets)):
+        for b in range(a):
+            share = len(sets[a] & sets[b]) / len(sets[a] | sets[b])
+            close = min(close, abs(share - similarity))
+            if share >= similarity:
+                parent[find(a)] = find(b)
+    least = {}
+    for i, k in enumerate(ids):
+        if k is not None:
+            r = find(i)
+            least[r] = min(least.get(r, k), k)
+    return [least.get(find(i)) for i in range(len(sets))], close
+
+
 def repeats(rows):
     first = {}
     for i, t in rows:

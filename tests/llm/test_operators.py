@@ -133,6 +133,31 @@ def test_drop_near_duplicates_keeps_the_smallest(spark):
     assert kept.columns == brute.awkward(spark).columns and 1 in ids and 2 not in ids and ids.count(None) == 1
 
 
+@pytest.mark.parametrize("paired", [32, 2])
+def test_similar_texts_are_found(spark, monkeypatch, paired):
+    """Copies with one word in thirty changed, or one in eight, and unrelated texts that share a passage."""
+    monkeypatch.setattr(simhash, "PAIRED", paired)
+    draw = random.Random(4)
+    word = lambda: "".join(draw.choice("abcdefghij") for _ in range(6))
+    texts, group = [], []
+    shared = " ".join(word() for _ in range(12))
+    for g in range(40):
+        base = [word() for _ in range(300)]
+        for _ in range(draw.choice([1, 1, 2, 6])):
+            copy = list(base)
+            for i in draw.sample(range(300), draw.choice([0, 1, 4])):
+                copy[i] = word()
+            texts.append(" ".join([shared, *copy]))
+            group.append(g)
+        texts.append(" ".join([shared, *[w if draw.random() > 0.12 else word() for w in base]]))
+        group.append(1000 + g)
+    want, close = brute.similar_components(texts, list(range(len(texts))))
+    assert want == [min(j for j, h in enumerate(group) if h == g) for g in group]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {r["doc_id"]: r["component_id"] for r in simhash.similar_components(df).collect()}
+    assert [got[i] for i in range(len(texts))] == want
+
+
 # --- 3 quality rules ----------------------------------------------------------------------------------------------
 
 

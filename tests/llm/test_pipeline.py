@@ -17,7 +17,7 @@ def plain(rows, kept_by_quality, encode):
         if body not in best or r[0] < best[body][0]:
             best[body] = r
     rows = list(best.values())
-    roots = brute.components([brute.fingerprint(r[1], 5) for r in rows], [r[0] for r in rows])
+    roots, _ = brute.similar_components([r[1] for r in rows], [r[0] for r in rows])
     rows = [r for r, root in zip(rows, roots, strict=True) if r[0] == root]
     sizes = {}
     for r in rows:
