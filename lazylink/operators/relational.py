@@ -199,6 +199,12 @@ def _(spark, sf):
     return load(spark, sf, "orders").agg(F.approx_count_distinct("o_custkey", 0.02).alias("about"), F.countDistinct("o_custkey").alias("exact"))
 
 
+@operator("op_agg_approx_percentile")
+def _(spark, sf):
+    """Tested to lie near the exact percentile."""
+    return load(spark, sf, "lineitem").agg(F.percentile_approx("l_extendedprice", 0.5, 10_000).alias("about"), F.percentile("l_extendedprice", 0.5).alias("exact"))
+
+
 # --- windows, order, sets -----------------------------------------------------------------------------------------
 
 same_sql(

@@ -525,6 +525,29 @@ def _(spark, sf):
     return spark.createDataFrame(rows, "k int, rule string, alpha double, expected double, at_start double")
 
 
+@query("cost_calibration")
+def _(spark, sf):
+    """Measured costs of the three steps on the catalogue, in milliseconds."""
+    from lazylink.plans.cost import calibrate
+
+    c = c1(spark, sf)
+    lists, _ = engine.prepare(c, TopKQuery(5, "gear"), block=0)
+    return spark.createDataFrame([tuple(float(x) for x in calibrate(linking.truth_linker, c.mentions, lists))], "link_ms double, worlds_ms double, validate_ms double")
+
+
+@query("time_split")
+def _(spark, sf):
+    """Where a likely run's time goes; looking mentions up is not part of it."""
+    run = engine.run(c1(spark, sf), TopKQuery(3, "gear", worlds=1000), "likely_greedy")
+    return spark.createDataFrame([(part, float(s)) for part, s in run.seconds.items()], "part string, seconds double")
+
+
+@query("run_trace")
+def _(spark, sf):
+    """The trace of a run, one row for each look at the stop test."""
+    return engine.run(corpora.worked(spark), TopKQuery(2, "films", tau=0.9, worlds=500), "no_filter").trace_frame(spark)
+
+
 def worked_cands(spark):
     c = corpora.worked(spark)
     return cand.candidates(c.mentions, cand.fold_dictionary(c, "films"))

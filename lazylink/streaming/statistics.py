@@ -56,10 +56,15 @@ def folder(spark: SparkSession) -> str:
 
 
 def splits(spark: SparkSession, sf_dir: str, parts: int = 3) -> str:
-    """The events written as files in order of time, for replay."""
+    """The events written as files in order of time, one after another, so that a replay reads them in that order."""
     path = folder(spark)
     events = load(spark, sf_dir, "events").select(*[c.split()[0] for c in EVENT_SCHEMA.split(", ")])
-    events.repartitionByRange(parts, "ts").sortWithinPartitions("ts").write.parquet(path)
+    seconds = F.unix_timestamp(F.col("ts").cast("timestamp"))
+    shares = [i / parts for i in range(1, parts)]
+    cuts = events.agg(F.percentile_approx(seconds, shares, 1000)).first()[0]
+    for low, high in zip([None, *cuts], [*cuts, None], strict=True):
+        part = events if low is None else events.filter(seconds >= low)
+        (part if high is None else part.filter(seconds < high)).coalesce(1).write.mode("append").parquet(path)
     return path
 
 
@@ -98,6 +103,68 @@ def late_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
     return seen.crossJoin(first).agg(F.sum((F.col("window.start") < F.col("first")).cast("long")).alias("late_windows"), (F.sum("n") > 0).alias("counted"))
 
 
+def deduplicated(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A replay in which every event comes twice; repeats within the watermark are dropped."""
+    path, target = folder(spark), folder(spark)
+    events = load(spark, sf_dir, "events").select(*[c.split()[0] for c in EVENT_SCHEMA.split(", ")])
+    events.union(events).repartition(2).write.parquet(path)
+    stream = event_stream(spark, path, 10).withWatermark("ts", "365 days").dropDuplicatesWithinWatermark(["event_id"])
+    stream.select("event_id", "event_type").writeStream.format("parquet").option("path", target).option("checkpointLocation", folder(spark)).trigger(availableNow=True).start().awaitTermination()
+    seen = spark.read.schema("event_id long, event_type string").parquet(target)
+    return seen.groupBy("event_type").agg(F.count(F.lit(1)).alias("n"))
+
+
+def stream_feedback(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Errors joined with the purchases of the same user within the hour after, both as streams with watermarks."""
+    path, target = splits(spark, sf_dir), folder(spark)
+    posts = event_stream(spark, path, 10).filter("event_type = 'error'").select(F.col("event_id").alias("post_id"), F.col("user_id").alias("u"), F.col("ts").alias("at")).withWatermark("at", "2 hours")
+    back = event_stream(spark, path, 10).filter("event_type = 'purchase'").select("event_id", "user_id", "ts").withWatermark("ts", "2 hours")
+    joined = posts.join(back, F.expr("u = user_id AND ts >= at AND ts < at + INTERVAL 1 HOUR")).select("post_id", "event_id", "user_id")
+    joined.writeStream.format("parquet").option("path", target).option("checkpointLocation", folder(spark)).outputMode("append").trigger(availableNow=True).start().awaitTermination()
+    return spark.read.schema("post_id long, event_id long, user_id long").parquet(target)
+
+
+def act_on_windows(spark: SparkSession, sf_dir: str, k: int = 3) -> DataFrame:
+    """The act phase: each micro-batch of closed days is linked, and its answers overwrite those of the same batch.
+
+    The stream counts links by day and user behind the watermark; a batch that is run again writes the same folder, so
+    a restart changes nothing. The last open day is not closed and has no answer.
+    """
+    path, target = splits(spark, sf_dir), folder(spark)
+    counts = event_stream(spark, path).withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 day").alias("w"), "user_id").agg(F.count(F.lit(1)).alias("n"))
+
+    def act(rows: DataFrame, batch_id: int) -> None:
+        own = Window.partitionBy("w").orderBy(F.col("n").desc(), F.col("user_id"))
+        top = rows.withColumn("place", F.row_number().over(own)).filter(F.col("place") <= k)
+        top.select(F.col("w.start").alias("start"), "user_id", "n", "place").write.mode("overwrite").parquet(f"{target}/batch={batch_id}")
+
+    link_windows(counts, act, folder(spark)).awaitTermination()
+    return spark.read.schema("start timestamp_ntz, user_id long, n long, place int").parquet(target).select("start", "user_id", "n", "place")
+
+
+def kept_state(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Custom state: for each handle the open mentions by kind, kept as three numbers instead of the mentions
+    themselves; the last update of a handle is its state."""
+    from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
+
+    path, target = splits(spark, sf_dir), folder(spark)
+    handles = handle_count(spark, sf_dir)
+
+    def update(key, batches, state: GroupState):
+        import pandas as pd
+
+        n, total, latest = state.get if state.exists else (0, 0.0, 0)
+        for batch in batches:
+            n, total, latest = n + len(batch), total + float(batch["value"].sum()), max(latest, int(batch["event_id"].max()))
+        state.update((int(n), float(total), int(latest)))
+        yield pd.DataFrame({"surface": [key[0]], "n": [n], "total": [total], "latest": [latest]})
+
+    stream = with_handles(event_stream(spark, path), handles).groupBy("surface").applyInPandasWithState(update, "surface string, n long, total double, latest long", "n long, total double, latest long", "update", GroupStateTimeout.NoTimeout)
+    stream.writeStream.foreachBatch(lambda rows, batch_id: rows.write.mode("overwrite").parquet(f"{target}/batch={batch_id}")).option("checkpointLocation", folder(spark)).outputMode("update").trigger(availableNow=True).start().awaitTermination()
+    seen = spark.read.schema("surface string, n long, total double, latest long").parquet(target)
+    return seen.groupBy("surface").agg(F.max("n").alias("n"), F.round(F.max_by("total", "n"), 2).alias("total"), F.max("latest").alias("latest"))
+
+
 def top_by_window(spark: SparkSession, sf_dir: str, frame, k: int = 3) -> DataFrame:
     """The k users with most mentions in each window, everything linked; ties by the smaller id."""
     c = corpora.handles(spark, sf_dir)
@@ -152,7 +219,18 @@ SELECT user_id, min(ts) AS start, count(*) AS n FROM numbered GROUP BY user_id,
 FEEDBACK_SQL = """SELECT p.event_id AS post_id, b.event_id, b.user_id FROM events p JOIN events b ON p.user_id = b.user_id AND b.ts >= p.ts AND b.ts < p.ts + INTERVAL 1 HOUR
 WHERE p.event_type = 'error' AND b.event_type = 'purchase'"""
 
+ACT_SQL = """WITH counts AS (SELECT date_trunc('day', ts)::TIMESTAMP AS start, user_id, count(*) AS n FROM events GROUP BY 1, 2),
+ranked AS (SELECT *, row_number() OVER (PARTITION BY start ORDER BY n DESC, user_id) AS place FROM counts
+  WHERE start + INTERVAL 1 DAY <= (SELECT max(ts) - INTERVAL 1 HOUR FROM events))
+SELECT start, user_id, n, place::INT AS place FROM ranked WHERE place <= 3"""
+KEPT_SQL = """WITH h AS (SELECT greatest(1, round(count(DISTINCT user_id) / 13))::BIGINT AS handles FROM events)
+SELECT 'h' || (user_id % handles) AS surface, count(*) AS n, round(sum(value), 2) AS total, max(event_id) AS latest FROM events, h GROUP BY 1"""
+
 QUERIES = {
+    "stream_dedup": (deduplicated, "SELECT event_type, count(*) AS n FROM events GROUP BY 1"),
+    "stream_stream_join": (stream_feedback, FEEDBACK_SQL),
+    "stream_act_on_windows": (act_on_windows, ACT_SQL),
+    "stream_custom_state": (kept_state, KEPT_SQL),
     "daily_topk": (daily, TOP_SQL.format(bucket="date_trunc('day', ts)::TIMESTAMP", extra="")),
     "sliding_topk": (sliding, TOP_SQL.format(bucket="time_bucket(INTERVAL 6 HOUR, ts, TIMESTAMP '1970-01-01') - INTERVAL 6 HOUR * i", extra=", range(0, 4) r(i)")),
     "session_topk": (sessions, SESSION_SQL),
