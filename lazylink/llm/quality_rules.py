@@ -7,7 +7,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from lazylink.llm.common import SPACE, let, words
+from lazylink.llm.common import ensure_checkpoint_dir, let, words
 
 # Ten very common words of each reference language.
 COMMON_WORDS = {
@@ -109,7 +109,7 @@ def js_distance(p: Column, q: Column) -> Column:
     def divergence(x: Column, y: Column) -> Column:
         return (part(x, (x + y) / 2) + part(y, (x + y) / 2)) / 2
 
-    share = lambda a: F.transform(a, lambda x: x / total(a))
+    share = lambda a: let(total(a), lambda t: F.transform(a, lambda x: x / t))
     summed = let(share(p), lambda a: let(share(q), lambda b: total(F.zip_with(a, b, divergence))))
     return F.when((total(p) > 0) & (total(q) > 0), F.sqrt(F.greatest(summed, F.lit(0.0))))
 
@@ -122,6 +122,11 @@ def language_references(docs: DataFrame, text_col: str = "text", lang_col: str =
     rows = tokenised(docs.select(F.col(lang_col).alias("lang"), F.col(text_col).alias("text")).filter(F.col("lang").isin(list(COMMON_WORDS))))
     n_symbols = F.length(F.regexp_replace(F.col("body"), "[^#*$%&|<>]+", ""))
     rows = rows.select("lang", F.size("words").cast("long").alias("n"), char_histogram(F.col("body"), F.length(F.array_join("words", "")), n_symbols).alias("chars"), listed_counts(F.col("words")).alias("listed"))
+    return summed_references(rows)
+
+
+def summed_references(rows: DataFrame) -> DataFrame:
+    """The references from lang, n (words), chars and listed of each document."""
     rows = rows.groupBy("lang").agg(F.sum("n").alias("n"), *[F.sum(F.col("chars")[i]).alias(f"c{i}") for i in range(7)], *[F.sum(F.col("listed")[i]).alias(f"w{i}") for i in range(len(LISTED))])
     rows = rows.select("lang", "n", F.array(*[f"c{i}" for i in range(7)]).alias("chars"), F.array(*[f"w{i}" for i in range(len(LISTED))]).alias("listed"))
     out = []
@@ -131,7 +136,19 @@ def language_references(docs: DataFrame, text_col: str = "text", lang_col: str =
     return rows.agg(*out)
 
 
-def judge(docs: DataFrame, references: DataFrame | None = None, rule: DivergenceRule = DivergenceRule(), text_col: str = "text") -> DataFrame:
+def featured(docs: DataFrame, own: list[str], text_col: str) -> DataFrame:
+    """@row (the columns `own`), the base counts and both histograms of every row, computed once for each."""
+    packed = docs.select(F.struct(F.lit(0).alias("@"), *[F.col(f"`{c}`") for c in own]).alias("@row"), F.col(f"`{text_col}`").alias("@text"))
+    rows = tokenised(packed, "@text")
+    counts = base_counts(F.col("body"))
+    rows = rows.select("@row", "body", "words", *[v.alias(f"@{k}") for k, v in counts.items()])
+    chars = char_histogram(F.col("body"), F.col("@word_chars"), F.col("@n_symbols"))
+    features = F.struct(*[F.col(f"@{k}").alias(f"@{k}") for k in counts], F.length("body").alias("@n_chars"), listed_counts(F.col("words")).alias("@listed"), chars.alias("@chars"))
+    # a generator keeps later filters from being pushed down, which would compute all this once for each mention
+    return rows.select("@row", F.explode(F.array(features)).alias("@f")).select("@row", "@f.*")
+
+
+def judge(docs: DataFrame, references: DataFrame | None = None, rule: DivergenceRule = DivergenceRule(), text_col: str = "text", carry: list[str] | None = None) -> DataFrame:
     """Adds n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, char_distance, word_distance and
     kept to each row of `docs`; columns of these names are replaced, others pass through.
 
@@ -141,23 +158,25 @@ def judge(docs: DataFrame, references: DataFrame | None = None, rule: Divergence
     under the guards, and a corpus without any reference, pass. The references are those of all of `docs` by its
     column `lang`, unless given; the nearest language counts, so a wrong or null `lang` does no harm.
 
+    With `carry` only these columns pass through, and the text is read once instead of twice.
+
     Null text is empty: no words, base_failed, distances null. Ties, repeated rows and null ids are judged row by row.
     An empty table gives no rows. Everything about a row is computed within the row; nothing is shuffled but the sums
     for the references, whose single row of fixed size is broadcast.
     """
     names = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "char_distance", "word_distance", "kept"]
-    if references is None:
-        lang = "lang" if "lang" in docs.columns else None
-        references = language_references(docs if lang else docs.withColumn("lang", F.lit(None).cast("string")), text_col)
-    own = [c for c in docs.columns if c not in names]
-    packed = docs.select(F.struct(*[F.col(f"`{c}`") for c in own]).alias("@row"), F.col(f"`{text_col}`").alias("@text"))
-    rows = tokenised(packed, "@text")
-    counts = base_counts(F.col("body"))
-    rows = rows.select("@row", "body", "words", *[v.alias(f"@{k}") for k, v in counts.items()])
-    chars = char_histogram(F.col("body"), F.col("@word_chars"), F.col("@n_symbols"))
-    features = F.struct(*[F.col(f"@{k}").alias(f"@{k}") for k in counts], F.length("body").alias("@n_chars"), listed_counts(F.col("words")).alias("@listed"), chars.alias("@chars"))
-    # a generator keeps later filters from being pushed down, which would compute all this once for each mention
-    rows = rows.select("@row", F.explode(F.array(features)).alias("@f")).select("@row", "@f.*")
+    own = [c for c in (docs.columns if carry is None else carry) if c not in names]
+    if "lang" not in docs.columns:
+        docs = docs.withColumn("lang", F.lit(None).cast("string"))
+    if references is None and carry is not None:
+        # features without the text are small: they are kept in the shared folder, and no text is read twice
+        ensure_checkpoint_dir(docs.sparkSession)
+        rows = featured(docs, [*own, *({"lang"} - set(own))], text_col).checkpoint()
+        known = rows.select(F.col("@row.lang").alias("lang"), F.col("@n_words").alias("n"), F.col("@chars").alias("chars"), F.col("@listed").alias("listed"))
+        references = summed_references(known.filter(F.col("lang").isin(list(COMMON_WORDS))))
+    else:
+        rows = featured(docs, own, text_col)
+        references = language_references(docs, text_col) if references is None else references
     rows = rows.join(F.broadcast(references), F.lit(True), "left")
     char_d = F.least(*[js_distance(F.col("@chars"), F.col(f"char_{x}")) for x in COMMON_WORDS])
     # a reference without common words says nothing about words

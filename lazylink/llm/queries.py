@@ -31,7 +31,7 @@ def op2_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op3_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text", "lang")
-    return quality_rules.judge(docs).drop("text", "lang", "char_distance", "word_distance")
+    return quality_rules.judge(docs, carry=["doc_id"]).drop("char_distance", "word_distance")
 
 
 def op4_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
