@@ -28,7 +28,7 @@ class Training:
 
     most_of_class: int = 6000
     features: int = 4096
-    least_documents: int = 8
+    least_documents: int = 4
     smoothing: float = 1.0
     penalty: float = 1e-3
     rounds: int = 300
