@@ -181,17 +181,21 @@ def near_components(docs: DataFrame, shingle: int = 5, id_col: str = "doc_id", t
 BANDS, BAND = 8, 2
 #: Differing fingerprint bits beyond which no pair of similarity 0.8 was seen: such candidates are dropped unsketched.
 FAR = 24
-#: In a band with more members than PAIRED each is compared with the first and with so many next ones by sketch order.
+#: In a band with more members than PAIRED each is first compared with the least id and with so many next ones by sketch
+#: order. That links most of a large group; all pairs that are not linked by then are compared in blocks.
 NEXT = 8
+#: Members in a block of a crowded band.
+BLOCK = 1024
 
 
 #: An estimate is within so much of the true share but for 1 in 10,000; closer calls are made on the texts themselves.
 UNSURE = 0.14
 
 
-def similar_edges(classes: DataFrame, texts: DataFrame, similarity: float, shingle: int) -> DataFrame:
-    """Edges (a, b) between classes (cid, fp, sketch) that share at least that part of their shingles. Sketches settle
-    the clear cases; for the others the shingles of the two texts (doc_id, text) are compared."""
+def similar_edges(classes: DataFrame, texts: DataFrame, similarity: float, shingle: int) -> tuple[DataFrame, DataFrame]:
+    """Edges (a, b) between classes (cid, fp, sketch) that share at least that part of their shingles, and the members
+    (cid, band, key) of crowded bands, where only some pairs were tried. Sketches settle the clear cases; for the others
+    the shingles of the two texts (doc_id, text) are compared."""
     bands = F.array(*[F.struct(F.lit(j).alias("band"), F.substring("sketch", 1 + 2 * BAND * j, 2 * BAND).alias("key")) for j in range(BANDS)])
     keyed = classes.select("cid", "fp", "sketch", F.explode(bands).alias("at")).select("cid", "fp", F.xxhash64("sketch").alias("order"), "at.band", "at.key")
     sizes = keyed.groupBy("band", "key").agg(F.count(F.lit(1)).alias("members"), F.min(F.struct("cid", "fp")).alias("first")).filter("members > 1")
@@ -200,7 +204,7 @@ def similar_edges(classes: DataFrame, texts: DataFrame, similarity: float, shing
     near = lambda x, y: F.bit_count(x.bitwiseXOR(y)) <= FAR
     inner = lambda x, i: F.transform(F.filter(F.slice("all", i + 2, PAIRED), lambda y: near(x["fp"], y["fp"])), lambda y: F.struct(x["cid"].alias("a"), y["cid"].alias("b")))
     paired = groups.select(F.explode(F.flatten(F.transform("all", inner))).alias("pair")).select("pair.a", "pair.b")
-    crowded = shared.filter(F.col("members") > PAIRED)
+    crowded = shared.filter(F.col("members") > PAIRED).checkpoint()
     with_first = crowded.filter(near(F.col("fp"), F.col("first.fp"))).select(F.col("first.cid").alias("a"), F.col("cid").alias("b"))
     # neighbours in the order of a hash of the sketch, within one of many stretches, so that no window holds a whole group
     dealt = crowded.withColumn("stretch", F.pmod(F.shiftright("order", 40), F.lit(64)))
@@ -227,7 +231,99 @@ def similar_edges(classes: DataFrame, texts: DataFrame, similarity: float, shing
     # two longs and a flag for each pair of estimated similarity; kept, since two ways go on from here
     likely = both.select("a", "b", "x", "y").mapInArrow(run, "a long, b long, sure boolean").checkpoint()
     close = likely.filter("not sure").join(texts.select(F.col("doc_id").alias("a"), F.col("text").alias("x")), "a").join(texts.select(F.col("doc_id").alias("b"), F.col("text").alias("y")), "b")
-    return likely.filter("sure").select("a", "b").union(close.select("a", "b", "x", "y").mapInArrow(exact, "a long, b long"))
+    return likely.filter("sure").select("a", "b").union(close.select("a", "b", "x", "y").mapInArrow(exact, "a long, b long")), crowded.select("cid", "band", "key")
+
+
+def untried(x: np.ndarray, y: np.ndarray, band: int, least: float) -> np.ndarray:
+    """Which of the sketches y are estimated to share `least` with the sketch x, and share no band before this one, where
+    they were compared already."""
+    equal = x == y
+    earlier = equal[:, : BAND * band].reshape(len(y), band, BAND).all(axis=2).any(axis=1)
+    return ~earlier & (np.count_nonzero(equal, axis=1) >= least * SKETCH)
+
+
+def crowded_edges(crowded: DataFrame, roots: DataFrame, classes: DataFrame, texts: DataFrame, similarity: float, shingle: int) -> DataFrame:
+    """Edges (a, b) between roots that join what `similar_edges` left apart in crowded bands; every pair of members of
+    one band with different roots is compared.
+
+    Members with the most frequent root of a band and the others are dealt into blocks, and each pair of blocks, but for
+    two of that root, is a group of its own. Sketches tell which members of a pair of blocks need their shingles; a
+    second round compares those. A pair of blocks sends no more rows than it has members.
+    """
+    at = ["band", "key"]
+    members = crowded.join(roots.withColumnRenamed("node", "cid"), "cid", "left").select("cid", *at, F.coalesce("root", "cid").alias("root"))
+    by_root = members.groupBy(*at, "root").agg(F.count(F.lit(1)).alias("n"))
+    mixed = by_root.groupBy(*at).agg(F.max(F.struct("n", "root")).alias("main"), F.sum("n").alias("n"), F.count(F.lit(1)).alias("roots")).filter("roots > 1")
+    blocks = lambda n: F.ceil(n / BLOCK).cast("int")
+    sides = mixed.select(*at, F.col("main.root").alias("main"), blocks(F.col("main.n")).alias("mains"), blocks(F.col("n") - F.col("main.n")).alias("others"))
+    # the blocks of the main root are numbered below 0, the others from 0
+    own = F.xxhash64("cid")
+    block = F.when(F.col("root") == F.col("main"), -1 - F.pmod(own, F.col("mains"))).otherwise(F.pmod(own, F.col("others"))).cast("int")
+    placed = members.join(sides, at).withColumn("block", block).join(classes.select("cid", "sketch"), "cid")
+    met = F.when(F.col("block") < 0, F.sequence(F.lit(0), F.col("others") - 1)).otherwise(F.sequence(-F.col("mains"), F.col("others") - 1))
+    dealt = placed.withColumn("other", F.explode(met)).select("cid", "root", "sketch", *at, "block", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"))
+    group, schema = [*at, "i", "j"], "cid long, root long, sketch binary, band int, key binary, block int, i int, j int"
+
+    def parts(t: pa.Table) -> tuple:
+        """Sketches and roots; the row numbers of both blocks, or of the one block twice; and the band."""
+        x = np.frombuffer(b"".join(t.column("sketch").to_pylist()), "<u2").reshape(t.num_rows, SKETCH)
+        block, i, j = (t.column(c).to_numpy() for c in ("block", "i", "j"))
+        return x, t.column("root").to_numpy(), np.flatnonzero(block == i), np.flatnonzero(block == j), t.column("band")[0].as_py()
+
+    def estimate(t: pa.Table) -> pa.Table:
+        sketches, root, left, right, band = parts(t)
+        needed, those = np.zeros(t.num_rows, bool), sketches[right]
+        for a in left:
+            hits = right[untried(sketches[a], those, band, similarity - UNSURE) & (root[right] != root[a])]
+            needed[hits] = True
+            needed[a] |= len(hits) > 0
+        return t.filter(pa.array(needed))
+
+    def compare(t: pa.Table) -> pa.Table:
+        sketches, root, left, right, band = parts(t)
+        values = [np.frombuffer(b, np.uint64) for b in t.column("shingles").to_pylist()]
+        ends = np.cumsum([len(v) for v in values])
+        places = np.split(np.unique(np.concatenate(values), return_inverse=True)[1], ends[:-1])
+        has, those, joined, found = np.zeros(ends[-1], bool), sketches[right], {}, []
+
+        def find(r: int) -> int:
+            while (up := joined.get(r, r)) != r:
+                joined[r] = r = joined.get(up, up)
+            return r
+
+        for a in left:
+            has[places[a]] = True
+            for b in right[untried(sketches[a], those, band, similarity - UNSURE) & (root[right] != root[a])]:
+                x, y = find(int(root[a])), find(int(root[b]))
+                if x == y:
+                    continue
+                both = int(np.count_nonzero(has[places[b]]))
+                if both >= similarity * (len(places[a]) + len(places[b]) - both):
+                    joined[max(x, y)] = min(x, y)
+                    found.append((min(x, y), max(x, y)))
+            has[places[a]] = False
+        return pa.table([pa.array([x[n] for x in found], pa.int64()) for n in (0, 1)], names=["a", "b"])
+
+    def shingles(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in slices(batches, 4 << 20):
+            sets = pa.array([np.unique(shingle_hashes(x, shingle)).tobytes() for x in utf8(batch.column("text"))], pa.binary())
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), sets], names=["doc_id", "shingles"])
+
+    close = dealt.groupBy(*group).applyInArrow(estimate, schema).checkpoint()
+    sets = texts.join(close.select(F.col("cid").alias("doc_id")).distinct(), "doc_id", "left_semi").select("doc_id", "text").mapInArrow(shingles, "doc_id long, shingles binary")
+    return close.join(sets.withColumnRenamed("doc_id", "cid"), "cid").groupBy(*group).applyInArrow(compare, "a long, b long")
+
+
+def similar_roots(classes: DataFrame, texts: DataFrame, similarity: float, shingle: int) -> DataFrame:
+    """node and root of every class (cid, fp, sketch) that is linked to another one."""
+    edges, crowded = similar_edges(classes, texts, similarity, shingle)
+    roots = components(edges)
+    if crowded.isEmpty():
+        return roots
+    again = components(crowded_edges(crowded, roots, classes, texts, similarity, shingle)).select(F.col("node").alias("root"), F.col("root").alias("last"))
+    # a class without a link of the first round is a root of its own
+    alone = again.select(F.col("root").alias("node"), "root").join(roots, "node", "left_anti")
+    return roots.select("node", "root").union(alone).join(again, "root", "left").select("node", F.coalesce("last", "root").alias("root"))
 
 
 def similar_components(docs: DataFrame, similarity: float = 0.8, shingle: int = 5, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -251,7 +347,7 @@ def similar_components(docs: DataFrame, similarity: float = 0.8, shingle: int =
     found = rows.mapInArrow(run, "doc_id long, fp long, sketch binary").checkpoint()
     classes = found.groupBy("fp", "sketch").agg(F.min("doc_id").alias("cid"))
     # a class of rows without ids stands alone: without an id it cannot be anyone's representative
-    roots = components(similar_edges(classes.filter("cid is not null"), rows, similarity, shingle))
+    roots = similar_roots(classes.filter("cid is not null"), rows, similarity, shingle)
     rooted = classes.join(roots, classes.cid == roots.node, "left").select(F.col("fp").alias("class_fp"), F.col("sketch").alias("class_sketch"), F.coalesce("root", "cid").alias("component_id"))
     return found.join(rooted, (found.fp == rooted.class_fp) & (found.sketch == rooted.class_sketch)).select("doc_id", "component_id")
 

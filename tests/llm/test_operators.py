@@ -158,6 +158,34 @@ def test_similar_texts_are_found(spark, monkeypatch, paired):
     assert [got[i] for i in range(len(texts))] == want
 
 
+def changed(words, at, word):
+    """The words with those at the places `at` replaced."""
+    copy = list(words)
+    for i in at:
+        copy[i] = word()
+    return copy
+
+
+@pytest.mark.parametrize("block", [1024, 16])
+def test_similar_texts_are_found_in_crowded_bands(spark, monkeypatch, block):
+    """Copies that are similar to one text alone, whose id is not the least; and pairs among texts with one long passage."""
+    monkeypatch.setattr(simhash, "BLOCK", block)
+    draw = random.Random(9)
+    word = lambda: "".join(draw.choice("abcdefghij") for _ in range(8))
+    hub = [word() for _ in range(404)]
+    texts = [changed(hub, [10 * i + draw.randrange(3) for i in draw.sample(range(40), 7)], word) for _ in range(150)] + [hub]
+    passage = [word() for _ in range(240)]
+    for _ in range(60):
+        one = passage + [word() for _ in range(100)]
+        texts += [one, changed(one, [draw.randrange(250, 330), 5], word)]
+    texts = [" ".join(t) for t in texts]
+    want, _ = brute.similar_components(texts, list(range(len(texts))))
+    assert want[:151] == [0] * 151 and len(set(want)) == 61
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {r["doc_id"]: r["component_id"] for r in simhash.similar_components(df).collect()}
+    assert [got[i] for i in range(len(texts))] == want
+
+
 # --- 3 quality rules ----------------------------------------------------------------------------------------------
 
 
