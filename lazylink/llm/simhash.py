@@ -179,8 +179,6 @@ def near_components(docs: DataFrame, shingle: int = 5, id_col: str = "doc_id", t
 
 #: Bands of entries of a sketch, and entries of each: two texts with similarity 0.8 share a band but for 3 in 10,000.
 BANDS, BAND = 8, 2
-#: Differing fingerprint bits beyond which no pair of similarity 0.8 was seen: such candidates are dropped unsketched.
-FAR = 24
 #: In a band with more members than PAIRED each is first compared with the least id and with so many next ones by sketch
 #: order. That links most of a large group; all pairs that are not linked by then are compared in blocks.
 NEXT = 8
@@ -193,24 +191,23 @@ UNSURE = 0.14
 
 
 def similar_edges(classes: DataFrame, texts: DataFrame, similarity: float, shingle: int) -> tuple[DataFrame, DataFrame]:
-    """Edges (a, b) between classes (cid, fp, sketch) that share at least that part of their shingles, and the members
+    """Edges (a, b) between classes (cid, sketch) that share at least that part of their shingles, and the members
     (cid, band, key) of crowded bands, where only some pairs were tried. Sketches settle the clear cases; for the others
     the shingles of the two texts (doc_id, text) are compared."""
     bands = F.array(*[F.struct(F.lit(j).alias("band"), F.substring("sketch", 1 + 2 * BAND * j, 2 * BAND).alias("key")) for j in range(BANDS)])
-    keyed = classes.select("cid", "fp", "sketch", F.explode(bands).alias("at")).select("cid", "fp", F.xxhash64("sketch").alias("order"), "at.band", "at.key")
-    sizes = keyed.groupBy("band", "key").agg(F.count(F.lit(1)).alias("members"), F.min(F.struct("cid", "fp")).alias("first")).filter("members > 1")
+    keyed = classes.select("cid", "sketch", F.explode(bands).alias("at")).select("cid", F.xxhash64("sketch").alias("order"), "at.band", "at.key")
+    sizes = keyed.groupBy("band", "key").agg(F.count(F.lit(1)).alias("members"), F.min("cid").alias("first")).filter("members > 1")
     shared = keyed.join(sizes, ["band", "key"])
-    groups = shared.filter(F.col("members") <= PAIRED).groupBy("band", "key").agg(F.sort_array(F.collect_list(F.struct("cid", "fp"))).alias("all"))
-    near = lambda x, y: F.bit_count(x.bitwiseXOR(y)) <= FAR
-    inner = lambda x, i: F.transform(F.filter(F.slice("all", i + 2, PAIRED), lambda y: near(x["fp"], y["fp"])), lambda y: F.struct(x["cid"].alias("a"), y["cid"].alias("b")))
+    groups = shared.filter(F.col("members") <= PAIRED).groupBy("band", "key").agg(F.sort_array(F.collect_list("cid")).alias("all"))
+    inner = lambda x, i: F.transform(F.slice("all", i + 2, PAIRED), lambda y: F.struct(x.alias("a"), y.alias("b")))
     paired = groups.select(F.explode(F.flatten(F.transform("all", inner))).alias("pair")).select("pair.a", "pair.b")
     crowded = shared.filter(F.col("members") > PAIRED).checkpoint()
-    with_first = crowded.filter(near(F.col("fp"), F.col("first.fp"))).select(F.col("first.cid").alias("a"), F.col("cid").alias("b"))
+    with_first = crowded.select(F.col("first").alias("a"), F.col("cid").alias("b"))
     # neighbours in the order of a hash of the sketch, within one of many stretches, so that no window holds a whole group
     dealt = crowded.withColumn("stretch", F.pmod(F.shiftright("order", 40), F.lit(64)))
     line = Window.partitionBy("band", "key", "stretch").orderBy("order", "cid")
-    nexts = dealt.select("cid", "fp", *[F.lead(F.struct("cid", "fp"), i).over(line).alias(f"n{i}") for i in range(1, NEXT + 1)])
-    with_next = nexts.select("cid", "fp", F.explode(F.array(*[F.col(f"n{i}") for i in range(1, NEXT + 1)])).alias("n")).filter(F.col("n").isNotNull() & near(F.col("fp"), F.col("n.fp"))).select(F.col("cid").alias("a"), F.col("n.cid").alias("b"))
+    nexts = dealt.select("cid", *[F.lead("cid", i).over(line).alias(f"n{i}") for i in range(1, NEXT + 1)])
+    with_next = nexts.select(F.col("cid").alias("a"), F.explode(F.array(*[F.col(f"n{i}") for i in range(1, NEXT + 1)])).alias("b")).filter("b is not null")
     pairs = paired.union(with_first).union(with_next).filter("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
     own = classes.select("cid", "sketch")
     both = pairs.join(own.select(F.col("cid").alias("a"), F.col("sketch").alias("x")), "a").join(own.select(F.col("cid").alias("b"), F.col("sketch").alias("y")), "b")
@@ -315,7 +312,7 @@ def crowded_edges(crowded: DataFrame, roots: DataFrame, classes: DataFrame, text
 
 
 def similar_roots(classes: DataFrame, texts: DataFrame, similarity: float, shingle: int) -> DataFrame:
-    """node and root of every class (cid, fp, sketch) that is linked to another one."""
+    """node and root of every class (cid, sketch) that is linked to another one."""
     edges, crowded = similar_edges(classes, texts, similarity, shingle)
     roots = components(edges)
     if crowded.isEmpty():
@@ -331,25 +328,24 @@ def similar_components(docs: DataFrame, similarity: float = 0.8, shingle: int =
     their shingles.
 
     At five words and 0.8, fingerprints of similar texts differ in up to 15 bits, more than any key of whole segments
-    can carry. Candidates therefore share a band of a min-wise sketch of the same shingle hashes; the fingerprint
-    prunes them, sketches decide the clear cases and the shingles themselves the others. Texts with equal fingerprint and sketch are one class, however many there
-    are. Null ids come last, and their rows get the component of their class. An empty table gives no rows.
+    can carry. Candidates therefore share a band of a min-wise sketch of the shingle hashes; sketches
+    decide the clear cases and the shingles themselves the others. Neither looks at how often a shingle is repeated.
+    Texts with equal sketches are one class, however many there are. Null ids come last, and their rows get the component of their class. An empty table gives no rows.
     """
     ensure_checkpoint_dir(docs.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches, 4 << 20):
             hashes = [shingle_hashes(x, shingle) for x in utf8(batch.column("text"))]
-            fps = np.array([fingerprint(h) for h in hashes], np.uint64)
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(fps.view(np.int64)), pa.array([sketch(h) for h in hashes], pa.binary())], names=["doc_id", "fp", "sketch"])
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array([sketch(h) for h in hashes], pa.binary())], names=["doc_id", "sketch"])
 
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    found = rows.mapInArrow(run, "doc_id long, fp long, sketch binary").checkpoint()
-    classes = found.groupBy("fp", "sketch").agg(F.min("doc_id").alias("cid"))
+    found = rows.mapInArrow(run, "doc_id long, sketch binary").checkpoint()
+    classes = found.groupBy("sketch").agg(F.min("doc_id").alias("cid"))
     # a class of rows without ids stands alone: without an id it cannot be anyone's representative
     roots = similar_roots(classes.filter("cid is not null"), rows, similarity, shingle)
-    rooted = classes.join(roots, classes.cid == roots.node, "left").select(F.col("fp").alias("class_fp"), F.col("sketch").alias("class_sketch"), F.coalesce("root", "cid").alias("component_id"))
-    return found.join(rooted, (found.fp == rooted.class_fp) & (found.sketch == rooted.class_sketch)).select("doc_id", "component_id")
+    rooted = classes.join(roots, classes.cid == roots.node, "left").select(F.col("sketch").alias("class_sketch"), F.coalesce("root", "cid").alias("component_id"))
+    return found.join(rooted, found.sketch == rooted.class_sketch).select("doc_id", "component_id")
 
 
 def drop_near_duplicates(docs: DataFrame, similarity: float = 0.8, shingle: int = 5, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

@@ -186,6 +186,22 @@ def test_similar_texts_are_found_in_crowded_bands(spark, monkeypatch, block):
     assert [got[i] for i in range(len(texts))] == want
 
 
+def test_repeats_do_not_part_similar_texts(spark):
+    """One body, with a passage of ten shingles once or many times: fingerprints are far apart, the sets of shingles are not."""
+    draw = random.Random(12)
+    word = lambda: "".join(draw.choice("abcdefghij") for _ in range(8))
+    texts, far = [], 0
+    for g in range(60):
+        body, passage = [word() for _ in range(550)], [word() for _ in range(10)]
+        pair = [" ".join(body + passage * n) for n in (1, 20 + g % 26)]
+        far += (brute.fingerprint(pair[0], 5) ^ brute.fingerprint(pair[1], 5)).bit_count() > 24
+        texts += pair
+    assert far > 3
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {r["doc_id"]: r["component_id"] for r in simhash.similar_components(df).collect()}
+    assert [got[i] for i in range(len(texts))] == [i - i % 2 for i in range(len(texts))]
+
+
 # --- 3 quality rules ----------------------------------------------------------------------------------------------
 
 
