@@ -177,8 +177,8 @@ def near_components(docs: DataFrame, shingle: int = 5, id_col: str = "doc_id", t
     return found.join(classes, found.fp == classes.class_fp).select("doc_id", "fp", "component_id")
 
 
-#: Bands of entries of a sketch, and entries of each: two texts with similarity 0.8 share a band but for 3 in 10,000.
-BANDS, BAND = 8, 2
+#: Bands of entries of a sketch, and entries of each: two texts with similarity 0.8 share a band but for 8 in 100 million.
+BANDS, BAND = 16, 2
 #: In a band with more members than PAIRED each is first compared with the least id and with so many next ones by sketch
 #: order. That links most of a large group; all pairs that are not linked by then are compared in blocks.
 NEXT = 8
@@ -186,8 +186,9 @@ NEXT = 8
 BLOCK = 1024
 
 
-#: An estimate is within so much of the true share but for 1 in 10,000; closer calls are made on the texts themselves.
-UNSURE = 0.14
+#: A sketch of a pair of similarity 0.8 estimates less than 0.6 for 1 in 10 million such pairs, and at least 0.97 for 2 in
+#: a billion (binomial tails of 128 entries); between these limits the texts themselves are compared.
+BELOW, ABOVE = 0.2, 0.17
 
 
 def similar_edges(classes: DataFrame, texts: DataFrame, similarity: float, shingle: int) -> tuple[DataFrame, DataFrame]:
@@ -216,8 +217,8 @@ def similar_edges(classes: DataFrame, texts: DataFrame, similarity: float, shing
         for batch in batches:
             x, y = (np.frombuffer(b"".join(batch.column(c).to_pylist()), "<u2").reshape(batch.num_rows, SKETCH) for c in ("x", "y"))
             share = (x == y).mean(axis=1)
-            keep = pa.array(share >= similarity - UNSURE)
-            yield pa.RecordBatch.from_arrays([c.filter(keep) for c in (batch.column("a"), batch.column("b"), pa.array(share >= similarity + UNSURE))], names=["a", "b", "sure"])
+            keep = pa.array(share >= similarity - BELOW)
+            yield pa.RecordBatch.from_arrays([c.filter(keep) for c in (batch.column("a"), batch.column("b"), pa.array(share >= similarity + ABOVE))], names=["a", "b", "sure"])
 
     def exact(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -271,7 +272,7 @@ def crowded_edges(crowded: DataFrame, roots: DataFrame, classes: DataFrame, text
         sketches, root, left, right, band = parts(t)
         needed, those = np.zeros(t.num_rows, bool), sketches[right]
         for a in left:
-            hits = right[untried(sketches[a], those, band, similarity - UNSURE) & (root[right] != root[a])]
+            hits = right[untried(sketches[a], those, band, similarity - BELOW) & (root[right] != root[a])]
             needed[hits] = True
             needed[a] |= len(hits) > 0
         return t.filter(pa.array(needed))
@@ -290,7 +291,7 @@ def crowded_edges(crowded: DataFrame, roots: DataFrame, classes: DataFrame, text
 
         for a in left:
             has[places[a]] = True
-            for b in right[untried(sketches[a], those, band, similarity - UNSURE) & (root[right] != root[a])]:
+            for b in right[untried(sketches[a], those, band, similarity - BELOW) & (root[right] != root[a])]:
                 x, y = find(int(root[a])), find(int(root[b]))
                 if x == y:
                     continue

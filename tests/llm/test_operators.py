@@ -202,6 +202,21 @@ def test_repeats_do_not_part_similar_texts(spark):
     assert [got[i] for i in range(len(texts))] == [i - i % 2 for i in range(len(texts))]
 
 
+def test_pairs_with_unlucky_sketches_are_found(spark):
+    """Pairs of similarity 0.8: the first two share none of the first eight bands, the others are estimated below 0.66."""
+    texts, shares = [], []
+    for seed in (3303, 4766, 2014, 3567):
+        base = [f"w{seed}x{i}" for i in range(94)]
+        copy = [*base[:30], f"y{seed}", *base[31:60], f"z{seed}", *base[61:]]
+        texts += [" ".join(base), " ".join(copy)]
+        x, y = (np.frombuffer(simhash.sketch(simhash.shingle_hashes(t.encode(), 5)), "<u2") for t in texts[-2:])
+        shares.append(((x == y).reshape(-1, 2).all(axis=1)[:8].any(), (x == y).mean() < 0.66))
+    assert shares[:2] == [(False, False)] * 2 and all(low for _, low in shares[2:])
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {r["doc_id"]: r["component_id"] for r in simhash.similar_components(df).collect()}
+    assert [got[i] for i in range(len(texts))] == [i - i % 2 for i in range(len(texts))]
+
+
 # --- 3 quality rules ----------------------------------------------------------------------------------------------
 
 
