@@ -327,3 +327,14 @@ def test_feed_hands_out_each_mention_once(spark, small):
     assert len({m for m, *_ in feed.handed}) == n and feed.fetches > 1
     with pytest.raises(LookupError):
         feed.next(0)
+
+
+def test_experiments_have_no_clock_limit_but_the_ablations():
+    import inspect
+
+    from lazylink.plans import experiments
+
+    assert inspect.signature(experiments.measure).parameters["seconds"].default == float("inf")
+    assert "seconds" not in inspect.signature(experiments.by_k).parameters
+    for f in (experiments.filter_efficacy, experiments.alpha_sweep):
+        assert 'limits=Limits(seconds=float("inf"))' in inspect.getsource(f) and "partial boolean" in inspect.getsource(f)
