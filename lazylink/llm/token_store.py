@@ -14,6 +14,7 @@ A document is read by unpacking only the blocks that it touches. Segments are ro
 
 from __future__ import annotations
 
+import json
 import zlib
 from collections.abc import Iterator
 from itertools import chain, pairwise, repeat
@@ -117,12 +118,34 @@ def set_apart(texts: list[bytes]) -> list[bytes]:
     return [wide[i : j - 1] for i, j in pairwise([0, *ends.tolist()])]
 
 
+# A normaliser and a pre-tokeniser that lower A-Z and never look across ASCII white space.
+BY_WORDS = {
+    "truncation": None,
+    "padding": None,
+    "normalizer": {"type": "Sequence", "normalizers": [{"type": "NFC"}, {"type": "Replace", "pattern": {"Regex": r"\s+"}, "content": " "}, {"type": "Lowercase"}]},
+    "pre_tokenizer": {
+        "type": "Sequence",
+        "pretokenizers": [
+            {"type": "Split", "pattern": {"Regex": r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"}, "behavior": "Removed", "invert": True},
+            {"type": "ByteLevel", "add_prefix_space": False, "trim_offsets": True, "use_regex": False},
+        ],
+    },
+}
+
+
+def splits_by_words(config: dict) -> bool:
+    """Whether a tokenizer with this configuration gives a text the ids of its words, one after another."""
+    plain = all(t["special"] and not (t["normalized"] or t["single_word"] or t["lstrip"] or t["rstrip"]) for t in config["added_tokens"])
+    return plain and config["model"]["type"] == "BPE" and all(config.get(k) == v for k, v in BY_WORDS.items())
+
+
 class WordEncoder:
-    """The library's ids of whole texts, put together from those of their words.
+    """The library's ids of whole texts, put together from those of their words where that is the same.
 
-    The vocabulary's normaliser and pre-tokeniser never look across ASCII white space, so words can be encoded one by
-    one and remembered. A-Z may be lowered first, since the normaliser lowers them anyway, and a run of marks that ends
-    a word is a piece of its own after an ASCII letter or digit.
+    With the normaliser and pre-tokeniser of `BY_WORDS` words can be encoded one by one and remembered. A-Z may be
+    lowered first, since the normaliser lowers them anyway, and a run of marks that ends a word is a piece of its own
+    after an ASCII letter or digit. Texts that spell a special token, and all texts of a tokenizer with another
+    configuration, go through the library whole, with its own defaults.
     """
 
     #: A word that no text has in it by itself, set between the words that one call of the library encodes.
@@ -131,15 +154,22 @@ class WordEncoder:
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
-        self.tokenizer = Tokenizer.from_file(path)
+        self.whole, self.tokenizer = Tokenizer.from_file(path), Tokenizer.from_file(path)
+        # a lowered word may spell a special token that the text itself does not
         self.tokenizer.encode_special_tokens = True
-        self.vocabulary = self.tokenizer.get_vocab_size()
+        config = json.loads(self.whole.to_str())
+        self.by_words, self.marks = splits_by_words(config), [t["content"].encode() for t in config["added_tokens"]]
+        self.vocabulary = 1 + max(self.whole.get_vocab().values(), default=0)
         self.between = self.library([self.BETWEEN.decode()])[0]
         self.clear()
 
     def library(self, texts: list[str]) -> list[list[int]]:
         return [x.ids for x in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
 
+    def apart(self, text: bytes) -> bool:
+        """Whether the text has to be encoded whole."""
+        return not self.by_words or any(m in text for m in self.marks)
+
     def clear(self) -> None:
         self.places: dict[bytes, int] = {}  # a word's ids are flat[ends[place] : ends[place + 1]]
         self.flat, self.ends = np.zeros(0, np.uint32), np.zeros(1, np.int64)
@@ -168,6 +198,18 @@ class WordEncoder:
         self.ends = np.concatenate([self.ends, self.ends[-1] + np.cumsum([*sizes.tolist(), *map(len, more)], dtype=np.int64)])
 
     def encode_batch(self, texts: list[bytes], end_id: int | None) -> list[np.ndarray]:
+        """The ids of each text, with `end_id` after them."""
+        tail = [] if end_id is None else [end_id]
+        whole = [i for i, x in enumerate(texts) if self.apart(x)]
+        found = self.whole.encode_batch_fast([texts[i].decode() for i in whole], add_special_tokens=False)
+        out = dict(zip(whole, (np.array([*x.ids, *tail], np.uint32) for x in found), strict=True))
+        others = [i for i in range(len(texts)) if i not in out]
+        out.update(zip(others, self.encode_by_words([texts[i] for i in others], end_id), strict=True))
+        return [out[i] for i in range(len(texts))]
+
+    def encode_by_words(self, texts: list[bytes], end_id: int | None) -> list[np.ndarray]:
+        if not texts:
+            return []
         if len(self.places) > REMEMBERED:
             self.clear()
         cut = [x.split() for x in set_apart([x.lower() for x in texts])]

@@ -297,8 +297,9 @@ def test_packed_tokens(spark, given, tmp_path):
     from tokenizers import Tokenizer
 
     library = Tokenizer.from_file(tokenizer_path("word_bpe_49k.json"))
-    library.encode_special_tokens = True
-    for n, (df, rows) in enumerate(((brute.awkward(spark), ROWS), (spark.createDataFrame(given, brute.SCHEMA), [r[:2] for r in given]))):
+    marked = [(i, f"{a} {m} {b}{m}") for i, (a, m, b) in enumerate([("hi", "<|endoftext|>", "x"), ("", "<|startoftext|>", ""), ("A", "<|ENDOFTEXT|>", "b."), ("é", "<|endof text|>", "<|"), ("", "<|endoftext|", "")])]
+    frame = spark.createDataFrame(marked, "doc_id long, text string")
+    for n, (df, rows) in enumerate(((brute.awkward(spark), ROWS), (spark.createDataFrame(given, brute.SCHEMA), [r[:2] for r in given]), (frame, marked))):
         path = str(tmp_path / str(n))
         token_store.write_tokens(df, path, tokenizer_path("word_bpe_49k.json"), partitions=3)
         want, start = [], 0
@@ -312,15 +313,27 @@ def test_packed_tokens(spark, given, tmp_path):
 
 
 def test_words_encode_as_whole_texts():
-    own = token_store.WordEncoder(tokenizer_path("word_bpe_49k.json"))
+    from tokenizers import Tokenizer
+
+    own, library = token_store.WordEncoder(tokenizer_path("word_bpe_49k.json")), Tokenizer.from_file(tokenizer_path("word_bpe_49k.json"))
+    assert own.by_words
     draw = random.Random(1)
-    texts = ["", "a\x00b \x00 c", "ΑΣ ΑΣ. ΣΑΣ", "é ́x y z\x85w \x1c a", "abc.'s x1.5%.. ...! I'LL", "A1b2 $$$!!!" * 20, "İstanbul ŉ ǆ"]
+    texts = ["end <|endoftext|> next", "<|ENDOFTEXT|>", "<|startoftext|><|endoftext|>", "", "a\x00b \x00 c", "ΑΣ ΑΣ. ΣΑΣ", "é ́x y z\x85w \x1c a", "abc.'s x1.5%.. ...! I'LL", "A1b2 $$$!!!" * 20, "İstanbul ŉ ǆ"]
     texts += ["".join(draw.choice("ab '.,sŚé1\x00\t") for _ in range(500)) for _ in range(40)]
     texts += ["".join(chr(draw.randint(1, 0x2FFF)) for _ in range(300)) for _ in range(20)]
     for text in texts:
-        assert own.encode_batch([text.encode()], None)[0].tolist() == own.tokenizer.encode(text, add_special_tokens=False).ids
+        assert own.encode_batch([text.encode()], None)[0].tolist() == library.encode(text, add_special_tokens=False).ids
     together = own.encode_batch([t.encode() for t in texts], 2)
-    assert [x.tolist() for x in together] == [[*own.tokenizer.encode(t, add_special_tokens=False).ids, 2] for t in texts]
+    assert [x.tolist() for x in together] == [[*library.encode(t, add_special_tokens=False).ids, 2] for t in texts]
+
+
+def test_other_tokenizers_encode_whole_texts():
+    from tokenizers import Tokenizer
+
+    own, library = token_store.WordEncoder(tokenizer_path("byte_bpe_50k.json")), Tokenizer.from_file(tokenizer_path("byte_bpe_50k.json"))
+    texts = ["", "Two  Words\n\n", "a<|endoftext|>b", "ÉTÉ 12345"]
+    assert not own.by_words
+    assert [x.tolist() for x in own.encode_batch([t.encode() for t in texts], None)] == [library.encode(t, add_special_tokens=False).ids for t in texts]
 
 
 @pytest.mark.parametrize("bits", [1, 5, 16, 17, 32])
