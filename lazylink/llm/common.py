@@ -3,7 +3,9 @@
 from __future__ import annotations
 
 import sys
+import tempfile
 import types
+import uuid
 import zlib
 from collections.abc import Iterator
 
@@ -20,15 +22,29 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def ensure_checkpoint_dir(spark: SparkSession) -> None:
-    """Uses the folder that the cluster names; only a session without one (a test on one machine) gets its own."""
-    if spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir():
-        if not spark.sparkContext.getCheckpointDir():
-            spark.sparkContext.setCheckpointDir(spark.conf.get("spark.checkpoint.dir"))
-        return
-    import tempfile
+def ensure_checkpoint_dir(spark: SparkSession) -> str:
+    """The shared folder for checkpoints and written steps: the one in use, else the one that `spark.checkpoint.dir`
+    names. Without either, a session on one machine gets its own; on a cluster it fails, since a folder of one machine
+    is lost to the others."""
+    context = spark.sparkContext
+    if not context.getCheckpointDir():
+        named = spark.conf.get("spark.checkpoint.dir", None)
+        if not named and not context.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+        context.setCheckpointDir(named or tempfile.mkdtemp(prefix="lazylink-checkpoint-"))
+    return context.getCheckpointDir()
 
-    spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="lazylink-checkpoint-"))
+
+def scratch(spark: SparkSession, name: str) -> str:
+    """A path of its own in the shared folder."""
+    return f"{ensure_checkpoint_dir(spark)}/{name}-{uuid.uuid4().hex}"
+
+
+def discard(spark: SparkSession, path: str) -> None:
+    """Removes a path of the shared folder."""
+    jvm = spark.sparkContext._jvm
+    where = jvm.org.apache.hadoop.fs.Path(path)
+    where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
 
 
 def shuffle_partitions(spark: SparkSession) -> int:

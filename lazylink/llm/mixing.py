@@ -43,29 +43,38 @@ def source_targets(sizes: DataFrame, weights: Sequence[int] = (1, 2, 3), most: i
     return rows.join(F.broadcast(free), F.lit(True), "left").select("source", "source_size", target.alias("target"))
 
 
-def mix(docs: DataFrame, weights: Sequence[int] = (1, 2, 3), most: int = 3, seed: int = 17) -> DataFrame:
-    """Adds size, source_size, target and copies to each row of `docs` (doc_id, text, source and any others).
+def rated(docs: DataFrame, weights: Sequence[int] = (1, 2, 3), most: int = 3, seed: int = 17) -> DataFrame:
+    """@row (all columns of `docs`), @size, @source_size, @target and @copies of each row.
 
     The repetition rate of a source is target / source_size. A row is taken floor(rate) times, and once more if a
     number drawn from the seed and its id is below the fraction. So no row is taken more than `most` times, and a
-    rerun takes the same rows.
+    rerun takes the same rows. Only sums for each source leave the map side, and the table of sources, one row each,
+    joins back with a null-safe key (broadcast where Spark's own size check allows).
+    """
+    row = F.struct(F.lit(0).alias("@"), *[F.col(f"`{c}`") for c in docs.columns])
+    sized = docs.select(row.alias("@row"), F.col("doc_id").alias("@id"), F.col("source").alias("@source"), word_count(F.col("text")).alias("@size"))
+    sizes = sized.groupBy(F.col("@source").alias("source")).agg(F.sum("@size").alias("source_size"))
+    targets = source_targets(sizes, weights, most).select(F.col("source").alias("@own"), F.col("source_size").alias("@source_size"), F.col("target").alias("@target"))
+    rows = sized.join(targets, F.col("@source").eqNullSafe(F.col("@own")))
+    rate = F.when(F.col("@source_size") > 0, F.col("@target") / F.col("@source_size")).otherwise(F.lit(0.0))
+    copies = F.floor(rate) + (unit_hash(seed, F.col("@id")) < rate - F.floor(rate)).cast("long")
+    return rows.select("@row", "@size", "@source_size", "@target", F.when(F.col("@source_size") > 0, copies).otherwise(F.lit(0)).cast("long").alias("@copies"))
+
+
+def mix(docs: DataFrame, weights: Sequence[int] = (1, 2, 3), most: int = 3, seed: int = 17) -> DataFrame:
+    """Adds size, source_size, target and copies to each row of `docs` (doc_id, text, source and any others).
 
     Null or blank text has size 0; a source of size 0 has target 0 and copies 0. Null sources form one source, last in
     order. Rows with the same id draw the same number. Extra columns pass through; the four added ones replace any of
-    the same name. An empty table gives no rows. Only sums for each source leave the map side, and the table of
-    sources, one row each, joins back with a null-safe key (broadcast where Spark's own size check allows).
+    the same name. An empty table gives no rows.
     """
     added = ("size", "source_size", "target", "copies")
-    sized = docs.drop(*added).withColumn("size", word_count(F.col("text")))
-    sizes = sized.groupBy("source").agg(F.sum("size").alias("source_size"))
-    targets = source_targets(sizes, weights, most).withColumnRenamed("source", "mix_source")
-    rows = sized.join(targets, sized.source.eqNullSafe(targets.mix_source)).drop("mix_source")
-    rate = F.when(F.col("source_size") > 0, F.col("target") / F.col("source_size")).otherwise(F.lit(0.0))
-    copies = F.floor(rate) + (unit_hash(seed, F.col("doc_id")) < rate - F.floor(rate)).cast("long")
-    return rows.withColumn("copies", F.when(F.col("source_size") > 0, copies).otherwise(F.lit(0)).cast("long"))
-
-
-def emit_copies(mixed: DataFrame, columns: Sequence[str]) -> DataFrame:
-    """Each row of `mix` as often as its column `copies` says, with the columns named."""
-    repeated = mixed.filter(F.col("copies") > 0).withColumn("turn", F.explode(F.sequence(F.lit(1), F.col("copies").cast("int"))))
-    return repeated.select(*[F.col(f"`{c}`") for c in columns])
+    kept = [F.col("@row").getField(c).alias(c) for c in docs.columns if c not in added]
+    return rated(docs, weights, most, seed).select(*kept, *[F.col(f"@{c}").alias(c) for c in added])
+
+
+def mixture(docs: DataFrame, weights: Sequence[int] = (1, 2, 3), most: int = 3, seed: int = 17) -> DataFrame:
+    """The rows of `docs`, each as often as the mix takes it, with just their own columns, whatever these are called."""
+    taken = rated(docs, weights, most, seed).filter(F.col("@copies") > 0)
+    repeated = taken.select("@row", F.explode(F.sequence(F.lit(1), F.col("@copies").cast("int"))).alias("@turn"))
+    return repeated.select(*[F.col("@row").getField(c).alias(c) for c in docs.columns])

@@ -7,7 +7,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from lazylink.llm.common import ensure_checkpoint_dir, let, words
+from lazylink.llm.common import let, scratch, words
 
 # Ten very common words of each reference language.
 COMMON_WORDS = {
@@ -36,7 +36,8 @@ class DivergenceRule:
 def base_counts(text: Column) -> dict[str, Column]:
     """n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words from `text` (no null) and the column `words`.
 
-    Windows of three words are compared by 64-bit hashes within one text."""
+    Windows of three words are compared by 64-bit hashes within one text (in a text of a million words two different
+    windows share one with a chance of 3 in 100 million)."""
     tokens, n = F.col("words"), F.size("words")
     lines = F.filter(F.split(text, "\n"), lambda x: x.rlike(r"[^\x20\x09-\x0D]"))
     starts = F.when(n >= 3, F.sequence(F.lit(0), n - 3)).otherwise(F.array().cast("array<int>"))
@@ -114,17 +115,6 @@ def js_distance(p: Column, q: Column) -> Column:
     return F.when((total(p) > 0) & (total(q) > 0), F.sqrt(F.greatest(summed, F.lit(0.0))))
 
 
-def language_references(docs: DataFrame, text_col: str = "text", lang_col: str = "lang") -> DataFrame:
-    """One row: for each language the summed histograms `char_<lang>` and `word_<lang>` of all documents marked so.
-
-    Partial sums leave each task, so the corpus is reduced to a row of fixed size.
-    """
-    rows = tokenised(docs.select(F.col(lang_col).alias("lang"), F.col(text_col).alias("text")).filter(F.col("lang").isin(list(COMMON_WORDS))))
-    n_symbols = F.length(F.regexp_replace(F.col("body"), "[^#*$%&|<>]+", ""))
-    rows = rows.select("lang", F.size("words").cast("long").alias("n"), char_histogram(F.col("body"), F.length(F.array_join("words", "")), n_symbols).alias("chars"), listed_counts(F.col("words")).alias("listed"))
-    return summed_references(rows)
-
-
 def summed_references(rows: DataFrame) -> DataFrame:
     """The references from lang, n (words), chars and listed of each document."""
     rows = rows.groupBy("lang").agg(F.sum("n").alias("n"), *[F.sum(F.col("chars")[i]).alias(f"c{i}") for i in range(7)], *[F.sum(F.col("listed")[i]).alias(f"w{i}") for i in range(len(LISTED))])
@@ -148,9 +138,38 @@ def featured(docs: DataFrame, own: list[str], text_col: str) -> DataFrame:
     return rows.select("@row", F.explode(F.array(features)).alias("@f")).select("@row", "@f.*")
 
 
+def judged(docs: DataFrame, own: list[str], references: DataFrame | None, rule: DivergenceRule, text_col: str) -> DataFrame:
+    """@row (the columns `own`), and all that `judge` adds, each name after an @.
+
+    Without references the features are kept in the shared folder, so that the texts are read once: the references
+    are sums over them, and the verdicts need nothing else."""
+    own = [*own, *({"lang"} - set(own))]
+    rows = featured(docs, own, text_col)
+    if references is None:
+        path = scratch(docs.sparkSession, "features")
+        rows.withColumn("@lang", F.col("@row").getField("lang")).write.parquet(path)
+        rows = docs.sparkSession.read.parquet(path)
+        known = rows.select(F.col("@lang").alias("lang"), F.col("@n_words").alias("n"), F.col("@chars").alias("chars"), F.col("@listed").alias("listed"))
+        references = summed_references(known.filter(F.col("lang").isin(list(COMMON_WORDS))))
+    rows = rows.join(F.broadcast(references), F.lit(True), "left")
+    char_d = F.least(*[js_distance(F.col("@chars"), F.col(f"char_{x}")) for x in COMMON_WORDS])
+    # a reference without common words says nothing about words
+    word_d = F.least(*[F.try_divide(js_distance(word_histogram(F.col("@listed"), F.col("@n_words"), x), F.col(f"word_{x}")), js_distance(bare_histogram(x), F.col(f"word_{x}"))) for x in COMMON_WORDS])
+    rows = rows.withColumns({"@char_distance": char_d, "@word_distance": word_d})
+    failed = (F.col("@n_words") < 50) | (100 * F.col("@n_repeat_words") > 50 * F.col("@n_words"))
+    far_chars = (F.col("@n_chars") >= rule.min_chars) & (F.col("@char_distance") > rule.char_limit)
+    far_words = (F.col("@n_words") >= rule.min_words) & (F.col("@word_distance") > rule.word_limit)
+    kept = ~failed & ~F.coalesce(far_chars, F.lit(False)) & ~F.coalesce(far_words, F.lit(False))
+    return rows.withColumns({"@base_failed": failed, "@kept": kept})
+
+
+def with_lang(docs: DataFrame) -> DataFrame:
+    return docs if "lang" in docs.columns else docs.withColumn("lang", F.lit(None).cast("string"))
+
+
 def judge(docs: DataFrame, references: DataFrame | None = None, rule: DivergenceRule = DivergenceRule(), text_col: str = "text", carry: list[str] | None = None) -> DataFrame:
     """Adds n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, char_distance, word_distance and
-    kept to each row of `docs`; columns of these names are replaced, others pass through.
+    kept to each row of `docs`, or to the columns `carry` of it; columns of these names are replaced, others pass through.
 
     base_failed: fewer than 50 words, or more than half of the words inside 3-word windows that come twice or more.
     Otherwise a text is kept unless a histogram is further from every reference language than the rule allows
@@ -158,33 +177,17 @@ def judge(docs: DataFrame, references: DataFrame | None = None, rule: Divergence
     under the guards, and a corpus without any reference, pass. The references are those of all of `docs` by its
     column `lang`, unless given; the nearest language counts, so a wrong or null `lang` does no harm.
 
-    With `carry` only these columns pass through, and the text is read once instead of twice.
-
     Null text is empty: no words, base_failed, distances null. Ties, repeated rows and null ids are judged row by row.
     An empty table gives no rows. Everything about a row is computed within the row; nothing is shuffled but the sums
     for the references, whose single row of fixed size is broadcast.
     """
     names = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "char_distance", "word_distance", "kept"]
-    own = [c for c in (docs.columns if carry is None else carry) if c not in names]
-    if "lang" not in docs.columns:
-        docs = docs.withColumn("lang", F.lit(None).cast("string"))
-    if references is None and carry is not None:
-        # features without the text are small: they are kept in the shared folder, and no text is read twice
-        ensure_checkpoint_dir(docs.sparkSession)
-        rows = featured(docs, [*own, *({"lang"} - set(own))], text_col).checkpoint()
-        known = rows.select(F.col("@row.lang").alias("lang"), F.col("@n_words").alias("n"), F.col("@chars").alias("chars"), F.col("@listed").alias("listed"))
-        references = summed_references(known.filter(F.col("lang").isin(list(COMMON_WORDS))))
-    else:
-        rows = featured(docs, own, text_col)
-        references = language_references(docs, text_col) if references is None else references
-    rows = rows.join(F.broadcast(references), F.lit(True), "left")
-    char_d = F.least(*[js_distance(F.col("@chars"), F.col(f"char_{x}")) for x in COMMON_WORDS])
-    # a reference without common words says nothing about words
-    word_d = F.least(*[F.try_divide(js_distance(word_histogram(F.col("@listed"), F.col("@n_words"), x), F.col(f"word_{x}")), js_distance(bare_histogram(x), F.col(f"word_{x}"))) for x in COMMON_WORDS])
-    rows = rows.withColumns({"@char_distance": char_d, "@word_distance": word_d})
-    failed = (F.col("@n_words") < 50) | (100 * F.col("@n_repeat_words") > 50 * F.col("@n_words"))
-    far_chars = (F.col("@n_chars") >= rule.min_chars) & (F.col("@char_distance") > rule.char_limit)
-    far_words = (F.col("@n_words") >= rule.min_words) & (F.col("@word_distance") > rule.word_limit)
-    kept = ~failed & ~F.coalesce(far_chars, F.lit(False)) & ~F.coalesce(far_words, F.lit(False))
-    rows = rows.withColumns({"@base_failed": failed, "@kept": kept})
+    own = [c for c in (with_lang(docs).columns if carry is None else carry) if c not in names]
+    rows = judged(with_lang(docs), own, references, rule, text_col)
     return rows.select(*[F.col("@row").getField(c).alias(c) for c in own], *[F.col(f"@{n}").alias(n) for n in names])
+
+
+def kept_rows(docs: DataFrame, references: DataFrame | None = None, rule: DivergenceRule = DivergenceRule(), text_col: str = "text") -> DataFrame:
+    """The rows of `docs` that `judge` keeps, with just their own columns, whatever these are called."""
+    rows = judged(with_lang(docs), docs.columns, references, rule, text_col).filter(F.col("@kept"))
+    return rows.select(*[F.col("@row").getField(c).alias(c) for c in docs.columns])

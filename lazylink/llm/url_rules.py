@@ -22,14 +22,22 @@ def host_and_path(url: Column) -> tuple[Column, Column]:
 
 
 def rule_table(spark: SparkSession, rules: list[tuple[str, str]]) -> DataFrame:
-    """Rules from pairs of action (allow or block) and `host/path`, with digest and short hash prefix."""
-    rows = [(action, rule) for action, rule in rules]
-    return keyed_rules(spark.createDataFrame(rows, "action string, rule string"))
+    """Rules from pairs of action (allow or block) and `host/path`, as literals; long lists come as a table through
+    `keyed_rules`."""
+    rows = F.array(*[F.struct(F.lit(action).alias("action"), F.lit(rule).alias("rule")) for action, rule in rules])
+    return keyed_rules(spark.range(1).select(F.inline(rows)))
 
 
 def keyed_rules(rules: DataFrame) -> DataFrame:
-    digest = F.sha2(F.col("rule").cast("binary"), 256)
-    return rules.select("action", "rule", digest.alias("rule_digest"), short_prefix(digest).alias("rule_prefix"), (F.length("rule") - F.instr("rule", "/") + 1).alias("path_length"))
+    """Digest, hash prefix, labels of the host and characters of the path of each rule (action, rule)."""
+    digest, slash = F.sha2(F.col("rule").cast("binary"), 256), F.instr("rule", "/")
+    host = F.substr(F.col("rule"), F.lit(1), slash - 1)
+    return rules.select("action", "rule", digest.alias("rule_digest"), short_prefix(digest).alias("rule_prefix"), label_count(host).alias("labels"), (F.length("rule") - slash + 1).alias("path_length"))
+
+
+def label_count(host: Column) -> Column:
+    """How many labels a host has: one more than its dots."""
+    return F.length(host) - F.length(F.replace(host, F.lit("."), F.lit(""))) + 1
 
 
 def short_prefix(digest: Column) -> Column:
@@ -40,32 +48,28 @@ def short_prefix(digest: Column) -> Column:
 def judge(pages: DataFrame, rules: DataFrame, default: str = "allow", id_col: str = "page_id", url_col: str = "url") -> DataFrame:
     """page_id, host, path, rule and verdict of every row of `pages`.
 
-    A URL expands into every suffix of its host that begins after a dot (and the host itself), each joined with every
-    prefix of its path of a length that some rule has. The expressions' digests meet the rules on their first 32 bits;
-    the whole digest confirms. The longest rule wins, at equal length block before allow, then the smaller rule text.
-    Without a rule the verdict is `default`.
+    A URL expands into those suffixes of its host, beginning after a dot or at its start, and those prefixes of its path
+    that some rule's shape asks for: so many labels, so many characters of path. The expressions' digests meet the rules
+    on their first 32 bits; the whole digest confirms. The longest rule wins, at equal length block before allow, then
+    the smaller rule text. Without a rule the verdict is `default`.
 
     Null URLs and those without `://` have empty host and path and no rule. Rows with the same id and URL are judged
-    once and returned as often as they came. Other columns are not read. An empty table gives no rows. Expansion, join
-    and the choice are one pass over distinct (id, URL) pairs; the rule table is broadcast only while it has at most
-    `BROADCAST_RULES` rows, and beyond that shuffled on the hash prefix, where AQE splits hot ones.
+    once and returned as often as they came. Other columns are not read. An empty table gives no rows. However many
+    labels a host has, it yields no more expressions than the rules have shapes. Expansion, join and the choice are one
+    pass over distinct (id, URL) pairs; the rule table is broadcast only while it has at most `BROADCAST_RULES` rows,
+    and beyond that shuffled on the hash prefix, where AQE splits hot ones.
     """
-    host, path = host_and_path(F.col(url_col))
     rows = pages.groupBy(F.col(id_col).alias("page_id"), F.col(url_col).alias("url")).agg(F.count(F.lit(1)).alias("repeats"))
     host, path = host_and_path(F.col("url"))
     rows = rows.select("page_id", "url", "repeats", host.alias("host"), path.alias("path"))
-    # lengths of rule paths: at most as many values as the longest rule path has characters
-    lengths = rules.agg(F.sort_array(F.collect_set("path_length")).alias("lengths"))
+    # one row: label counts and path lengths of the rules, at most as many as there are rules
+    shapes = rules.agg(F.collect_set(F.struct("labels", "path_length")).alias("shapes"))
     small = rules.limit(BROADCAST_RULES + 1).count() <= BROADCAST_RULES
-    labels = F.split(F.col("host"), r"\.")
-    suffixes = F.transform(F.sequence(F.lit(1), F.size(labels)), lambda i: F.array_join(F.slice(labels, i, F.size(labels)), "."))
-    usable = F.filter(F.col("lengths"), lambda n: n <= F.length("path"))
-    prefixes = F.transform(usable, lambda n: F.substr(F.col("path"), F.lit(1), n))
-    grid = F.flatten(F.transform(F.col("suffixes"), lambda s: F.transform(F.col("prefixes"), lambda p: F.concat(s, p))))
-    wide = rows.join(F.broadcast(lengths), F.lit(True)).select("page_id", "url", suffixes.alias("suffixes"), prefixes.alias("prefixes")).filter(F.size("prefixes") > 0)
-    exploded = wide.select("page_id", "url", F.explode(grid).alias("expression"))
-    digest = F.sha2(F.col("expression").cast("binary"), 256)
-    exploded = exploded.select("page_id", "url", digest.alias("digest"), short_prefix(digest).alias("prefix"))
+    wide = rows.filter(F.col("path") != "").join(F.broadcast(shapes), F.lit(True))
+    wide = wide.select("page_id", "url", "host", "path", F.explode(F.filter("shapes", lambda x: (x["path_length"] <= F.length("path")) & (x["labels"] <= label_count(F.col("host"))))).alias("shape"))
+    expression = F.concat(F.expr("substring_index(host, '.', -shape.labels)"), F.substr(F.col("path"), F.lit(1), F.col("shape.path_length")))
+    digest = F.sha2(expression.cast("binary"), 256)
+    exploded = wide.select("page_id", "url", digest.alias("digest"), short_prefix(digest).alias("prefix"))
     found = exploded.join(F.broadcast(rules) if small else rules, (exploded.prefix == rules.rule_prefix) & (exploded.digest == rules.rule_digest))
     rank = F.struct(-F.length("rule"), F.when(F.col("action") == "block", 0).otherwise(1), F.col("rule"))
     best = found.groupBy("page_id", "url").agg(F.min_by(F.struct("rule", "action"), rank).alias("best"))

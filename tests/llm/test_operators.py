@@ -286,10 +286,27 @@ def test_mix_comes_near_its_targets(spark):
 
 def test_copies_are_emitted(spark):
     mixed = mixing.mix(brute.awkward(spark, extra=False))
-    out = mixing.emit_copies(mixed, ["doc_id", "text", "lang", "source"])
+    out = mixing.mixture(brute.awkward(spark, extra=False))
     assert out.columns == ["doc_id", "text", "lang", "source"] and out.count() == mixed.agg(F.sum("copies")).first()[0]
 
 
+#: Columns that the operators use names of, and one with a dot.
+CLASHING = ("size", "source_size", "target", "copies", "turn", "mix_source", "kept", "n_words", "words", "body", "row", "rank", "sketch", "component_id", "fp", "a.b", "@size", "key")
+
+
+@pytest.mark.parametrize("stage", [mixing.mixture, quality_rules.kept_rows, exact_dedup.drop_duplicates, simhash.drop_near_duplicates])
+def test_columns_of_any_name_pass_unchanged(spark, given, stage):
+    plain = spark.createDataFrame(given, brute.SCHEMA)
+    with_own = plain
+    for name in CLASHING:
+        with_own = with_own.withColumn(name, F.lit(f"own {name}"))
+    out = stage(with_own)
+    assert out.columns == with_own.columns
+    rows = out.collect()
+    assert rows and all(r[n] == f"own {n}" for r in rows for n in CLASHING)
+    assert brute.ordered(tuple(r)[:4] for r in rows) == brute.ordered(stage(plain).collect())
+
+
 # --- 6 packed tokens ----------------------------------------------------------------------------------------------
 
 
@@ -388,6 +405,17 @@ def url_verdict(url, rules, default="allow"):
     return host, path, best and best[2], best[3] if best else default
 
 
+def test_hosts_of_many_labels_cost_no_more(spark):
+    import time
+
+    rows = [(i, "http://" + f"l{i}." * 20_000 + host + "/es/") for i, host in enumerate(["example.org", "x.net", "com"])]
+    pages, rules = spark.createDataFrame(rows, "page_id long, url string"), url_rules.rule_table(spark, URL_RULES)
+    url_rules.judge(pages.limit(1), rules).collect()
+    begin = time.monotonic()
+    assert {r["page_id"]: r["rule"] for r in url_rules.judge(pages, rules).collect()} == {0: "example.org/es/", 1: None, 2: None}
+    assert time.monotonic() - begin < 5
+
+
 @pytest.mark.parametrize("broadcast", [100_000, 0])
 def test_url_rules(spark, monkeypatch, broadcast):
     monkeypatch.setattr(url_rules, "BROADCAST_RULES", broadcast)
