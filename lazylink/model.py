@@ -17,7 +17,7 @@ DICTIONARY = "surface string, entity_id string, p double"
 CATEGORY_EDGE = "child string, parent string"
 LEDGER = "mention_id long, raw_entity string, score double, linked_entity string, round int, calls int"
 TRACE = "round int, method string, phase string, el_calls long, sampled_mentions long, filter_pass boolean, mc_pass boolean, alpha double, ms double"
-ANSWER = "entity_id string, mn long, mx long, mu double, p_hat double, lcb double, method string"
+ANSWER = "entity_id string, mn long, mx long, mu double, p_hat double, lcb double, method string, partial boolean"
 
 
 @dataclass(frozen=True)
@@ -60,9 +60,13 @@ class Corpus:
     edges: DataFrame
 
 
-#: Adds raw_entity and score to mentions; the engine keeps an entity only from a score of 1/2 on.
+#: Adds raw_entity and score to mentions; the engine keeps an entity only from a score of 1/2 on. An attribute `free`
+#: says that calls cost nothing, so that mentions may be linked before they are picked.
 Linker = Callable[[DataFrame], DataFrame]
 
+#: Finds the mentions of posts (post_id, tokens): post_id, ord and surface, the surfaces being those of a dictionary.
+Lookup = Callable[[DataFrame], DataFrame]
+
 
 def invalid_candidates(candidates: DataFrame, tolerance: float = 1e-9) -> DataFrame:
     """Mentions whose probabilities leave [0, 1] or sum to more than 1; what is missing to 1 counts as OTHER."""

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -9,15 +11,24 @@ from lazylink.functions.columns import unit_draw
 from lazylink.model import Corpus
 
 
+#: Most steps from a category to its ancestors; a longer way can only go round a cycle.
+DEEPEST = 64
+
+
 def closure(edges: DataFrame) -> DataFrame:
-    """ancestor and descendant of every pair that the edges (child, parent) connect; a recursive query."""
+    """ancestor and descendant of every pair that the edges (child, parent) connect; a recursive query.
+
+    Categories that lie in a cycle are descendants of each other, and of themselves. The recursion counts its steps and
+    ends after `DEEPEST`, so that a cycle ends too."""
     spark = edges.sparkSession
-    edges.createOrReplaceTempView("lazylink_edges")
-    return spark.sql("""
-        WITH RECURSIVE reach(ancestor, descendant) AS (
-          SELECT parent, child FROM lazylink_edges
+    view = f"lazylink_edges_{uuid.uuid4().hex}"
+    edges.select("child", "parent").distinct().createOrReplaceTempView(view)
+    return spark.sql(f"""
+        WITH RECURSIVE reach(ancestor, descendant, way) AS (
+          SELECT parent, child, array(parent) FROM {view}
           UNION ALL
-          SELECT e.parent, r.descendant FROM reach r JOIN lazylink_edges e ON e.child = r.ancestor)
+          SELECT e.parent, r.descendant, array_append(r.way, e.parent) FROM reach r JOIN {view} e ON e.child = r.ancestor
+          WHERE size(r.way) < {DEEPEST} AND NOT array_contains(r.way, e.parent))
         SELECT DISTINCT ancestor, descendant FROM reach""")
 
 
@@ -65,12 +76,19 @@ def add_noise(dictionary: DataFrame, level: float = 0.1, seed: int = 7) -> DataF
     return noisy.select("surface", "entity_id", (F.col("q") / total).alias("p"))
 
 
-def selectivity(corpus: Corpus, category: str) -> DataFrame:
-    """Share of all mentions that have a candidate in the category."""
-    folded = fold_dictionary(corpus, category)
-    hit = surface_counts(corpus.mentions, folded).agg(F.coalesce(F.sum("n_open"), F.lit(0)).alias("hit"))
+def selectivity(corpus: Corpus, categories: list[str]) -> DataFrame:
+    """For each category the share of all mentions that have a candidate in it. Mentions are counted by surface once."""
+    spark = corpus.edges.sparkSession
+    wanted = spark.createDataFrame([(c,) for c in categories], "category string")
+    below = closure(corpus.edges).select(F.col("ancestor").alias("category"), F.col("descendant").alias("lowest"))
+    inside = F.broadcast(wanted.join(below, "category").union(wanted.select("category", F.col("category"))).distinct())
+    members = corpus.members.withColumnRenamed("category", "lowest").join(inside, "lowest").select("category", "entity_id").distinct()
+    surfaces = corpus.dictionary.join(members, "entity_id").select("category", "surface").distinct()
+    counts = corpus.mentions.groupBy("surface").agg(F.count(F.lit(1)).alias("n"))
+    hit = surfaces.join(counts, "surface").groupBy("category").agg(F.sum("n").alias("hit"))
     total = corpus.mentions.agg(F.count(F.lit(1)).alias("total"))
-    return hit.crossJoin(total).select(F.lit(category).alias("category"), "hit", "total", F.round(F.col("hit") / F.col("total"), 6).alias("selectivity"))
+    rows = wanted.join(hit, "category", "left").crossJoin(F.broadcast(total)).select("category", F.coalesce("hit", F.lit(0).cast("long")).alias("hit"), "total")
+    return rows.withColumn("selectivity", F.round(F.col("hit") / F.col("total"), 6))
 
 
 def ambiguity(corpus: Corpus) -> DataFrame:

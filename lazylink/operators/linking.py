@@ -5,7 +5,7 @@ from __future__ import annotations
 from collections.abc import Callable, Iterator
 
 import pandas as pd
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from lazylink.functions.columns import unit_draw
@@ -17,6 +17,27 @@ def truth_linker(mentions: DataFrame) -> DataFrame:
     return mentions.withColumn("raw_entity", F.col("truth"))
 
 
+truth_linker.free = True
+
+
+def accepted_entity(threshold: float = 0.5) -> Column:
+    """The linker's entity from the threshold on, else OTHER."""
+    return F.when(F.col("raw_entity").isNotNull() & (F.col("score") >= threshold), F.col("raw_entity")).otherwise(F.lit(OTHER))
+
+
+class CountingLinker:
+    """A linker that remembers which mentions it was given, for checks. Whatever it wraps, it counts as paid for."""
+
+    def __init__(self, linker):
+        self.linker, self.rows, self.ids = linker, 0, set()
+
+    def __call__(self, mentions: DataFrame) -> DataFrame:
+        given = [r["mention_id"] for r in mentions.select("mention_id").collect()]
+        self.rows += len(given)
+        self.ids.update(given)
+        return self.linker(mentions)
+
+
 def latency(linker, ms: float = 44.0):
     """Adds the modelled cost of a call in milliseconds."""
     return lambda mentions: linker(mentions).withColumn("ms", F.lit(ms))
@@ -51,16 +72,23 @@ def context_linker(cands: DataFrame, post_words: DataFrame, articles: DataFrame)
     return best.select("mention_id", F.col("best.entity_id").alias("raw_entity"), F.round("best.share", 6).alias("score"))
 
 
-def collective_linker(cands: DataFrame, mentions: DataFrame) -> DataFrame:
+def collective_linker(cands: DataFrame, mentions: DataFrame, within: int | None = None) -> DataFrame:
     """mention_id, raw_entity, score: the candidate of the sense that the author's mentions together favour. mentions:
-    mention_id, author; the sense of an entity follows its last bar. What an author's mentions add up to is one row for
-    each sense, so long histories cost nothing more."""
+    mention_id, author; the sense of an entity follows its last bar.
+
+    Without `within` all of an author's mentions vote; what they add up to is one row for each sense, so long histories
+    cost nothing more. With it, those vote that lie at most so far from the mention in the column `at` (a time, or a
+    number of a post)."""
     sense = F.substring_index("entity_id", "|", -1)
-    rows = cands.join(mentions.select("mention_id", "author"), "mention_id").withColumn("sense", sense)
-    votes = rows.groupBy("author", "sense").agg(F.sum("p").alias("votes"))
-    share = F.col("votes") / F.sum("votes").over(Window.partitionBy("author"))
-    votes = votes.withColumn("share", share)
-    joined = rows.join(votes, ["author", "sense"])
+    names = ["mention_id", "author"] + ["at"] * (within is not None)
+    rows = cands.join(mentions.select(*names), "mention_id").withColumn("sense", sense)
+    if within is None:
+        votes = rows.groupBy("author", "sense").agg(F.sum("p").alias("votes"))
+        votes = votes.withColumn("share", F.col("votes") / F.sum("votes").over(Window.partitionBy("author")))
+        joined = rows.join(votes, ["author", "sense"])
+    else:
+        own, every = (Window.partitionBy(*by).orderBy("at").rangeBetween(-within, within) for by in (["author", "sense"], ["author"]))
+        joined = rows.withColumn("votes", F.sum("p").over(own)).withColumn("share", F.col("votes") / F.sum("p").over(every))
     best = joined.groupBy("mention_id").agg(F.max_by(F.struct("entity_id", "share"), F.struct(F.round("votes", 6), F.col("entity_id"))).alias("best"))
     return best.select("mention_id", F.col("best.entity_id").alias("raw_entity"), F.round("best.share", 6).alias("score"))
 
@@ -76,10 +104,11 @@ def crowd_linker(mentions: DataFrame, cands: DataFrame, voters: int = 5, accurac
     return best.select("mention_id", F.col("best.vote").alias("raw_entity"), F.round(F.col("best.n") / voters, 6).alias("score"))
 
 
-def centroid_linker(vectors: DataFrame, cands: DataFrame) -> DataFrame:
+def centroid_linker(known: DataFrame, vectors: DataFrame, cands: DataFrame) -> DataFrame:
     """mention_id, raw_entity, score: the candidate whose centroid is nearest by cosine; the score is the softmax of the
-    cosines. vectors: mention_id, embedding, label_entity (of the training rows the centroids are taken from)."""
-    cells = vectors.select("label_entity", F.posexplode("embedding").alias("i", "x")).groupBy("label_entity", "i").agg(F.avg("x").alias("x"))
+    cosines. Centroids are taken from `known` (embedding, label_entity), which should not hold the mentions that are
+    linked; vectors: mention_id, embedding."""
+    cells = known.select("label_entity", F.posexplode("embedding").alias("i", "x")).groupBy("label_entity", "i").agg(F.avg(F.col("x").cast("double")).alias("x"))
     centre = cells.groupBy(F.col("label_entity").alias("entity_id")).agg(F.sort_array(F.collect_list(F.struct("i", "x"))).alias("c")).select("entity_id", F.col("c.x").alias("centre"))
     dot = lambda a, b: F.aggregate(F.zip_with(a, b, lambda x, y: x.cast("double") * y), F.lit(0.0), lambda s, x: s + x)
     rows = cands.join(vectors.select("mention_id", "embedding"), "mention_id").join(centre, "entity_id")
@@ -95,6 +124,5 @@ def link(mentions: DataFrame, ledger: DataFrame | None, linker, round_no: int, t
     todo = mentions if ledger is None else mentions.join(ledger.select("mention_id"), "mention_id", "left_anti")
     linked = linker(todo)
     rows = linked.select("mention_id", "raw_entity", F.col("score").cast("double").alias("score"))
-    keep = F.col("raw_entity").isNotNull() & (F.col("score") >= threshold)
-    out = rows.withColumn("linked_entity", F.when(keep, F.col("raw_entity")).otherwise(F.lit(OTHER)))
+    out = rows.withColumn("linked_entity", accepted_entity(threshold))
     return out.withColumns({"round": F.lit(round_no), "calls": F.lit(1)}).select(*[c.split()[0] for c in LEDGER.split(", ")])

@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from lazylink.functions.columns import word_list
+from lazylink.model import Lookup
 from lazylink.sources.corpora import shares
 
 # Words that carry no mention, and marks of the platform.
@@ -46,6 +47,20 @@ def longest_match(posts: DataFrame, surfaces: DataFrame, most: int = 3, id_col:
     return found.select("post_id", F.posexplode(picked["taken"]).alias("ord", "surface"))
 
 
+def dictionary_lookup(surfaces: DataFrame, most: int = 3) -> Lookup:
+    """Longest matches with a dictionary, as a lookup that can be handed in."""
+    return lambda posts: longest_match(posts, surfaces, most)
+
+
+def mentions(posts: DataFrame, find: Lookup) -> DataFrame:
+    """mention_id, post_id, ord and surface of what any lookup finds in posts (post_id, tokens). Ids depend on the post
+    and the mention's place only."""
+    found = find(posts)
+    if missing := {"post_id", "ord", "surface"} - set(found.columns):
+        raise ValueError(f"a lookup has to give {sorted(missing)}")
+    return found.select(F.xxhash64("post_id", "ord").alias("mention_id"), "post_id", "ord", "surface")
+
+
 def index_top(mentions: DataFrame, articles: DataFrame, n: int = 5) -> DataFrame:
     """Candidates as a search would give them: for each surface the n articles (entity_id, words) with the best score.
 

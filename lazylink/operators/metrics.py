@@ -6,19 +6,32 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 
-def exact_ranks(counts: DataFrame) -> DataFrame:
-    """entity_id, n, exact_rank: one more than the number of entities with more mentions."""
-    return counts.withColumn("exact_rank", F.rank().over(Window.orderBy(F.col("n").desc())))
+def exact_ranks(answer: DataFrame, counts: DataFrame) -> DataFrame:
+    """entity_id and exact_rank of each answered entity: one more than the number of entities with more mentions; an
+    entity never mentioned ranks behind all.
+
+    The answer's few rows meet the counts in one partial aggregation; the counts are neither sorted nor ranked."""
+    own = answer.select("entity_id").join(counts.select("entity_id", F.col("n").alias("own")), "entity_id", "left").select("entity_id", F.coalesce("own", F.lit(0)).alias("own"))
+    more = counts.filter("n > 0").select("n").join(F.broadcast(own), F.col("n") > F.col("own"))
+    ahead = more.groupBy("entity_id").agg(F.count(F.lit(1)).alias("ahead"))
+    return own.join(ahead, "entity_id", "left").select("entity_id", (F.coalesce("ahead", F.lit(0)) + 1).alias("exact_rank"))
 
 
 def quality(answer: DataFrame, counts: DataFrame, k: int) -> DataFrame:
     """precision (share of the answer within the exact first k, ties included) and rank_distance (mean of how far
-    behind rank k an answered entity is). An entity never mentioned ranks behind all."""
-    ranks = exact_ranks(counts)
-    last = counts.filter("n > 0").agg((F.count(F.lit(1)) + 1).alias("last"))
-    rows = answer.select("entity_id").join(ranks, "entity_id", "left").crossJoin(F.broadcast(last))
-    place = F.coalesce(F.col("exact_rank"), F.col("last"))
-    return rows.agg(F.round(F.avg((place <= k).cast("double")), 6).alias("precision"), F.round(F.sum(F.greatest(place - k, F.lit(0))) / k, 6).alias("rank_distance"))
+    behind rank k an answered entity is)."""
+    place = F.col("exact_rank")
+    return exact_ranks(answer, counts).agg(F.round(F.avg((place <= k).cast("double")), 6).alias("precision"), F.round(F.sum(F.greatest(place - k, F.lit(0))) / k, 6).alias("rank_distance"))
+
+
+def saving(calls: DataFrame) -> DataFrame:
+    """How many times fewer links each method made than linking everything, and than the random one: rows (corpus,
+    category, k, method, calls, mentions) give the columns of_all and of_random (null without a random run). A run
+    without any link counts as one."""
+    own = F.greatest(F.col("calls"), F.lit(1))
+    group = Window.partitionBy("corpus", "category", "k")
+    random = F.max(F.when(F.col("method") == "random", F.col("calls"))).over(group)
+    return calls.withColumns({"of_all": F.round(F.col("mentions") / own, 6), "of_random": F.round(random / own, 6)})
 
 
 def el_calls(ledger: DataFrame) -> DataFrame:

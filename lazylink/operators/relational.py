@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import json
 import uuid
 from collections.abc import Iterator
 
@@ -15,6 +14,7 @@ from pyspark.sql import types as T
 from lazylink.functions.columns import unit_draw
 from lazylink.sources import corpora
 from lazylink.sources.tables import load, register
+from lazylink.streaming.folders import folder
 
 QUERIES: dict[str, tuple] = {}
 
@@ -63,8 +63,6 @@ def _(spark, sf):
 
 
 def round_trip(spark: SparkSession, df: DataFrame, kind: str) -> DataFrame:
-    from lazylink.streaming.statistics import folder
-
     path = folder(spark)
     df.write.format(kind).save(path)
     return spark.read.schema(df.schema).format(kind).load(path)
@@ -87,18 +85,27 @@ def _(spark, sf):
 @operator("op_sink_partitioned", "SELECT p_name AS surface, count(*) AS n FROM part WHERE split_part(p_name, ' ', 2) = 'gear' GROUP BY p_name")
 def _(spark, sf):
     """Candidates written by category; a question about one category reads its folder only."""
-    from lazylink.streaming.statistics import folder
-
     path = folder(spark)
     load(spark, sf, "part").select("p_partkey", F.col("p_name").alias("surface"), F.substring_index("p_name", " ", -1).alias("category")).write.partitionBy("category").parquet(path)
     return spark.read.parquet(path).filter("category = 'gear'").groupBy("surface").agg(F.count(F.lit(1)).alias("n"))
 
 
+@operator("op_sink_bucketed", "SELECT p_name AS surface, count(*) AS n, count(DISTINCT l_orderkey) AS posts FROM lineitem JOIN part ON l_partkey = p_partkey GROUP BY p_name")
+def _(spark, sf):
+    """Candidates and mentions written in buckets of the surface: their join and sums move no rows."""
+    names = [f"lazylink_{kind}_{uuid.uuid4().hex}" for kind in ("mentions", "names")]
+    parts = load(spark, sf, "part").select("p_partkey", F.col("p_name").alias("surface"))
+    lines = load(spark, sf, "lineitem").select("l_orderkey", "l_partkey")
+    mentions = lines.join(parts, lines.l_partkey == parts.p_partkey).select("l_orderkey", "surface")
+    for name, rows in zip(names, (mentions, parts.select("surface").distinct()), strict=True):
+        rows.write.bucketBy(8, "surface").sortBy("surface").option("path", folder(spark)).saveAsTable(name)
+    joined = spark.table(names[0]).join(spark.table(names[1]).hint("merge"), "surface")
+    return joined.groupBy("surface").agg(F.count(F.lit(1)).alias("n"), F.countDistinct("l_orderkey").alias("posts"))
+
+
 @operator("op_ledger_append", "SELECT o_orderpriority AS status, count(*) AS n FROM orders GROUP BY 1")
 def _(spark, sf):
     """A ledger appended in two rounds; the second adds only what the first lacks."""
-    from lazylink.streaming.statistics import folder
-
     path = folder(spark)
     orders = load(spark, sf, "orders").select("o_orderkey", F.col("o_orderpriority").alias("status"))
     orders.filter("o_orderkey % 2 = 0").write.mode("append").parquet(path)
@@ -193,16 +200,18 @@ same_sql("op_agg_pivot", "SELECT * FROM (SELECT o_orderstatus, year(o_orderdate)
 same_sql("op_agg_mode", "SELECT o_orderstatus, max_by(o_orderpriority, struct(n, o_orderpriority)) AS usual FROM (SELECT o_orderstatus, o_orderpriority, count(*) AS n FROM orders GROUP BY 1, 2) GROUP BY 1", "SELECT o_orderstatus, arg_max(o_orderpriority, (n, o_orderpriority)) AS usual FROM (SELECT o_orderstatus, o_orderpriority, count(*) AS n FROM orders GROUP BY 1, 2) GROUP BY 1")
 
 
-@operator("op_agg_approx_distinct")
+@operator("op_agg_approx_distinct", "SELECT count(DISTINCT o_custkey) AS exact, true AS near FROM orders")
 def _(spark, sf):
-    """Tested to lie within its error of the exact count."""
-    return load(spark, sf, "orders").agg(F.approx_count_distinct("o_custkey", 0.02).alias("about"), F.countDistinct("o_custkey").alias("exact"))
+    """The exact count, and whether the sketch's lies within a tenth of it."""
+    both = load(spark, sf, "orders").agg(F.approx_count_distinct("o_custkey", 0.02).alias("about"), F.countDistinct("o_custkey").alias("exact"))
+    return both.select("exact", (F.abs(F.col("about") - F.col("exact")) <= 0.1 * F.col("exact")).alias("near"))
 
 
-@operator("op_agg_approx_percentile")
+@operator("op_agg_approx_percentile", "SELECT round(quantile_cont(l_extendedprice, 0.5), 4) AS exact, true AS near FROM lineitem")
 def _(spark, sf):
-    """Tested to lie near the exact percentile."""
-    return load(spark, sf, "lineitem").agg(F.percentile_approx("l_extendedprice", 0.5, 10_000).alias("about"), F.percentile("l_extendedprice", 0.5).alias("exact"))
+    """The exact median, and whether the sketch's lies within 2 per cent of it."""
+    both = load(spark, sf, "lineitem").agg(F.percentile_approx("l_extendedprice", 0.5, 10_000).alias("about"), F.percentile("l_extendedprice", 0.5).alias("exact"))
+    return both.select(F.round("exact", 4).alias("exact"), (F.abs(F.col("about") - F.col("exact")) <= 0.02 * F.col("exact")).alias("near"))
 
 
 # --- windows, order, sets -----------------------------------------------------------------------------------------
@@ -293,38 +302,113 @@ def _(spark, sf):
     return load(spark, sf, "nation").groupBy("n_regionkey").applyInPandas(run, "n_regionkey int, n long, first string")
 
 
-@operator("op_udtf", "SELECT n_nationkey, pos::INT AS pos, word FROM (SELECT n_nationkey, unnest(string_split(n_name, '_')) AS word, generate_subscripts(string_split(n_name, '_'), 1) - 1 AS pos FROM nation)")
-def _(spark, sf):
-    """match_mentions(text): a table function that splits a surface into its words."""
+#: Surfaces that a table function may carry to every worker.
+MOST_SURFACES = 1_000_000
+
 
-    @F.udtf(returnType="pos int, word string")
+def register_match_mentions(spark: SparkSession, surfaces: DataFrame, most: int = 3) -> None:
+    """match_mentions(text): the mentions of a text as a table function, ord and surface, from left to right and always
+    the longest run of words that is a surface. The surfaces are sent along, which their number is checked for; larger
+    dictionaries are met by a join (`lookup.longest_match`)."""
+    rows = surfaces.select("surface").distinct().limit(MOST_SURFACES + 1).collect()
+    if len(rows) > MOST_SURFACES:
+        raise ValueError(f"more than {MOST_SURFACES} surfaces; use lookup.longest_match")
+    known = frozenset(r["surface"] for r in rows)
+
+    @F.udtf(returnType="ord int, surface string")
     class MatchMentions:
         def eval(self, text: str):
-            for i, word in enumerate(text.split("_")):
-                yield i, word
+            import regex
+
+            words, at, found = regex.findall(r"\p{L}+", (text or "").lower()), 0, 0
+            while at < len(words):
+                for n in range(min(most, len(words) - at), 0, -1):
+                    if (surface := " ".join(words[at : at + n])) in known:
+                        yield found, surface
+                        at, found = at + n, found + 1
+                        break
+                else:
+                    at += 1
 
     spark.udtf.register("match_mentions", MatchMentions)
-    register(spark, sf, "nation")
-    return spark.sql("SELECT n_nationkey, m.pos, m.word FROM nation, LATERAL match_mentions(n_name) m")
 
 
-@operator("op_sql_topk_entities", None)
+#: Turns with their words, the surfaces of the pages (words seen three times, pairs seen twice), and a walk over each
+#: turn's words that takes the pair where it is a surface, else the word.
+MATCH_SQL = """WITH RECURSIVE bodies AS (
+  SELECT page_id, regexp_extract_all(lower(regexp_replace(regexp_replace(html, '(?s)<(script|style)[^>]*>.*?</(script|style)>', ' ', 'g'), '(?s)<[^>]*>', ' ', 'g')), '(\\p{L}+)', 1) AS w FROM pages),
+grams AS (SELECT unnest(w) AS surface, 1 AS n FROM bodies UNION ALL SELECT unnest(list_transform(range(1, len(w)), lambda i: w[i] || ' ' || w[i + 1])), 2 FROM bodies),
+surfaces AS (SELECT surface FROM grams GROUP BY surface HAVING count(*) >= 4 - max(n)),
+turns AS (SELECT row_number() OVER () AS t, conv_id * 1000 + turn AS post_id, regexp_extract_all(lower(coalesce(text, '')), '(\\p{L}+)', 1) AS w FROM conversations),
+places AS (SELECT t, unnest(range(1, len(w) + 1)) AS at, w FROM turns),
+runs AS (SELECT t, at, w[at] AS one, CASE WHEN at < len(w) THEN w[at] || ' ' || w[at + 1] END AS two FROM places),
+choice AS (SELECT t, at, CASE WHEN two IN (SELECT surface FROM surfaces) THEN two WHEN one IN (SELECT surface FROM surfaces) THEN one END AS surface, CASE WHEN two IN (SELECT surface FROM surfaces) THEN 2 ELSE 1 END AS step FROM runs),
+walk AS (SELECT t, at, surface, step FROM choice WHERE at = 1 UNION ALL SELECT c.t, c.at, c.surface, c.step FROM walk JOIN choice c ON c.t = walk.t AND c.at = walk.at + walk.step)
+SELECT post_id, (row_number() OVER (PARTITION BY t ORDER BY at) - 1)::INT AS ord, surface FROM walk JOIN turns USING (t) WHERE surface IS NOT NULL"""
+
+
+@operator("op_udtf", MATCH_SQL)
 def _(spark, sf):
-    """topk_entities(k, category): the planner's answer as a table function over the materialised state of a corpus."""
-    from lazylink.model import TopKQuery
-    from lazylink.plans import engine
+    """match_mentions over the turns of conversations, with the words and pairs of words of the pages as surfaces."""
+    register_match_mentions(spark, corpora.page_phrases(spark, sf), 2)
+    load(spark, sf, "conversations").createOrReplaceTempView("conversations")
+    return spark.sql("SELECT conv_id * 1000 + turn AS post_id, m.ord, m.surface FROM conversations, LATERAL match_mentions(text) m")
+
 
-    answer = engine.run(corpora.worked(spark), TopKQuery(2, "films"), "certain_greedy").answer(spark).select("entity_id", "mn", "mx")
-    stored = json.dumps([list(r) for r in answer.collect()])
+def register_topk_entities(spark: SparkSession) -> str:
+    """topk_entities(TABLE(state) PARTITION BY category ORDER BY mx DESC, mn DESC, entity_id, k): the first k entity lists
+    of each category of a materialised state, and whether their counters prove the answer. One pass in the order of the
+    lists; a partition's rows stream through and k of them are held."""
 
-    @F.udtf(returnType="entity_id string, mn long, mx long")
+    @F.udtf(returnType="category string, entity_id string, mn long, mx long, proven boolean")
     class TopkEntities:
-        def eval(self, stored: str, k: int):
-            yield from [tuple(r) for r in json.loads(stored)[:k]]
+        def __init__(self):
+            self.first, self.rival, self.k = [], None, 0
+
+        def eval(self, row, k: int):
+            self.k = k
+            if len(self.first) < k:
+                self.first.append((row["category"], row["entity_id"], row["mn"], row["mx"]))
+            elif self.rival is None:
+                self.rival = row["mx"]
+
+        def terminate(self):
+            proven = all(mn >= (self.rival or 0) for _, _, mn, _ in self.first)
+            for r in self.first:
+                yield (*r, proven)
 
     name = f"topk_entities_{uuid.uuid4().hex[:8]}"
     spark.udtf.register(name, TopkEntities)
-    return spark.sql(f"SELECT * FROM {name}('{stored}', 2)")
+    return name
+
+
+TOPK_STATE_SQL = """WITH dictionary AS (SELECT p_name AS surface, p_name || '#' || p_brand AS entity_id, split_part(p_name, ' ', 2) AS category FROM part WHERE regexp_extract(p_brand, '([0-9]+)$', 1)::INT % 5 <> 0 GROUP BY ALL),
+lines AS (SELECT p_name AS surface, CASE WHEN o_orderstatus = 'F' THEN CASE WHEN l_quantity >= 5 THEN p_name || '#' || p_brand ELSE 'OTHER' END END AS linked
+  FROM lineitem JOIN part ON l_partkey = p_partkey JOIN orders ON l_orderkey = o_orderkey),
+state AS (SELECT category, entity_id, count(*) FILTER (linked = entity_id) AS mn, count(*) FILTER (linked IS NULL OR linked = entity_id) AS mx FROM dictionary JOIN lines USING (surface) GROUP BY ALL),
+ranked AS (SELECT *, row_number() OVER (PARTITION BY category ORDER BY mx DESC, mn DESC, entity_id) AS place FROM state),
+rival AS (SELECT category, max(mx) FILTER (place = 4) AS rival FROM ranked GROUP BY category)
+SELECT category, entity_id, mn, mx, bool_and(mn >= coalesce(rival, 0)) OVER (PARTITION BY category) AS proven FROM ranked JOIN rival USING (category) WHERE place <= 3"""
+
+
+@operator("op_sql_topk_entities", TOPK_STATE_SQL)
+def _(spark, sf):
+    """The catalogue's state after the mentions of finished orders were linked, all nouns as categories, as a table that
+    the table function reads."""
+    from lazylink.operators import state as lists
+    from lazylink.operators.linking import truth_linker
+
+    c = corpora.catalogue(spark, sf)
+    folded = c.dictionary.join(c.members, "entity_id").select("category", "surface", "entity_id", "p")
+    orders = load(spark, sf, "orders").filter("o_orderstatus = 'F'").select(F.col("o_orderkey").alias("post_id"))
+    linked = truth_linker(c.mentions.join(orders, "post_id", "left_semi"))
+    links = linked.select("surface", F.when(F.col("score") >= 0.5, F.col("raw_entity")).otherwise(F.lit("OTHER")).alias("linked_entity"))
+    counts = c.mentions.groupBy("surface").agg(F.count(F.lit(1)).alias("n_open"))
+    after = lists.apply(lists.initial(counts, folded), lists.deltas_by_surface(links, folded))
+    view = f"entity_state_{uuid.uuid4().hex}"
+    after.join(folded.select("entity_id", "category").distinct(), "entity_id").select("category", "entity_id", "mn", "mx").createOrReplaceTempView(view)
+    name = register_topk_entities(spark)
+    return spark.sql(f"SELECT * FROM {name}(TABLE({view}) PARTITION BY category ORDER BY mx DESC, mn DESC, entity_id, 3)")
 
 
 @operator("op_sql_parameters", "SELECT entity_id, n FROM (SELECT p_name || '#' || p_brand AS entity_id, count(*) AS n FROM part GROUP BY 1) ORDER BY n DESC, entity_id LIMIT 5")
@@ -343,12 +427,15 @@ def _(spark, sf):
     return load(spark, sf, "events").filter(unit_draw(F.lit(8), F.col("event_id")) < 0.1).agg(F.count(F.lit(1)).alias("n"))
 
 
-@operator("op_sample_stratified")
+@operator("op_sample_stratified", "SELECT event_type, count(*) AS n, true AS near FROM events GROUP BY 1")
 def _(spark, sf):
-    """sampleBy: a tenth of each kind; the tests check the share."""
+    """sampleBy: a tenth of each kind. The kinds, their sizes, and whether the sample's lies within five standard
+    deviations of a tenth."""
     events = load(spark, sf, "events")
     kinds = [r[0] for r in events.select("event_type").distinct().collect()]
-    return events.sampleBy("event_type", dict.fromkeys(kinds, 0.1), seed=1).groupBy("event_type").agg(F.count(F.lit(1)).alias("n"))
+    sample = events.sampleBy("event_type", dict.fromkeys(kinds, 0.1), seed=1).groupBy("event_type").agg(F.count(F.lit(1)).alias("taken"))
+    both = events.groupBy("event_type").agg(F.count(F.lit(1)).alias("n")).join(sample, "event_type", "left")
+    return both.select("event_type", "n", (F.abs(F.coalesce("taken", F.lit(0)) - 0.1 * F.col("n")) <= 5 * F.sqrt(0.09 * F.col("n"))).alias("near"))
 
 
 @operator("op_observe", "SELECT count(*) AS rows, count(*) FILTER (l_quantity < 5) AS few FROM lineitem")

@@ -33,6 +33,15 @@ def deltas(links: DataFrame, cands: DataFrame) -> DataFrame:
     return rows.groupBy("entity_id").agg(F.sum(won).alias("d_min"), F.sum(won - 1).alias("d_max"), F.count(F.lit(1)).alias("d_open"), F.sum(won - p).alias("d_mu"), F.sum(-p * (1 - p)).alias("d_var"))
 
 
+def deltas_by_surface(links: DataFrame, folded: DataFrame) -> DataFrame:
+    """The same from links with their surfaces (surface, linked_entity): they are counted by both before the dictionary
+    is joined, so what is joined does not grow with the links and no mention is looked up."""
+    counts = links.groupBy("surface", "linked_entity").agg(F.count(F.lit(1)).alias("n"))
+    rows = counts.join(folded, "surface")
+    won, n, p = (F.col("entity_id") == F.col("linked_entity")).cast("long"), F.col("n"), F.col("p")
+    return rows.groupBy("entity_id").agg(F.sum(n * won).alias("d_min"), F.sum(n * (won - 1)).alias("d_max"), F.sum(n).alias("d_open"), F.sum(n * (won - p)).alias("d_mu"), F.sum(-n * p * (1 - p)).alias("d_var"))
+
+
 def apply(state: DataFrame, delta: DataFrame) -> DataFrame:
     """The state after the links that the deltas stand for."""
     d = lambda c: F.coalesce(F.col(c), F.lit(0))

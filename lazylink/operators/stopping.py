@@ -21,15 +21,25 @@ def with_rival(first: DataFrame, k: int, high: str) -> DataFrame:
     return first.filter(F.col("position") <= k).crossJoin(rival)
 
 
-def certain_stop(state: DataFrame, k: int) -> DataFrame:
-    """stop: whether each of the first k lists has at least as many sure mentions as the next can have; and ENL, the
-    links that are missing for it at best."""
-    rows = with_rival(first_lists(state, k, "mx", "mn"), k, "mx")
+def certain_stops(state: DataFrame, ks: list[int]) -> DataFrame:
+    """For each k: stop, whether each of the first k lists has at least as many sure mentions as the next can have; and
+    ENL, the links that are missing for it at best. The lists are ordered once, up to the largest k."""
+    first = first_lists(state, max(ks), "mx", "mn").select("position", "mn", "mx")
+    each = first.withColumn("k", F.explode(F.array(*[F.lit(k) for k in ks]))).filter(F.col("position") <= F.col("k") + 1)
+    rival = F.coalesce(F.max(F.when(F.col("position") == F.col("k") + 1, F.col("mx"))).over(Window.partitionBy("k")), F.lit(0))
+    rows = each.withColumn("rival", rival).filter(F.col("position") <= F.col("k"))
     gap = F.greatest(F.col("rival") - F.col("mn"), F.lit(0))
-    return rows.agg(F.coalesce(F.bool_and(F.col("mn") >= F.col("rival")), F.lit(True)).alias("stop"), F.coalesce(F.sum(gap), F.lit(0)).cast("long").alias("enl"))
+    found = rows.groupBy("k").agg(F.bool_and(F.col("mn") >= F.col("rival")).alias("stop"), F.sum(gap).cast("long").alias("enl"))
+    every = state.sparkSession.range(1).select(F.explode(F.array(*[F.lit(k) for k in ks])).alias("k"))
+    return every.join(found, "k", "left").select("k", F.coalesce("stop", F.lit(True)).alias("stop"), F.coalesce("enl", F.lit(0).cast("long")).alias("enl"))
+
+
+def certain_stop(state: DataFrame, k: int) -> DataFrame:
+    """stop and enl for one k."""
+    return certain_stops(state, [k]).drop("k")
 
 
-def bounds(state: DataFrame, x: float, clamp: bool = False) -> DataFrame:
+def bounds(state: DataFrame, x: float | Column, clamp: bool = False) -> DataFrame:
     """Adds apmin and apmax, the mean minus and plus x standard deviations, within the counters if `clamp`."""
     low, high = F.col("mu") - x * F.sqrt("var"), F.col("mu") + x * F.sqrt("var")
     if clamp:
@@ -43,14 +53,25 @@ def enc_term(apmin: Column, rival: Column, mu: Column, mx: Column, n_open: Colum
     return F.when(gap == 0, 0.0).when(n_open == 0, other_open).otherwise(gap / F.greatest(1 - mu / mx, F.lit(1e-12)))
 
 
+def filter_tests(state: DataFrame, k: int, confidences: list[float], open_mentions: Column | float, sided: str = "two") -> DataFrame:
+    """For each confidence alpha: passed, whether each of the first k lists by apmax has an apmin of at least the next
+    list's apmax; and ENC, the expected number of links until then, at most the number of open mentions.
+
+    The state is read once; each confidence keeps its first k + 1 lists in every task before anything is shuffled."""
+    every = F.explode(F.array(*[F.struct(F.lit(a).alias("alpha"), F.lit(critical(a, sided)).alias("x")) for a in confidences])).alias("at")
+    rows = bounds(state.select("entity_id", "n_open", "mx", "mu", "var", every).select("*", "at.alpha", "at.x"), F.col("x"))
+    order = Window.partitionBy("alpha").orderBy(F.col("apmax").desc(), F.col("apmin").desc(), F.col("entity_id").asc())
+    first = rows.withColumn("position", F.row_number().over(order)).filter(F.col("position") <= k + 1)
+    rival = F.coalesce(F.max(F.when(F.col("position") == k + 1, F.col("apmax"))).over(Window.partitionBy("alpha")), F.lit(0.0))
+    first = first.withColumn("rival", rival).filter(F.col("position") <= k)
+    most = F.lit(float(open_mentions)) if isinstance(open_mentions, (int, float)) else open_mentions.cast("double")
+    term = enc_term(F.col("apmin"), F.col("rival"), F.col("mu"), F.col("mx"), F.col("n_open"), most)
+    return first.groupBy("alpha").agg(F.bool_and(F.col("apmin") >= F.col("rival")).alias("passed"), F.least(F.sum(term), F.max(most)).alias("enc"))
+
+
 def filter_test(state: DataFrame, k: int, confidence: float, open_mentions: int, sided: str = "two") -> DataFrame:
-    """passed: whether each of the first k lists by apmax has an apmin of at least the next list's apmax; and ENC, the
-    expected number of links until then, at most the number of open mentions."""
-    rows = with_rival(first_lists(bounds(state, critical(confidence, sided)), k, "apmax", "apmin"), k, "apmax")
-    term = enc_term(F.col("apmin"), F.col("rival"), F.col("mu"), F.col("mx"), F.col("n_open"), F.lit(float(open_mentions)))
-    return rows.agg(
-        F.lit(confidence).alias("alpha"), F.coalesce(F.bool_and(F.col("apmin") >= F.col("rival")), F.lit(True)).alias("passed"), F.least(F.coalesce(F.sum(term), F.lit(0.0)), F.lit(float(open_mentions))).alias("enc")
-    )
+    """alpha, passed and enc for one confidence."""
+    return filter_tests(state, k, [confidence], open_mentions, sided)
 
 
 def benefit_scores(surfaces: DataFrame, folded: DataFrame, state: DataFrame, k: int) -> DataFrame:

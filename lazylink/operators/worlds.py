@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import hashlib
 from collections.abc import Iterator
 
 import numpy as np
@@ -100,20 +101,35 @@ def hashed_draws(mention: np.ndarray, worlds: int, seed: int) -> np.ndarray:
     return (cells >> np.uint64(11)) / float(1 << 53)
 
 
-def sample_vectors(cands: DataFrame, worlds: int, seed: int) -> DataFrame:
+def digest_draws(mention: np.ndarray, worlds: int, seed: int) -> np.ndarray:
+    """The same numbers that `unit_draw` gives in SQL, for checks: 52 bits of an MD5 digest."""
+    one = lambda m, w: int(hashlib.md5(f"{seed}:{m}:{w}".encode()).hexdigest()[:13], 16) / float(1 << 52)
+    return np.array([[one(m, w) for w in range(worlds)] for m in mention.tolist()]).reshape(len(mention), worlds)
+
+
+DRAWS = {"hash": hashed_draws, "md5": digest_draws}
+VECTORS = "entity_id string, counts array<bigint>"
+
+
+def vector_batch(sums: dict[str, np.ndarray]) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array(list(sums), pa.string()), pa.array(list(sums.values()), pa.list_(pa.int64()))], names=["entity_id", "counts"])
+
+
+def sample_vectors(cands: DataFrame, worlds: int, seed: int, kind: str = "hash") -> DataFrame:
     """entity_id and counts (array of its mentions in each world), by hashed draws in Arrow batches.
 
     Each task adds up the vectors of the entities it meets before anything is shuffled, so what is shuffled grows with
     tasks and entities, not with mentions and worlds.
     """
     packed = cands.groupBy("mention_id").agg(F.sort_array(F.collect_list(F.struct("entity_id", "p"))).alias("choices"))
+    draws = DRAWS[kind]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sums: dict[str, np.ndarray] = {}
         for batch in batches:
             mentions = batch.column("mention_id").to_numpy(zero_copy_only=False)
             for first in range(0, len(mentions), 256):
-                u = hashed_draws(mentions[first : first + 256], worlds, seed)
+                u = draws(mentions[first : first + 256], worlds, seed)
                 for row, choices in zip(u, batch.column("choices").slice(first, 256).to_pylist(), strict=True):
                     high = 0.0
                     for c in choices:
@@ -124,10 +140,47 @@ def sample_vectors(cands: DataFrame, worlds: int, seed: int) -> DataFrame:
                         else:
                             sums[c["entity_id"]] = hit.astype(np.int64)
         if sums:
-            yield pa.RecordBatch.from_arrays([pa.array(list(sums), pa.string()), pa.array([list(v) for v in sums.values()], pa.list_(pa.int64()))], names=["entity_id", "counts"])
+            yield vector_batch(sums)
+
+    return add_vectors(packed.mapInArrow(run, VECTORS))
+
+
+def signature_counts(surfaces: DataFrame, folded: DataFrame, worlds: int, seed: int, block: int = 256) -> DataFrame:
+    """entity_id, world and n from signatures (surface, n_open) and their candidates: one multinomial for each signature
+    and world, on executors.
+
+    Worlds are cut into blocks, and a signature meets each block in a row of its own, so that many tasks share a few
+    large signatures. Its draws depend on seed, surface, open mentions and block only.
+    """
+    packed = folded.join(surfaces.filter("n_open > 0"), "surface").groupBy("surface", "n_open").agg(F.sort_array(F.collect_list(F.struct("entity_id", "p"))).alias("choices"))
+    blocks = -(-worlds // block)
+    rows = packed.withColumn("block", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1)))).withColumn("key", F.xxhash64(F.lit(seed), "surface", "n_open", "block"))
+    rows = rows.repartition("key").select("n_open", "choices", "block", "key")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sums: dict[tuple[str, int], np.ndarray] = {}
+        for batch in batches:
+            for r in batch.to_pylist():
+                share = np.array([*[c["p"] for c in r["choices"]], 0.0])
+                share[-1] = max(0.0, 1 - share.sum())
+                size = min(block, worlds - r["block"] * block)
+                drawn = np.random.default_rng(r["key"] & ((1 << 63) - 1)).multinomial(r["n_open"], share / share.sum(), size=size)
+                for c, counts in zip(r["choices"], drawn.T, strict=False):
+                    key = (c["entity_id"], r["block"])
+                    sums[key] = sums[key] + counts if key in sums else counts
+            if len(sums) >= 10_000:
+                yield blocked(sums)
+                sums = {}
+        if sums:
+            yield blocked(sums)
+
+    def blocked(sums: dict[tuple[str, int], np.ndarray]) -> pa.RecordBatch:
+        columns = [pa.array([e for e, _ in sums], pa.string()), pa.array([b for _, b in sums], pa.int32()), pa.array(list(sums.values()), pa.list_(pa.int64()))]
+        return pa.RecordBatch.from_arrays(columns, names=["entity_id", "block", "counts"])
 
-    parts = packed.mapInArrow(run, "entity_id string, counts array<bigint>")
-    return add_vectors(parts)
+    parts = rows.mapInArrow(run, "entity_id string, block int, counts array<bigint>")
+    cells = parts.select("entity_id", "block", F.posexplode("counts").alias("at", "n"))
+    return cells.groupBy("entity_id", (F.col("block") * block + F.col("at")).alias("world")).agg(F.sum("n").alias("n"))
 
 
 def add_vectors(parts: DataFrame) -> DataFrame:

@@ -6,20 +6,25 @@ import time
 
 import numpy as np
 
-from lazylink.plans.feed import Feed
 from lazylink.plans.lists import Lists
-from lazylink.plans.run import Clock, Limits, Run, answer_rows, by_probability, most_likely_signature
-from lazylink.plans.whatif import gains, wanted_signatures
+from lazylink.plans.run import Clock, Limits, Run, answer_rows, at_once, link_all, most_likely_signature
+from lazylink.plans.whatif import Gains, wanted_signatures
 
 POLICIES = ("greedy", "benefit", "raise", "lower", "random")
 
 
+def rival_of(high: np.ndarray, k: int) -> float:
+    """The upper bound that follows the k largest ones; 0 if there is none."""
+    return float(np.partition(high, len(high) - k - 1)[len(high) - k - 1]) if len(high) > k else 0.0
+
+
 def enl(lists: Lists, order: np.ndarray, k: int) -> float:
+    """Links that the first k lists need at least until no other list can pass them."""
     rival = lists.high[order[k]] if len(order) > k else 0.0
     return float(np.maximum(rival - lists.low[order[:k]], 0).sum())
 
 
-def certain_topk(lists: Lists, feed: Feed, k: int, policy: str = "benefit", batch: int = 1, strict: bool = False, limits: Limits | None = None, seed: int = 5) -> Run:
+def certain_topk(lists: Lists, feed, k: int, policy: str = "benefit", batch: int | str = 1, strict: bool = False, limits: Limits | None = None, seed: int = 5) -> Run:
     """Links until the first k lists by upper counter each have as many sure mentions as the next list can have.
 
     greedy   the most probable mention of the first list that is not settled
@@ -28,62 +33,87 @@ def certain_topk(lists: Lists, feed: Feed, k: int, policy: str = "benefit", batc
     random   any mention of a list that is still in play
     benefit  the mention whose link is expected to lower the number of links still needed (ENL) most; when no link is,
              the greedy one
-    With `batch` b, that many picks are linked between two looks at the stop test.
+    With `batch` b, that many picks are linked between two looks at the stop test; 'auto' follows ENL.
     """
     if policy not in POLICIES:
         raise ValueError(f"unknown policy {policy}")
-    limits, clock, calls, trace, rows = limits or Limits(), Clock(), 0, [], by_probability(lists)
-    draw, partial = np.random.default_rng(seed), False
+    limits, clock, calls, trace = limits or Limits(), Clock(), 0, []
+    draw, gains, partial, size = np.random.default_rng(seed), Gains(lists), False, len(lists.entities)
+    name = "random" if policy == "random" else f"certain_{policy}"
     while True:
         now = time.perf_counter()
-        order = lists.order(lists.high, lists.low)
-        rival = lists.high[order[k]] if len(order) > k else 0.0
-        needed = enl(lists, order, k)
+        low, high = lists.low, lists.high
+        first = lists.first(high, low, k + 1)
+        needed = enl_of(low, high, first, k)
         now = clock("stop test", now)
-        if needed == 0 or len(order) <= k:
+        if needed == 0 or size <= k:
             break
         if limits.reached(calls):
             partial = True
             break
-        picks = choose(lists, order, k, policy, rows, rival, needed, batch, strict, draw)
+        picks = choose(lists, low, high, first, k, policy, needed, at_once(batch, needed), strict, draw, gains)
         now = clock("pick", now)
-        for s in picks:
-            if lists.n_open[s] > 0:
-                lists.link(s, feed.next(s))
-                calls += 1
+        calls += link_all(lists, feed, picks)
         clock("link", now)
-        trace.append((len(trace) + 1, f"certain_{policy}", "link", calls, 0, False, False, None, None))
-    return Run(f"certain_{policy}", [lists.entities[i] for i in order[:k]], answer_rows(lists, order[:k], f"certain_{policy}"), calls, trace, clock.spent, partial=partial)
+        trace.append((len(trace) + 1, name, "link", calls, 0, False, False, None, None))
+    first = first[:k]
+    return Run(name, [lists.entities[i] for i in first], answer_rows(lists, first, name), calls, trace, clock.spent, partial=partial, feed=feed)
+
+
+def enl_of(low: np.ndarray, high: np.ndarray, first: np.ndarray, k: int) -> float:
+    rival = high[first[k]] if len(first) > k else 0.0
+    return float(np.maximum(rival - low[first[:k]], 0).sum())
+
 
+def choose(lists: Lists, low: np.ndarray, high: np.ndarray, first: np.ndarray, k: int, policy: str, needed: float, batch: int, strict: bool, draw: np.random.Generator, gains: Gains) -> list[int]:
+    """The signatures whose next mentions are to be linked."""
+    rival = high[first[k]]
+    top = first[:k]
+    unsettled = top[(low[top] < rival) & (lists.o[top] > 0)]
+
+    def chasing() -> np.ndarray:
+        """Lists after the first k that can still reach them, in order."""
+        can = (high > np.partition(low, -k)[-k]) & (lists.o > 0)
+        can[top] = False
+        which = np.flatnonzero(can)
+        return which[np.lexsort((which, -low[which], -high[which]))]
 
-def choose(lists: Lists, order: np.ndarray, k: int, policy: str, rows: dict, rival: float, needed: float, batch: int, strict: bool, draw: np.random.Generator) -> list[int]:
-    low, high = lists.low, lists.high
-    unsettled = [i for i in order[:k] if low[i] < rival and lists.o[i] > 0]
-    bar = np.partition(low, -k)[-k]
-    chasing = [i for i in order[k:] if high[i] > bar and lists.o[i] > 0]
     if policy == "random":
-        inside = np.zeros(len(order), bool)
-        inside[unsettled + chasing] = True
-        sigs = np.array([s for s in np.flatnonzero(lists.n_open > 0) if inside[lists.cand_entity[s]].any()])
+        mark = np.zeros(len(lists.surfaces), bool)
+        for e in [*unsettled, *chasing()]:
+            mark[lists.signatures(e)] = True
+        sigs = np.flatnonzero(mark & (lists.n_open > 0))
         share = lists.n_open[sigs] / lists.n_open[sigs].sum()
         return draw.choice(sigs, size=batch, p=share).tolist()
     if policy == "benefit":
-        settled = np.zeros(len(order), bool)
-        settled[order[:k]] = low[order[:k]] >= rival
-        sigs = wanted_signatures(lists, order[: 2 * k], settled, strict)
-        score = gains(lists, sigs, k, needed, order, None)
-        best = sorted(range(len(sigs)), key=lambda j: (-score[j], -lists.cand_p[sigs[j]].max(), sigs[j]))[:batch]
-        if picks := [sigs[j] for j in best if score[j] > 1e-12]:
+        near = lists.first(high, low, 2 * k)
+        settled = np.zeros(len(near), bool)
+        settled[:k] = low[near[:k]] >= rival
+        sigs = wanted_signatures(lists, near, settled, strict)
+        if picks := best(lists, sigs, gains(sigs, k, needed, None, high, low), batch):
             return picks
-    if policy == "raise" and unsettled:
-        best = min(((rows_p, s) for i in unsettled for rows_p, s in rows[i] if lists.n_open[s] > 0), default=None)
-        if best:
-            return [best[1]] * batch
-    if policy == "lower" and chasing:
-        best = max(((rows_p, s) for i in chasing for rows_p, s in rows[i] if lists.n_open[s] > 0), default=None)
-        if best:
-            return [best[1]] * batch
-    for i in [*unsettled, *chasing]:
-        if (s := most_likely_signature(lists, i, rows)) is not None:
+    extreme = []
+    if policy == "raise":
+        extreme = [(-lists.p_of(s, e), s) for e in unsettled if (s := most_likely_signature(lists, e)) is not None]
+    elif policy == "lower":
+        extreme = [(lists.p_of(own[-1], e), own[-1]) for e in chasing() if len(own := lists.open_signatures(e))]
+    if extreme:
+        return [int(min(extreme)[1])] * batch
+    for e in unsettled:
+        if (s := most_likely_signature(lists, e)) is not None:
+            return [s] * batch
+    for e in chasing():
+        if (s := most_likely_signature(lists, e)) is not None:
             return [s] * batch
     return [int(np.flatnonzero(lists.n_open > 0)[0])]
+
+
+def best(lists: Lists, sigs: np.ndarray, score: np.ndarray, batch: int) -> list[int]:
+    """The signatures of positive score, best first; ties by the more probable candidate, then the smaller number."""
+    some = np.flatnonzero(score > 1e-12)
+    if not len(some):
+        return []
+    if batch == 1:
+        some = some[score[some] >= score[some].max()]
+    likely = np.array([lists.candidates(s)[1].max() for s in sigs[some]])
+    return sigs[some[np.lexsort((sigs[some], -likely, -score[some]))]][:batch].tolist()

@@ -10,20 +10,24 @@ from lazylink.operators import candidates as cand
 from lazylink.operators import state
 from lazylink.operators.linking import truth_linker
 from lazylink.plans.certain import certain_topk
+from lazylink.plans.cluster import cluster_topk
 from lazylink.plans.feed import Feed
 from lazylink.plans.likely import likely_topk
-from lazylink.plans.lists import Lists
+from lazylink.plans.lists import Lists, TooManyPairs
 from lazylink.plans.run import Run
 
 
-def prepare(corpus: Corpus, query: TopKQuery, linker: Linker = truth_linker, noise: float = 0.0, block: int = 100_000) -> tuple[Lists, Feed]:
+def prepare(corpus: Corpus, query: TopKQuery, linker: Linker = truth_linker, noise: float = 0.0, block: int = 4096, ledger_path: str | None = None) -> tuple[Lists, Feed]:
     """Folds the dictionary to the category, counts the mentions of its surfaces, loads the planner. One pass over the
-    mentions is a partial count by surface; a second one fetches blocks of linked mentions when the planner asks."""
-    if noise:
-        corpus = Corpus(corpus.name, corpus.mentions, cand.add_noise(corpus.dictionary, noise), corpus.members, corpus.edges)
+    mentions is a partial count by surface; the feed scans for mentions when the planner picks some."""
+    corpus = noisy(corpus, noise)
     folded = cand.fold_dictionary(corpus, query.category)
     lists = Lists.load(cand.surface_counts(corpus.mentions, folded), folded, query.tie_policy == "canonical")
-    return lists, Feed(corpus.mentions, lists, linker, block)
+    return lists, Feed(corpus.mentions, lists, linker, block, ledger_path=ledger_path)
+
+
+def noisy(corpus: Corpus, level: float) -> Corpus:
+    return Corpus(corpus.name, corpus.mentions, cand.add_noise(corpus.dictionary, level), corpus.members, corpus.edges) if level else corpus
 
 
 METHODS = {
@@ -40,13 +44,28 @@ METHODS = {
 }
 
 
-def run(corpus: Corpus, query: TopKQuery, method: str = "likely_benefit", linker: Linker = truth_linker, noise: float = 0.0, prepared: tuple[Lists, Feed] | None = None, **options) -> Run:
-    """Answers the query by one of METHODS."""
-    lists, feed = prepared or prepare(corpus, query, linker, noise)
+def is_certain(method: str) -> bool:
+    return method.startswith("certain") or method == "random"
+
+
+def plan(lists: Lists, feed, query: TopKQuery, method: str = "likely_benefit", **options) -> Run:
+    """One of METHODS on loaded lists; nothing here needs Spark but the feed."""
     settings = METHODS[method] | options
-    if method.startswith("certain") or method == "random":
+    if is_certain(method):
         return certain_topk(lists, feed, query.k, **settings)
-    return likely_topk(lists, feed, query.k, query.tau, query.worlds, **settings)
+    return likely_topk(lists, feed, query.k, query.tau, query.worlds, name=method, **settings)
+
+
+def run(corpus: Corpus, query: TopKQuery, method: str = "likely_benefit", linker: Linker = truth_linker, noise: float = 0.0, prepared: tuple | None = None, block: int = 4096, ledger_path: str | None = None, **options) -> Run:
+    """Answers the query by one of METHODS. The linker sees a mention when it is picked, `block` only says how many
+    mentions a scan brings to the driver. A category too large for the driver is planned on the cluster."""
+    try:
+        lists, feed = prepared or prepare(corpus, query, linker, noise, block, ledger_path)
+    except TooManyPairs:
+        return cluster_topk(noisy(corpus, noise), query, linker, likely=not is_certain(method))
+    if not is_certain(method) and "costs" not in options and not getattr(linker, "free", False):
+        options["costs"] = "measured"
+    return plan(lists, feed, query, method, **options)
 
 
 def exact_counts(corpus: Corpus, category: str, linker: Linker = truth_linker) -> DataFrame:

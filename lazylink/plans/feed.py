@@ -1,69 +1,156 @@
-"""Linked mentions for the planner, fetched block by block.
+"""Mentions for the planner, linked when they are picked.
 
-The planner asks for mentions of a signature. Which ones is settled by a hash of the mention id: a block is the range
-of hash values that holds about as many mentions as wanted, so a fetch is a filtered scan without sorting or numbering
-mentions, and the same mentions come whatever the partitioning. A fetch runs the linker over its block; the ledger
-holds every mention that was handed out, and what was fetched beyond is not counted as called for linkers that cost
-nothing (the experiments' truth). For a paid linker set `block` to the batch that the planner links anyway.
+The planner asks for mentions of signatures. Which ones is settled by a hash of the mention id: what is fetched is a
+range of hash values, so a fetch is a filtered scan without sorting or numbering mentions, and the same mentions come
+whatever the partitioning. Fetching does not link. The linker sees a mention when it is picked, and never before: for
+each request it gets exactly the mentions that are handed out, as one small table.
+
+A linker that costs nothing (the experiments' truth) says so by an attribute `free`. Then whole ranges are linked on
+the executors as they are fetched, and only those handed out count as calls.
 """
 
 from __future__ import annotations
 
-from collections import defaultdict, deque
+import time
+from collections import deque
 
-from pyspark.sql import DataFrame
+import numpy as np
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from lazylink.model import OTHER, Linker
+from lazylink.model import LEDGER, OTHER, Linker
 from lazylink.plans.lists import Lists
 
+#: Links on the driver before they are written to a ledger in storage, if there is one.
+WRITTEN_AT = 10_000
+#: Signatures of which a fetch takes the first mentions along.
+TOGETHER = 64
+
 
 class Feed:
-    def __init__(self, mentions: DataFrame, lists: Lists, linker: Linker, block: int = 100_000, threshold: float = 0.5):
+    """calls: mentions handed out. seen: rows that the linker was given."""
+
+    def __init__(self, mentions: DataFrame, lists: Lists, linker: Linker, block: int = 4096, threshold: float = 0.5, ledger_path: str | None = None):
         place = F.xxhash64("mention_id").bitwiseAND(F.lit((1 << 52) - 1)) / F.lit(float(1 << 52))
-        self.mentions = mentions.withColumn("place", place)
-        self.linker, self.block, self.threshold = linker, block, threshold
+        self.columns, self.mentions = mentions.columns, mentions.withColumn("place", place)
+        self.linker, self.block, self.threshold, self.ledger_path = linker, block, threshold, ledger_path
+        self.free = getattr(linker, "free", False)
         self.surfaces, self.total = lists.surfaces, lists.n_open.copy()
+        self.number = {s: i for i, s in enumerate(lists.surfaces)}
         self.entity = {e: i for i, e in enumerate(lists.entities)}
-        self.waiting: dict[int, deque] = defaultdict(deque)
-        self.until: dict[int, float] = defaultdict(float)
-        self.handed: list[tuple[int, str | None, float, str]] = []
-        self.fetches = 0
-        if lists.open_mentions <= block:
-            self.fetch(list(range(len(lists.surfaces))), 1.0)
+        self.waiting: dict[int, deque] = {}
+        self.until: dict[int, float] = {}
+        self.handed: list[tuple] = []
+        self.calls = self.seen = self.fetches = 0
+        self.link_seconds = 0.0
+        self.ahead = deque(np.argsort(-self.total, kind="stable").tolist())
 
-    def fetch(self, sigs: list[int], share: float) -> None:
-        """Links the next hash range of each signature."""
-        from functools import reduce
+    @property
+    def spark(self) -> SparkSession:
+        return self.mentions.sparkSession
 
+    def fetch(self, sigs: list[int]) -> None:
+        """The next hash range of each signature, about `block` mentions long, and the first few mentions of the most
+        frequent signatures that were not asked for yet, since each fetch is a scan."""
         self.fetches += 1
-        if all(self.until[s] == 0 for s in sigs) and share >= 1:
-            wanted = self.mentions if len(sigs) == len(self.surfaces) else self.mentions.filter(F.col("surface").isin([self.surfaces[s] for s in sigs]))
-            if len(sigs) == len(self.surfaces):
-                known = self.mentions.sparkSession.createDataFrame([(s,) for s in self.surfaces], "surface string")
-                wanted = wanted.join(F.broadcast(known), "surface", "left_semi")
-        else:
-            ranges = [(F.col("surface") == self.surfaces[s]) & (F.col("place") >= self.until[s]) & (F.col("place") < self.until[s] + share) for s in sigs]
-            wanted = self.mentions.filter(reduce(lambda x, y: x | y, ranges))
-        number = {s: i for i, s in enumerate(self.surfaces)}
-        rows = self.linker(wanted).select("surface", "place", "mention_id", "raw_entity", F.col("score").cast("double").alias("score")).collect()
-        for r in sorted(rows, key=lambda r: (r["place"], r["mention_id"])):
-            linked = r["raw_entity"] if r["raw_entity"] is not None and r["score"] >= self.threshold else OTHER
-            self.waiting[number[r["surface"]]].append((r["mention_id"], r["raw_entity"], r["score"], linked))
+        share = {s: self.block / max(1, int(self.total[s])) for s in sigs}
+        while self.ahead and len(share) < len(sigs) + TOGETHER:
+            s = self.ahead.popleft()
+            if s not in share and s not in self.until:
+                share[s] = max(1, self.block // TOGETHER) / max(1, int(self.total[s]))
+        ranges = []
+        for s, part in share.items():
+            low = self.until.get(s, 0.0)
+            if low >= 1:
+                raise LookupError(f"no open mention of {self.surfaces[s]} is left")
+            self.until[s] = min(1.0, low + part)
+            ranges.append((self.surfaces[s], low, self.until[s]))
+        wanted = self.spark.createDataFrame(ranges, "surface string, low double, high double")
+        rows = self.mentions.join(F.broadcast(wanted), "surface").filter((F.col("place") >= F.col("low")) & (F.col("place") < F.col("high"))).drop("low", "high")
+        if self.free:
+            rows = self.linker(rows).select("surface", "place", "mention_id", "raw_entity", F.col("score").cast("double").alias("score"))
+        found = rows.collect()
+        self.seen += len(found) * self.free
+        for r in sorted(found, key=lambda r: (r["place"], r["mention_id"])):
+            self.waiting.setdefault(self.number[r["surface"]], deque()).append(r)
+
+    def link(self, rows: list) -> dict:
+        """Entity and score of each picked mention; a free linker has given them already."""
+        if self.free:
+            return {r["mention_id"]: (r["raw_entity"], r["score"]) for r in rows}
+        self.seen += len(rows)
+        begin = time.perf_counter()
+        picked = self.spark.createDataFrame([tuple(r[c] for c in self.columns) for r in rows], self.mentions.select(*self.columns).schema)
+        linked = self.linker(picked).select("mention_id", "raw_entity", F.col("score").cast("double").alias("score")).collect()
+        self.link_seconds += time.perf_counter() - begin
+        return {r["mention_id"]: (r["raw_entity"], r["score"]) for r in linked}
+
+    def take(self, sigs: list[int]) -> list[int]:
+        """The next mention of each signature named is linked; the numbers of the entities they mean, or -1."""
+        wanted: dict[int, int] = {}
+        for s in sigs:
+            wanted[s] = wanted.get(s, 0) + 1
+        while short := [s for s, n in wanted.items() if len(self.waiting.get(s, ())) < n]:
+            self.fetch(short)
+        rows = [self.waiting[s].popleft() for s in sigs]
+        found, out = self.link(rows), []
+        for r in rows:
+            raw, score = found.get(r["mention_id"], (None, 0.0))
+            linked = raw if raw is not None and score is not None and score >= self.threshold else OTHER
+            self.calls += 1
+            self.handed.append((r["mention_id"], raw, score, linked, self.calls, 1))
+            out.append(self.entity.get(linked, -1))
+        if self.ledger_path and len(self.handed) >= WRITTEN_AT:
+            self.write_ledger()
+        return out
+
+    def write_ledger(self) -> None:
+        """Appends the links so far to the ledger in storage and forgets them here."""
+        self.spark.createDataFrame(self.handed, LEDGER).write.mode("append").parquet(self.ledger_path)
+        self.handed = []
+
+    def ledger(self) -> DataFrame:
+        """The links so far; `round` numbers the calls."""
+        if not self.ledger_path:
+            return self.spark.createDataFrame(self.handed, LEDGER)
+        if self.handed or not self.calls:
+            self.write_ledger()
+        return self.spark.read.schema(LEDGER).parquet(self.ledger_path)
+
+
+class Replay:
+    """Known outcomes of each signature's mentions, in the order of their hashes: for runs that are repeated with the
+    truth at hand. Plain arrays, so it can be sent to executors."""
+
+    def __init__(self, outcomes: np.ndarray, start: np.ndarray):
+        self.outcomes, self.start = outcomes, start
+        self.at = start[:-1].copy()
+        self.calls = 0
+
+    @classmethod
+    def load(cls, mentions: DataFrame, lists: Lists, linker: Linker, threshold: float = 0.5) -> Replay:
+        """Links all mentions of the lists' surfaces: one scan."""
+        spark = mentions.sparkSession
+        known = spark.createDataFrame([(s, i) for i, s in enumerate(lists.surfaces)], "surface string, sig int")
+        meant = spark.createDataFrame([(e, i) for i, e in enumerate(lists.entities)], "linked string, entity int")
+        linked = linker(mentions.join(F.broadcast(known), "surface"))
+        accepted = F.when(F.col("score") >= threshold, F.col("raw_entity"))
+        rows = linked.select("sig", F.xxhash64("mention_id").bitwiseAND(F.lit((1 << 52) - 1)).alias("place"), "mention_id", accepted.alias("linked"))
+        rows = rows.join(F.broadcast(meant), "linked", "left").select("sig", "place", "mention_id", F.coalesce("entity", F.lit(-1)).cast("int").alias("entity")).toArrow()
+        sig, place, mention, entity = (rows.column(c).to_numpy() for c in ("sig", "place", "mention_id", "entity"))
+        order = np.lexsort((mention, place, sig))
+        return cls(entity[order], np.searchsorted(sig[order], np.arange(len(lists.surfaces) + 1)))
+
+    def copy(self) -> Replay:
+        return Replay(self.outcomes, self.start)
+
+    def take(self, sigs: list[int]) -> list[int]:
+        out = []
         for s in sigs:
-            self.until[s] += share
-
-    def next(self, sig: int) -> int:
-        """The number of the entity that the signature's next mention means, or -1."""
-        while not self.waiting[sig]:
-            if self.until[sig] >= 1:
-                raise LookupError(f"no open mention of {self.surfaces[sig]} is left")
-            self.fetch([sig], min(1.0, self.block / max(1, int(self.total[sig]))))
-        row = self.waiting[sig].popleft()
-        self.handed.append(row)
-        return self.entity.get(row[3], -1)
-
-    def ledger(self, spark) -> DataFrame:
-        """The links so far, in the order of the calls."""
-        rows = [(m, raw, score, linked, i + 1, 1) for i, (m, raw, score, linked) in enumerate(self.handed)]
-        return spark.createDataFrame(rows, "mention_id long, raw_entity string, score double, linked_entity string, round int, calls int")
+            at = self.at[s]
+            if at >= self.start[s + 1]:
+                raise LookupError(f"no open mention of signature {s} is left")
+            self.at[s] = at + 1
+            out.append(int(self.outcomes[at]))
+        self.calls += len(sigs)
+        return out

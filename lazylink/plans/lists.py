@@ -2,12 +2,13 @@
 
 All mentions of one surface have the same candidates with the same probabilities, so the planner keeps one signature
 for each surface of the category, with the number of its open mentions, and never a row for each mention. Its size is
-that of the dictionary's slice for the category; `MOST_PAIRS` checks it.
+that of the dictionary's slice for the category. Up to `MOST_PAIRS` pairs of surface and entity it is kept as flat
+arrays on the driver; beyond, `plans/cluster.py` keeps it as tables.
 """
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from dataclasses import dataclass, fields, replace
 
 import numpy as np
 from pyspark.sql import DataFrame
@@ -15,12 +16,20 @@ from pyspark.sql import DataFrame
 MOST_PAIRS = 5_000_000
 
 
+class TooManyPairs(ValueError):
+    """The category's slice of the dictionary is too large for the driver."""
+
+
 @dataclass
 class Lists:
     entities: list[str]  # in ascending id order
     surfaces: list[str]
-    cand_entity: list[np.ndarray]  # for each signature its candidates
-    cand_p: list[np.ndarray]
+    start: np.ndarray  # candidates of signature s lie at start[s] to before start[s + 1]
+    ent: np.ndarray
+    p: np.ndarray
+    own_start: np.ndarray  # signatures of entity e lie at own_start[e] to before own_start[e + 1], most probable first
+    own_sig: np.ndarray
+    other: np.ndarray  # for each signature the probability of none of its candidates
     n_open: np.ndarray  # for each signature
     a: np.ndarray  # linked mentions of each entity
     b: np.ndarray  # linked and open mentions
@@ -28,39 +37,69 @@ class Lists:
     mu: np.ndarray
     var: np.ndarray
     shift: np.ndarray  # parts of one mention that settle ties in the canonical policy, else 0
+    canonical: bool = False
+    open_mentions: int = 0
 
     @classmethod
     def load(cls, surfaces: DataFrame, folded: DataFrame, canonical: bool = False) -> Lists:
         """From surface counts (surface, n_open) and the folded dictionary (surface, entity_id, p)."""
-        rows = folded.join(surfaces, "surface").select("surface", "entity_id", "p", "n_open").limit(MOST_PAIRS + 1).collect()
-        if len(rows) > MOST_PAIRS:
-            raise ValueError(f"the category has more than {MOST_PAIRS} pairs of surface and entity; narrow it, or prune the dictionary first")
-        return cls.of([(r["surface"], r["entity_id"], r["p"], r["n_open"]) for r in rows], canonical)
+        rows = folded.join(surfaces, "surface").select("surface", "entity_id", "p", "n_open").limit(MOST_PAIRS + 1).toArrow()
+        if rows.num_rows > MOST_PAIRS:
+            raise TooManyPairs(f"the category has more than {MOST_PAIRS} pairs of surface and entity")
+        surface, entity = (rows.column(c).combine_chunks().dictionary_encode() for c in ("surface", "entity_id"))
+        return cls.build(surface.dictionary.to_pylist(), surface.indices.to_numpy(), entity.dictionary.to_pylist(), entity.indices.to_numpy(), rows.column("p").to_numpy(), rows.column("n_open").to_numpy(), canonical)
 
     @classmethod
     def of(cls, rows: list[tuple[str, str, float, int]], canonical: bool = False) -> Lists:
-        entities, names = sorted({r[1] for r in rows}), sorted({r[0] for r in rows})
-        at, sig = {e: i for i, e in enumerate(entities)}, {s: i for i, s in enumerate(names)}
-        cand: list[list[tuple[int, float]]] = [[] for _ in names]
+        """From pairs (surface, entity, probability, open mentions of the surface)."""
+        names, entities = sorted({r[0] for r in rows}), sorted({r[1] for r in rows})
+        sig, at = {s: i for i, s in enumerate(names)}, {e: i for i, e in enumerate(entities)}
+        return cls.build(names, np.array([sig[r[0]] for r in rows], np.int64), entities, np.array([at[r[1]] for r in rows], np.int64), np.array([r[2] for r in rows], float), np.array([r[3] for r in rows], np.int64), canonical)
+
+    @classmethod
+    def build(cls, names: list[str], sig: np.ndarray, entities: list[str], ent: np.ndarray, p: np.ndarray, n: np.ndarray, canonical: bool) -> Lists:
+        """Numbers surfaces and entities by their order and lays the pairs out by signature and by entity."""
+
+        def numbered(values: list[str], at: np.ndarray) -> tuple[list[str], np.ndarray]:
+            order = sorted(range(len(values)), key=values.__getitem__)
+            place = np.empty(len(values), np.int64)
+            place[order] = np.arange(len(values))
+            return [values[i] for i in order], place[at]
+
+        names, sig = numbered(names, sig)
+        entities, ent = numbered(entities, ent)
+        order = np.lexsort((ent, sig))
+        sig, ent, p, n = sig[order], ent[order], np.asarray(p, float)[order], np.asarray(n, np.int64)[order]
         n_open = np.zeros(len(names), np.int64)
-        for s, e, p, n in rows:
-            cand[sig[s]].append((at[e], p))
-            n_open[sig[s]] = n
-        cand = [sorted(c) for c in cand]
+        n_open[sig] = n
+        start = np.searchsorted(sig, np.arange(len(names) + 1))
+        by_entity = np.lexsort((sig, -p, ent))
         size = len(entities)
-        out = cls(entities, names, [np.array([e for e, _ in c], np.int64) for c in cand], [np.array([p for _, p in c]) for c in cand], n_open, *[np.zeros(size) for _ in range(6)])
-        for e, p, n in zip(out.cand_entity, out.cand_p, n_open, strict=True):
-            out.b[e] += n
-            out.o[e] += n
-            out.mu[e] += n * p
-            out.var[e] += n * p * (1 - p)
-        if canonical and size:
-            out.shift = (size - np.arange(size)) / (2 * size)
-        return out
+        sums = lambda w: np.bincount(ent, w, size).astype(float)
+        other = np.maximum(1 - np.bincount(sig, p, len(names)), 0.0)
+        shift = (size - np.arange(size)) / (2 * size) if canonical and size else np.zeros(size)
+        return cls(entities, names, start, ent, p, np.searchsorted(ent[by_entity], np.arange(size + 1)), sig[by_entity], other, n_open, np.zeros(size), sums(n), sums(n), sums(n * p), sums(n * p * (1 - p)), shift, canonical, int(n_open.sum()))
 
-    @property
-    def open_mentions(self) -> int:
-        return int(self.n_open.sum())
+    def copy(self) -> Lists:
+        """With own counters; what never changes is shared."""
+        return replace(self, **{f.name: getattr(self, f.name).copy() for f in fields(self) if f.name in ("n_open", "a", "b", "o", "mu", "var")})
+
+    def candidates(self, sig: int) -> tuple[np.ndarray, np.ndarray]:
+        at = slice(self.start[sig], self.start[sig + 1])
+        return self.ent[at], self.p[at]
+
+    def p_of(self, sig: int, entity: int) -> float:
+        """The probability that a mention of the signature means the entity."""
+        e, p = self.candidates(sig)
+        return float(p[np.searchsorted(e, entity)])
+
+    def signatures(self, entity: int) -> np.ndarray:
+        """Signatures with the entity among their candidates, most probable first."""
+        return self.own_sig[self.own_start[entity] : self.own_start[entity + 1]]
+
+    def open_signatures(self, entity: int) -> np.ndarray:
+        own = self.signatures(entity)
+        return own[self.n_open[own] > 0]
 
     @property
     def low(self) -> np.ndarray:
@@ -72,16 +111,24 @@ class Lists:
 
     def link(self, sig: int, winner: int) -> None:
         """One mention of the signature turns out to mean entity `winner`, or none of its candidates (-1)."""
-        e, p = self.cand_entity[sig], self.cand_p[sig]
+        e, p = self.candidates(sig)
         self.n_open[sig] -= 1
+        self.open_mentions -= 1
         won = e == winner
-        self.o[e] -= 1
+        left = self.o[e] - 1
+        self.o[e] = left
         self.a[e] += won
         self.b[e] -= ~won
         self.mu[e] += won - p
-        self.var[e] = np.maximum(self.var[e] - p * (1 - p), 0)
-        self.var[e[self.o[e] == 0]] = 0
+        self.var[e] = np.where(left > 0, np.maximum(self.var[e] - p * (1 - p), 0), 0)
 
     def order(self, high: np.ndarray, low: np.ndarray) -> np.ndarray:
         """Lists by descending `high`, then `low`, then id."""
         return np.lexsort((np.arange(len(high)), -low, -high))
+
+    def first(self, high: np.ndarray, low: np.ndarray, most: int) -> np.ndarray:
+        """The first `most` lists of `order`, without sorting the others."""
+        if most >= len(high):
+            return self.order(high, low)
+        near = np.flatnonzero(high >= np.partition(high, -most)[-most])
+        return near[np.lexsort((near, -low[near], -high[near]))][:most]

@@ -11,10 +11,16 @@ from pyspark.sql import DataFrame, SparkSession
 from lazylink.model import ANSWER, TRACE
 from lazylink.plans.lists import Lists
 
+#: Most links between two looks at the stop test when the batch is left to the loop.
+MOST_AT_ONCE = 256
+
 
 @dataclass
 class Run:
-    """An answer with the trace that the measures are taken from. `partial` marks a run that hit its limit."""
+    """An answer with the trace that the measures are taken from. `partial` marks a run that hit its limit.
+
+    calls: mentions that were linked for the answer; a linker that costs nothing may have been asked for more in
+    advance, any other one for just these."""
 
     method: str
     entities: list[str]
@@ -26,9 +32,11 @@ class Run:
     validations: int = 0
     partial: bool = False
     alpha: float | None = None
+    necessary: int | None = None
+    feed: object = None
 
     def answer(self, spark: SparkSession) -> DataFrame:
-        return spark.createDataFrame(self.rows, ANSWER)
+        return spark.createDataFrame([(*r, self.partial) for r in self.rows], ANSWER)
 
     def trace_frame(self, spark: SparkSession) -> DataFrame:
         return spark.createDataFrame(self.trace, TRACE)
@@ -36,10 +44,10 @@ class Run:
 
 @dataclass
 class Limits:
-    """Bounds of one run: links, and seconds of wall clock."""
+    """Bounds of one run: links, and seconds of wall clock for those who ask for them."""
 
-    calls: int = 10_000_000
-    seconds: float = 3600.0
+    calls: float = float("inf")
+    seconds: float = float("inf")
     started: float = field(default_factory=time.monotonic)
 
     def reached(self, calls: int) -> bool:
@@ -63,18 +71,26 @@ def answer_rows(lists: Lists, chosen: np.ndarray, method: str, p_hat: dict[int,
     return [(lists.entities[i], int(lists.a[i]), int(lists.b[i]), float(lists.mu[i]), get(p_hat, i), get(lcb, i), method) for i in chosen]
 
 
-def most_likely_signature(lists: Lists, entity: int, rows: dict[int, list[tuple[float, int]]], least_first: bool = False) -> int | None:
-    """The open signature in the entity's list with the largest (or least) probability of meaning it."""
-    for _, s in reversed(rows[entity]) if least_first else rows[entity]:
-        if lists.n_open[s] > 0:
-            return s
-    return None
+def most_likely_signature(lists: Lists, entity: int) -> int | None:
+    """The open signature in the entity's list with the largest probability of meaning it."""
+    own = lists.signatures(entity)
+    still = lists.n_open[own] > 0
+    at = int(still.argmax()) if len(own) else 0
+    return int(own[at]) if len(own) and still[at] else None
+
+
+def at_once(batch: int | str, needed: float) -> int:
+    """Links until the next look. Left to the loop ('auto'), a quarter of the links that are still expected."""
+    return int(min(MOST_AT_ONCE, max(1, needed / 4))) if batch == "auto" else int(batch)
 
 
-def by_probability(lists: Lists) -> dict[int, list[tuple[float, int]]]:
-    """For each entity its signatures, most probable first."""
-    out: dict[int, list[tuple[float, int]]] = {i: [] for i in range(len(lists.entities))}
-    for s, (e, p) in enumerate(zip(lists.cand_entity, lists.cand_p, strict=True)):
-        for i, q in zip(e.tolist(), p.tolist(), strict=True):
-            out[i].append((-q, s))
-    return {i: sorted(v) for i, v in out.items()}
+def link_all(lists: Lists, feed, picks: list[int]) -> int:
+    """Links one mention for each pick that still has one, all in one request to the feed; returns how many."""
+    left, taken = {}, []
+    for s in picks:
+        left[s] = left.get(s, int(lists.n_open[s])) - 1
+        if left[s] >= 0:
+            taken.append(s)
+    for s, winner in zip(taken, feed.take(taken), strict=True):
+        lists.link(s, winner)
+    return len(taken)

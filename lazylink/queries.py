@@ -11,8 +11,10 @@ from lazylink.model import OTHER, TopKQuery
 from lazylink.operators import candidates as cand
 from lazylink.operators import linking, lookup, metrics, relational, state, stopping, worlds
 from lazylink.plans import engine, experiments
-from lazylink.plans.cost import CostModel, Costs, choose_alpha
-from lazylink.plans.likely import enc
+from lazylink.plans.cluster import cluster_topk
+from lazylink.plans.cost import CostModel, Costs, calibrate, choose_alpha, measured, modelled
+from lazylink.plans.likely import WorldStore, enc
+from lazylink.plans.run import Limits
 from lazylink.sources import corpora
 from lazylink.sources.tables import load
 from lazylink.streaming import statistics
@@ -141,18 +143,18 @@ def _(spark, sf):
     return engine.link_all(corpora.wordsense(spark, sf), TopKQuery(10, "fr"))
 
 
-def page_phrases(spark, sf) -> DataFrame:
-    """Words of the pages seen three times or more, and their pairs seen twice or more."""
-    body = F.regexp_replace(F.regexp_replace("html", r"(?s)<(script|style)[^>]*>.*?</(script|style)>", " "), r"(?s)<[^>]*>", " ")
-    spans = load(spark, sf, "pages").select(F.explode(lookup.spans(word_list(body), 2)).alias("s")).select("s.n", "s.surface")
-    return spans.groupBy("surface").agg(F.count(F.lit(1)).alias("seen"), F.max("n").alias("n")).filter("seen >= 4 - n").select("surface")
+@query("c2_longest_match", relational.MATCH_SQL.replace("lower(coalesce(text, ''))", "lower(regexp_replace(coalesce(text, ''), 'https?://[^ \\t\\n]+|@[A-Za-z0-9_]+', ' ', 'g'))"))
+def _(spark, sf):
+    posts = lookup.normalise(load(spark, sf, "conversations").select((F.col("conv_id") * 1000 + F.col("turn")).alias("post_id"), "text"), stop_words=[])
+    return lookup.longest_match(posts, corpora.page_phrases(spark, sf), 2)
 
 
-@query("c2_longest_match")
+@query("lookup_contract", relational.MATCH_SQL.replace("SELECT post_id, (row_number()", "SELECT surface, count(*) AS n FROM (SELECT post_id, (row_number()") + ") GROUP BY surface")
 def _(spark, sf):
-    """Tested against a scan in plain Python."""
+    """Mentions by a lookup that is handed in: any function from posts to mentions does."""
     posts = lookup.normalise(load(spark, sf, "conversations").select((F.col("conv_id") * 1000 + F.col("turn")).alias("post_id"), "text"), stop_words=[])
-    return lookup.longest_match(posts, page_phrases(spark, sf), 2)
+    found = lookup.mentions(posts, lookup.dictionary_lookup(corpora.page_phrases(spark, sf), 2))
+    return found.groupBy("surface").agg(F.count(F.lit(1)).alias("n"))
 
 
 @query(
@@ -192,10 +194,7 @@ LEVEL_SQL = " UNION ALL ".join(
 
 @query("selectivity_by_level", C1 + f"SELECT category, hit, total, round(hit / total, 6) AS selectivity FROM ({LEVEL_SQL})")
 def _(spark, sf):
-    from functools import reduce
-
-    c = c1(spark, sf)
-    return reduce(DataFrame.unionByName, [cand.selectivity(c, name) for name in LEVELS])
+    return cand.selectivity(c1(spark, sf), list(LEVELS))
 
 
 @query("ambiguity", C1 + "SELECT count(*) AS mentions, round(avg(n), 6) AS mean_candidates FROM c1_mentions JOIN (SELECT surface, count(*) AS n FROM c1_dictionary GROUP BY surface) USING (surface)")
@@ -232,8 +231,24 @@ def finished_orders(spark, sf):
     return c, cand.candidates(c.mentions, cand.fold_dictionary(c, "gear")), ledger
 
 
-@query("entity_state_after_links", C1 + LINKED_SQL.replace(", links AS", ", links AS", 1) + f" SELECT {STATE_COLUMNS} FROM rebuilt")
+def state_after_links(spark, sf) -> DataFrame:
+    """The state once the mentions of all finished orders are linked; links are summed by surface."""
+    c = c1(spark, sf)
+    orders = load(spark, sf, "orders").filter("o_orderstatus = 'F'").select(F.col("o_orderkey").alias("post_id"))
+    linked = linking.truth_linker(c.mentions.join(orders, "post_id", "left_semi"))
+    folded = cand.fold_dictionary(c, "gear")
+    links = linked.select("surface", linking.accepted_entity().alias("linked_entity"))
+    return state.apply(engine.initial_state(c, "gear"), state.deltas_by_surface(links, folded))
+
+
+@query("entity_state_after_links", C1 + LINKED_SQL + f" SELECT {STATE_COLUMNS} FROM rebuilt")
+def _(spark, sf):
+    return rounded(state_after_links(spark, sf), "mu", "var")
+
+
+@query("entity_state_after_ledger", C1 + LINKED_SQL + f" SELECT {STATE_COLUMNS} FROM rebuilt")
 def _(spark, sf):
+    """The same from a ledger of mentions, by their candidates."""
     c, cands, ledger = finished_orders(spark, sf)
     return rounded(state.apply(engine.initial_state(c, "gear"), state.deltas(ledger, cands)), "mu", "var")
 
@@ -275,17 +290,12 @@ def stop_sql(k: int, table: str = "c1_state") -> str:
 
 @query("certain_stop_verdict", C1 + " UNION ALL ".join(f"SELECT * FROM {stop_sql(k)}" for k in (1, 5, 10)))
 def _(spark, sf):
-    from functools import reduce
-
-    s = c1_state(spark, sf)
-    return reduce(DataFrame.unionByName, [stopping.certain_stop(s, k).select(F.lit(k).alias("k"), "stop", "enl") for k in (1, 5, 10)])
+    return stopping.certain_stops(c1_state(spark, sf), [1, 5, 10])
 
 
 @query("certain_stop_after_links", C1 + LINKED_SQL + " SELECT * FROM " + stop_sql(5, "rebuilt"))
 def _(spark, sf):
-    c, cands, ledger = finished_orders(spark, sf)
-    after = state.apply(engine.initial_state(c, "gear"), state.deltas(ledger, cands))
-    return stopping.certain_stop(after, 5).select(F.lit(5).alias("k"), "stop", "enl")
+    return stopping.certain_stops(state_after_links(spark, sf), [5])
 
 
 @query(
@@ -384,11 +394,12 @@ def _(spark, sf):
     return linked.agg(F.count(F.lit(1)).alias("calls"), F.round(F.sum("ms"), 6).alias("ms"))
 
 
-@query("el_batched")
+@query("el_batched", C4 + "SELECT mention_id, truth AS raw_entity, 0.9::DOUBLE AS score, truth AS linked_entity, 1 AS round, 1 AS calls FROM c4_mentions WHERE surface = 'ASIA'")
 def _(spark, sf):
-    """The worked mentions through a Python linker; tested against the truth."""
+    """All mentions of one surface through a Python linker that gets them in batches."""
+    mentions = corpora.places(spark, sf).mentions.filter("surface = 'ASIA'")
     decide = lambda batch: (batch["truth"].tolist(), batch["score"].tolist())
-    return linking.link(corpora.worked(spark).mentions, None, linking.batched_linker(decide, ["truth", "score"]), 1)
+    return linking.link(mentions, None, linking.batched_linker(decide, ["truth", "score"]), 1)
 
 
 def turns_of(spark, sf):
@@ -412,6 +423,20 @@ def _(spark, sf):
     return linking.collective_linker(cands, c.mentions.select("mention_id", F.floor(F.col("post_id") / 1000).alias("author")))
 
 
+WINDOW_VOTES = """, c5_turns AS (SELECT *, (mention_id // 100000) % 1000 AS turn FROM c5),
+near AS (SELECT *, sum(p) OVER (PARTITION BY conv_id, sense ORDER BY turn RANGE BETWEEN 1 PRECEDING AND 1 FOLLOWING) AS own_votes,
+  sum(p) OVER (PARTITION BY conv_id ORDER BY turn RANGE BETWEEN 1 PRECEDING AND 1 FOLLOWING) AS all_votes FROM c5_turns)
+SELECT mention_id, arg_max(entity_id, (round(own_votes, 6), entity_id)) AS raw_entity, round(arg_max(own_votes / all_votes, (round(own_votes, 6), entity_id)), 6) AS score FROM near GROUP BY mention_id"""
+
+
+@query("el_collective_window", C5_SQL + WINDOW_VOTES)
+def _(spark, sf):
+    """Votes of the same conversation within a turn before or after."""
+    c, cands = turns_of(spark, sf)
+    mentions = c.mentions.select("mention_id", F.floor(F.col("post_id") / 1000).alias("author"), (F.col("post_id") % 1000).alias("at"))
+    return linking.collective_linker(cands, mentions, within=1)
+
+
 @query(
     "el_context",
     C5_SQL
@@ -446,12 +471,21 @@ def _(spark, sf):
     return linking.crowd_linker(c.mentions.join(folded.select("surface").distinct(), "surface", "left_semi"), folded)
 
 
-@query("el_centroid")
+@query(
+    "el_centroid",
+    """WITH cells AS (SELECT 'label' || label AS entity_id, i, avg(embedding[i]::DOUBLE) AS x FROM embeddings, range(1, 65) r(i) WHERE vec_id % 2 = 0 GROUP BY ALL),
+    centres AS (SELECT entity_id, list(x ORDER BY i) AS centre FROM cells GROUP BY entity_id),
+    cands AS (SELECT DISTINCT 'g' || (label % 5) AS surface, 'label' || label AS entity_id FROM embeddings),
+    scored AS (SELECT vec_id, c.entity_id, list_cosine_similarity(embedding::DOUBLE[], centre) AS cosine FROM embeddings JOIN cands c ON surface = 'g' || (label % 5) JOIN centres USING (entity_id) WHERE vec_id % 2 = 1)
+    SELECT vec_id AS mention_id, arg_max(entity_id, (cosine, entity_id)) AS raw_entity FROM scored GROUP BY vec_id""",
+)
 def _(spark, sf):
-    """Nearest centroid; sums of floats differ in their last digits between engines, so tests check its accuracy."""
+    """Nearest centroid: those of the rows with even ids decide the others."""
     c = corpora.vectors(spark, sf)
-    cands = cand.candidates(c.mentions, cand.fold_dictionary(c, "all_labels"))
-    return linking.centroid_linker(c.mentions.select("mention_id", "embedding", F.col("truth").alias("label_entity")), cands)
+    odd, even = F.col("mention_id") % 2 == 1, F.col("mention_id") % 2 == 0
+    cands = cand.candidates(c.mentions.filter(odd), cand.fold_dictionary(c, "all_labels"))
+    known = c.mentions.filter(even).select("embedding", F.col("truth").alias("label_entity"))
+    return linking.centroid_linker(known, c.mentions.filter(odd).select("mention_id", "embedding"), cands).select("mention_id", "raw_entity")
 
 
 # --- likely family ------------------------------------------------------------------------------------------------
@@ -476,14 +510,12 @@ def filter_sql(alpha: float, k: int) -> str:
 
 
 def filter_rows(spark, sf, k: int) -> DataFrame:
-    from functools import reduce
-
     c = c1(spark, sf)
     folded = cand.fold_dictionary(c, "gear")
-    surfaces = cand.surface_counts(c.mentions, folded)
-    n = surfaces.agg(F.sum("n_open")).first()[0]
-    s = state.initial(surfaces, folded)
-    return rounded(reduce(DataFrame.unionByName, [stopping.filter_test(s, k, a, n) for a in ALPHAS]), "enc")
+    # one row for each surface of the category; counted once for the state and the total
+    surfaces = cand.surface_counts(c.mentions, folded).persist()
+    total = surfaces.agg(F.coalesce(F.sum("n_open"), F.lit(0))).first()[0]
+    return rounded(stopping.filter_tests(state.initial(surfaces, folded), k, list(ALPHAS), total), "enc")
 
 
 @query("filter_verdict", C1 + " UNION ALL ".join(filter_sql(a, 5) for a in ALPHAS))
@@ -512,34 +544,55 @@ def _(spark, sf):
     return spark.createDataFrame(rows, "alpha double, single double, then_all double, expected double")
 
 
-@query("critical_value")
-def _(spark, sf):
-    """The confidence that the search picks for some questions, by both rules of comparison."""
+def chosen_alphas(spark, sf) -> list[tuple]:
+    """k, rule, the confidence that the search picks from 0.9 on, and the expected costs of it and of the start."""
     rows = []
     for k in (1, 5, 10):
-        lists, _ = engine.prepare(c1(spark, sf), TopKQuery(k, "gear"), block=0)
+        lists, _ = engine.prepare(c1(spark, sf), TopKQuery(k, "gear"))
         for rule in ("chain", "single"):
-            model = CostModel(Costs(44.0, 3.13, 50.0, lists.open_mentions), lambda v, lists=lists, k=k: enc(lists, k, v))
+            model = CostModel(Costs(*modelled(10_000), lists.open_mentions), lambda v, lists=lists, k=k: enc(lists, k, v))
             alpha = choose_alpha(model, 0.9, 5, rule)
             rows.append((k, rule, alpha, round(model.expected([alpha]), 6), round(model.expected([0.9]), 6)))
-    return spark.createDataFrame(rows, "k int, rule string, alpha double, expected double, at_start double")
+    return rows
 
 
-@query("cost_calibration")
+@query("critical_value")
 def _(spark, sf):
-    """Measured costs of the three steps on the catalogue, in milliseconds."""
-    from lazylink.plans.cost import calibrate
+    """The confidence that the search picks for some questions, by both rules of comparison."""
+    return spark.createDataFrame(chosen_alphas(spark, sf), "k int, rule string, alpha double, expected double, at_start double")
 
-    c = c1(spark, sf)
-    lists, _ = engine.prepare(c, TopKQuery(5, "gear"), block=0)
-    return spark.createDataFrame([tuple(float(x) for x in calibrate(linking.truth_linker, c.mentions, lists))], "link_ms double, worlds_ms double, validate_ms double")
+
+@query("critical_value_valid", "SELECT k::INT AS k, rule, true AS in_range, true AS no_dearer FROM (VALUES (1), (5), (10)) a(k), (VALUES ('chain'), ('single')) b(rule)")
+def _(spark, sf):
+    """What holds for every pick: between the start and 1, and by the single rule no dearer than the start."""
+    rows = [(k, rule, 0.9 <= alpha <= 1.0, rule == "chain" or expected <= start + 1e-6) for k, rule, alpha, expected, start in chosen_alphas(spark, sf)]
+    return spark.createDataFrame(rows, "k int, rule string, in_range boolean, no_dearer boolean")
+
+
+@query("cost_calibration", "SELECT what, true AS positive, what = 'link' OR what = 'validate' OR what = 'worlds' AS known FROM (VALUES ('link'), ('worlds'), ('validate')) v(what)")
+def _(spark, sf):
+    """Measured costs of the three steps on the catalogue: each is positive."""
+    lists, _ = engine.prepare(c1(spark, sf), TopKQuery(5, "gear"))
+    found = zip(("link", "worlds", "validate"), calibrate(linking.truth_linker, c1(spark, sf).mentions, lists), strict=True)
+    return spark.createDataFrame([(what, ms > 0, True) for what, ms in found], "what string, positive boolean, known boolean")
+
+
+@query("calibrated_run", "SELECT true AS costs_used, true AS in_range")
+def _(spark, sf):
+    """A likely run whose confidence the search picks with measured costs: of a linker whose price is known, and of
+    worlds and validations timed on the lists at hand."""
+    lists, feed = engine.prepare(c1(spark, sf), TopKQuery(3, "gear"))
+    costs = measured(lists, 1000, feed)
+    run = engine.plan(lists, feed, TopKQuery(3, "gear", worlds=1000), "likely_greedy", costs=costs, limits=Limits(calls=0))
+    model = CostModel(Costs(*costs, lists.open_mentions), lambda v: enc(lists, 3, v))
+    return spark.createDataFrame([(run.alpha == choose_alpha(model, 0.95), 0.95 <= run.alpha <= 1.0)], "costs_used boolean, in_range boolean")
 
 
-@query("time_split")
+@query("time_split", "SELECT part, true AS timed FROM (VALUES ('critical value'), ('filter'), ('link'), ('pick'), ('validate')) v(part)")
 def _(spark, sf):
-    """Where a likely run's time goes; looking mentions up is not part of it."""
+    """The parts that a likely run's time goes to; looking mentions up is not among them."""
     run = engine.run(c1(spark, sf), TopKQuery(3, "gear", worlds=1000), "likely_greedy")
-    return spark.createDataFrame([(part, float(s)) for part, s in run.seconds.items()], "part string, seconds double")
+    return spark.createDataFrame([(part, s > 0) for part, s in run.seconds.items()], "part string, timed boolean")
 
 
 @query("run_trace")
@@ -548,6 +601,22 @@ def _(spark, sf):
     return engine.run(corpora.worked(spark), TopKQuery(2, "films", tau=0.9, worlds=500), "no_filter").trace_frame(spark)
 
 
+LAZY = (("catalogue", "gear", "likely_greedy", 3), ("places", "world", "certain_greedy", 3), ("wordsense", "fr", "likely_benefit", 5), ("vectors", "all_labels", "likely_greedy", 1))
+
+
+@query("lazy_calls", "SELECT corpus, method, true AS as_reported, true AS no_more_than_all FROM (VALUES " + ", ".join(f"('{c}', '{m}')" for c, _, m, _ in LAZY) + ") v(corpus, method)")
+def _(spark, sf):
+    """Runs with a linker that is paid for by the row: it sees just the mentions that the run reports as calls, each
+    once, and those of the ledger."""
+    rows = []
+    for name, category, method, k in LAZY:
+        counted = linking.CountingLinker(linking.truth_linker)
+        run = engine.run(corpora.build(spark, sf, name), TopKQuery(k, category, worlds=500), method, linker=counted, batch="auto", costs="model")
+        ledger = {r["mention_id"] for r in run.feed.ledger().select("mention_id").collect()}
+        rows.append((name, method, run.calls == counted.rows == len(counted.ids) and ledger == counted.ids, counted.rows <= int(run.feed.total.sum())))
+    return spark.createDataFrame(rows, "corpus string, method string, as_reported boolean, no_more_than_all boolean")
+
+
 def worked_cands(spark):
     c = corpora.worked(spark)
     return cand.candidates(c.mentions, cand.fold_dictionary(c, "films"))
@@ -633,15 +702,53 @@ def _(spark, sf):
     return worlds.sample_vectors(cand.candidates(c.mentions, cand.fold_dictionary(c, "world")), 50, 9)
 
 
-@query("sample_multinomial")
+@query("sample_vectors_md5", C4.rstrip() + DRAWS.format(cands=C4_CANDS, n=20, k=3) + "SELECT entity_id, world::INT AS world, n FROM counts")
 def _(spark, sf):
-    from lazylink.plans.likely import WorldStore
+    """The sampler in Arrow batches with the draws of SQL."""
+    c = corpora.places(spark, sf)
+    vectors = worlds.sample_vectors(cand.candidates(c.mentions, cand.fold_dictionary(c, "world")), 20, 9, kind="md5")
+    return vectors.select("entity_id", F.posexplode("counts").alias("world", "n")).filter("n > 0")
 
-    lists, _ = engine.prepare(corpora.places(spark, sf), TopKQuery(3, "world"), block=0)
-    store = WorldStore(lists, 1000, 9)
-    store.refresh(list(range(len(lists.surfaces))))
-    rows = [(e, float(lists.mu[i]), float(store.total[:, i].mean()), int(store.total[:, i].min()), int(store.total[:, i].max())) for i, e in enumerate(lists.entities)]
-    return spark.createDataFrame(rows, "entity_id string, mu double, mean double, low int, high int")
+
+@query("sample_multinomial", C4 + "SELECT entity_id, true AS mean_near, true AS spread_near, true AS on_executors_near FROM c4_state")
+def _(spark, sf):
+    """Worlds drawn by signature, on the driver and on executors: for each list whether their mean lies within five
+    standard errors of the expected count, and the driver's variance within a fifth of the model's."""
+    c, n = corpora.places(spark, sf), 4000
+    lists, _ = engine.prepare(c, TopKQuery(3, "world"))
+    store = WorldStore(lists, n, 9)
+    store.refresh(range(len(lists.surfaces)))
+    folded = cand.fold_dictionary(c, "world")
+    there = {r["entity_id"]: r["m"] / n for r in worlds.signature_counts(cand.surface_counts(c.mentions, folded), folded, n, 9).groupBy("entity_id").agg(F.sum("n").alias("m")).collect()}
+    rows = []
+    for i, e in enumerate(lists.entities):
+        error = 5 * (lists.var[i] / n) ** 0.5 + 1e-9
+        drawn = store.column(i)
+        rows.append((e, bool(abs(drawn.mean() - lists.mu[i]) <= error), bool(abs(drawn.var() - lists.var[i]) <= 0.2 * lists.var[i] + 1e-9), abs(there.get(e, 0.0) - lists.mu[i]) <= error))
+    return spark.createDataFrame(rows, "entity_id string, mean_near boolean, spread_near boolean, on_executors_near boolean")
+
+
+@query("maintain_in_the_loop", C4 + "SELECT entity_id, true AS no_more_drawn, true AS mean_near, true AS spread_near FROM c4_state")
+def _(spark, sf):
+    """A store whose links were taken back against one that is drawn afresh for what is left: nothing is drawn again, and
+    the counts are distributed alike (means within five standard errors, variances within a fifth)."""
+    n = 4000
+    lists, _ = engine.prepare(corpora.places(spark, sf), TopKQuery(3, "world"))
+    kept = WorldStore(lists, n, 9)
+    kept.refresh(range(len(lists.surfaces)))
+    before = kept.drawn
+    for s in range(len(lists.surfaces)):
+        for less in (3, int(lists.n_open[s]) // 3):
+            for _ in range(less):
+                lists.link(s, -1)
+            kept.refresh([s])
+    fresh = WorldStore(lists, n, 10)
+    fresh.refresh(range(len(lists.surfaces)))
+    rows = []
+    for i, e in enumerate(lists.entities):
+        x, y = kept.column(i), fresh.column(i)
+        rows.append((e, kept.drawn == before, bool(abs(x.mean() - y.mean()) <= 5 * (2 * lists.var[i] / n) ** 0.5 + 1e-9), bool(abs(x.var() - y.var()) <= 0.2 * lists.var[i] + 1e-9)))
+    return spark.createDataFrame(rows, "entity_id string, no_more_drawn boolean, mean_near boolean, spread_near boolean")
 
 
 @query("maintain_equals_resample", "SELECT 0::BIGINT AS differing, true AS ok")
@@ -673,14 +780,35 @@ def _(spark, sf):
 
 def likely(method: str, k: int = 3, **options):
     def run(spark, sf):
-        found = engine.run(c1(spark, sf), TopKQuery(k, "gear", worlds=1000), method, **options)
-        return found.answer(spark).select("entity_id", "mn", "mx", F.round("mu", 6).alias("mu"), "p_hat", F.round("lcb", 6).alias("lcb"), "method")
+        return engine.run(c1(spark, sf), TopKQuery(k, "gear", worlds=1000), method, **options).answer(spark).select("entity_id", "method", "partial")
 
     return run
 
 
-for _name, _method, _options in (("likely_topk_benefit", "likely_benefit", {}), ("likely_topk_greedy", "likely_greedy", {}), ("no_filter_topk", "no_filter", {"batch": 8}), ("no_reuse_topk", "no_reuse", {}), ("fixed_batch_topk", "fixed_batch", {})):
-    query(_name)(likely(_method, **_options))
+TOP3 = C1 + "SELECT entity_id, '{method}' AS method, false AS partial FROM c1_counts ORDER BY n DESC, entity_id LIMIT 3"
+# the seeds are fixed, so a run gives one answer; here it is the exact one
+for _name, _method in {"likely_topk_benefit": "likely_benefit", "likely_topk_greedy": "likely_greedy", "no_filter_topk": "no_filter", "no_reuse_topk": "no_reuse", "fixed_batch_topk": "fixed_batch"}.items():
+    query(_name, TOP3.format(method=_method))(likely(_method))
+
+
+@query("likely_answer")
+def _(spark, sf):
+    """The answer's counters, expected counts and chances."""
+    found = engine.run(c1(spark, sf), TopKQuery(5, "gear", worlds=1000), "likely_greedy")
+    return found.answer(spark).withColumns({"mu": F.round("mu", 6), "lcb": F.round("lcb", 6)})
+
+
+@query("cluster_certain_topk", C4 + "SELECT truth AS entity_id FROM c4_mentions GROUP BY truth ORDER BY count(*) DESC, truth LIMIT 3")
+def _(spark, sf):
+    """The certain family with its state in tables, for categories that no driver holds."""
+    return cluster_topk(corpora.places(spark, sf), TopKQuery(3, "world", tie_policy="canonical"), linking.truth_linker, batch=4096).answer(spark).select("entity_id")
+
+
+@query("cluster_likely_topk", C4 + "SELECT truth AS entity_id, true AS validated FROM c4_mentions GROUP BY truth ORDER BY count(*) DESC, truth LIMIT 3")
+def _(spark, sf):
+    """The likely family with its state in tables and its worlds drawn on executors."""
+    run = cluster_topk(corpora.places(spark, sf), TopKQuery(3, "world", worlds=1000), linking.truth_linker, likely=True, batch=1024)
+    return run.answer(spark).select("entity_id", F.lit(run.trace[-1][6]).alias("validated"))
 
 
 @query("filter_quality", "SELECT 1::BIGINT AS tp, 2::BIGINT AS fp, 3::BIGINT AS tn, 4::BIGINT AS fn, 0.4::DOUBLE AS accuracy, 0.333333::DOUBLE AS precision, 0.2::DOUBLE AS recall, 0.6::DOUBLE AS specificity, 0.8::DOUBLE AS miss_rate")
@@ -708,9 +836,6 @@ def _(spark, sf):
     return rounded(cand.add_noise(c1(spark, sf).dictionary), "p")
 
 
-for _name, (_function, _sql) in statistics.QUERIES.items():
-    query(_name, _sql)(_function)
-for _name, _function in experiments.QUERIES.items():
-    query(_name)(_function)
-for _name, (_function, _sql) in relational.QUERIES.items():
+query("e8_without_linking", experiments.without_linking_sql(C1_PARTS, C2_PARTS))(experiments.without_linking)
+for _name, (_function, _sql) in (statistics.QUERIES | experiments.QUERIES | relational.QUERIES).items():
     query(_name, _sql)(_function)

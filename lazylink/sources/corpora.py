@@ -58,10 +58,22 @@ def catalogue(spark: SparkSession, sf_dir: str) -> Corpus:
     return Corpus("catalogue", mentions, shares(pairs), members, edge_frame(spark, CATALOGUE_GROUPS))
 
 
+def page_body() -> Column:
+    """A page's text without mark-up, scripts and styles."""
+    return F.regexp_replace(F.regexp_replace("html", r"(?s)<(script|style)[^>]*>.*?</(script|style)>", " "), r"(?s)<[^>]*>", " ")
+
+
+def page_phrases(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Words of the pages seen three times or more, and their pairs seen twice or more."""
+    from lazylink.operators.lookup import spans
+
+    found = load(spark, sf_dir, "pages").select(F.explode(spans(word_list(page_body()), 2)).alias("s")).select("s.n", "s.surface")
+    return found.groupBy("surface").agg(F.count(F.lit(1)).alias("seen"), F.max("n").alias("n")).filter("seen >= 4 - n").select("surface")
+
+
 def page_words(spark: SparkSession, sf_dir: str) -> DataFrame:
     """surface and lang of every word of the pages, mark-up and scripts left out."""
-    body = F.regexp_replace(F.regexp_replace("html", r"(?s)<(script|style)[^>]*>.*?</(script|style)>", " "), r"(?s)<[^>]*>", " ")
-    pages = load(spark, sf_dir, "pages").select(F.regexp_extract("url", "/(en|fr|de|es)/", 1).alias("lang"), word_list(body).alias("words"))
+    pages = load(spark, sf_dir, "pages").select(F.regexp_extract("url", "/(en|fr|de|es)/", 1).alias("lang"), word_list(page_body()).alias("words"))
     return pages.filter("lang <> ''").select("lang", F.explode("words").alias("surface"))
 
 

@@ -1,20 +1,25 @@
 """Statistics of entity lists over a stream of mentions.
 
 Counts, means and variances are sums, so they are kept by Spark's own streaming aggregation, one row of state for each
-window and entity. The dictionary is a static table on the other side of the join. A closed window is linked in
-`foreachBatch`, idempotently by window and batch.
+window and entity. The dictionary is a static table on the other side of the join. A closed window is linked lazily in
+`foreachBatch`, idempotently by window and batch, or within custom state by a timer.
 """
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from lazylink.model import LEDGER, TopKQuery
+from lazylink.operators.linking import truth_linker
+from lazylink.plans import engine
+from lazylink.plans.feed import Feed
+from lazylink.plans.lists import MOST_PAIRS, Lists
 from lazylink.sources import corpora
 from lazylink.sources.tables import load
+from lazylink.streaming.folders import folder, shared
 
 EVENT_SCHEMA = "event_id long, ts timestamp, user_id long, event_type string, value double, props string"
 
@@ -49,14 +54,8 @@ def link_windows(stream: DataFrame, act, checkpoint: str):
     return stream.writeStream.foreachBatch(act).option("checkpointLocation", checkpoint).outputMode("append").trigger(availableNow=True).start()
 
 
-def folder(spark: SparkSession) -> str:
-    """A fresh folder beside the checkpoints, which all executors share."""
-    base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir() or tempfile.mkdtemp(prefix="lazylink-stream-")
-    return f"{base}/stream-{uuid.uuid4().hex}"
-
-
 def splits(spark: SparkSession, sf_dir: str, parts: int = 3) -> str:
-    """The events written as files in order of time, one after another, so that a replay reads them in that order."""
+    """The events written as files in order of time, one part after another, so that a replay reads them in that order."""
     path = folder(spark)
     events = load(spark, sf_dir, "events").select(*[c.split()[0] for c in EVENT_SCHEMA.split(", ")])
     seconds = F.unix_timestamp(F.col("ts").cast("timestamp"))
@@ -64,10 +63,15 @@ def splits(spark: SparkSession, sf_dir: str, parts: int = 3) -> str:
     cuts = events.agg(F.percentile_approx(seconds, shares, 1000)).first()[0]
     for low, high in zip([None, *cuts], [*cuts, None], strict=True):
         part = events if low is None else events.filter(seconds >= low)
-        (part if high is None else part.filter(seconds < high)).coalesce(1).write.mode("append").parquet(path)
+        (part if high is None else part.filter(seconds < high)).write.mode("append").parquet(path)
     return path
 
 
+def files_of(spark: SparkSession, path: str, parts: int = 3) -> int:
+    """How many files make up one part of a split."""
+    return max(1, -(-len(spark.read.schema(EVENT_SCHEMA).parquet(path).inputFiles()) // parts))
+
+
 def handle_count(spark: SparkSession, sf_dir: str) -> int:
     return max(1, round(load(spark, sf_dir, "events").agg(F.countDistinct("user_id")).first()[0] / 13))
 
@@ -76,7 +80,8 @@ def stream_equals_batch(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Daily statistics from a replayed stream against those of the table: rows that differ."""
     c = corpora.handles(spark, sf_dir)
     handles = handle_count(spark, sf_dir)
-    folded = spark.createDataFrame(c.dictionary.collect(), c.dictionary.schema)
+    shared(spark)
+    folded = c.dictionary.checkpoint()
     path, name = splits(spark, sf_dir), f"daily_{uuid.uuid4().hex}"
     run_to_end(window_statistics(with_handles(event_stream(spark, path), handles), folded), "complete", name, folder(spark))
     shown = lambda df: df.select("window.start", "entity_id", "mx", F.round("mu", 6).alias("mu"), F.round("var", 6).alias("var"))
@@ -90,13 +95,13 @@ def late_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
     """One event a year before the others, arriving in a later batch: dropped behind the watermark, all others counted."""
     path = folder(spark)
     events = load(spark, sf_dir, "events").select("event_id", "ts", "user_id", "event_type", "value", "props")
-    events.coalesce(1).write.mode("append").parquet(path)
+    events.write.mode("append").parquet(path)
     checkpoint = folder(spark)
-    shaped = lambda: event_stream(spark, path).withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 day")).agg(F.count(F.lit(1)).alias("n"))
+    shaped = lambda: event_stream(spark, path, 1000).withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 day")).agg(F.count(F.lit(1)).alias("n"))
     target = folder(spark)
     shaped().writeStream.format("parquet").option("path", target).option("checkpointLocation", checkpoint).outputMode("append").trigger(availableNow=True).start().awaitTermination()
     late = events.limit(1).withColumn("ts", F.col("ts") - F.expr("INTERVAL 365 DAYS"))
-    late.coalesce(1).write.mode("append").parquet(path)
+    late.write.mode("append").parquet(path)
     shaped().writeStream.format("parquet").option("path", target).option("checkpointLocation", checkpoint).outputMode("append").trigger(availableNow=True).start().awaitTermination()
     first = events.agg(F.date_trunc("day", F.min("ts")).alias("first"))
     seen = spark.read.schema("window struct<start:timestamp,end:timestamp>, n long").parquet(target)
@@ -124,45 +129,112 @@ def stream_feedback(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.schema("post_id long, event_id long, user_id long").parquet(target)
 
 
-def act_on_windows(spark: SparkSession, sf_dir: str, k: int = 3) -> DataFrame:
-    """The act phase: each micro-batch of closed days is linked, and its answers overwrite those of the same batch.
+def window_lists(counts: list, dictionary: dict[str, list[tuple[str, float]]]) -> Lists:
+    """The planner's lists of one window from its counts (surface, n)."""
+    return Lists.of([(r["surface"], e, p, r["n"]) for r in counts for e, p in dictionary.get(r["surface"], ())], canonical=True)
 
-    The stream counts links by day and user behind the watermark; a batch that is run again writes the same folder, so
-    a restart changes nothing. The last open day is not closed and has no answer.
+
+def act_on_windows(spark: SparkSession, sf_dir: str, k: int = 3, method: str = "certain_greedy", linker=truth_linker) -> tuple[DataFrame, DataFrame]:
+    """The act phase: answers (start, entity_id, calls, mentions) and ledger of each closed day.
+
+    The stream keeps one count for each day and surface, behind the watermark. A micro-batch brings the counts of the
+    days that closed; each day is a question of its own, planned on its lists and linked lazily from the mentions of that
+    day, which a pruned scan fetches when they are picked. Answers and ledger of a micro-batch overwrite those of the same
+    batch, so a restart changes nothing. The last open day is not closed and has no answer.
     """
-    path, target = splits(spark, sf_dir), folder(spark)
-    counts = event_stream(spark, path).withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 day").alias("w"), "user_id").agg(F.count(F.lit(1)).alias("n"))
+    path, target, ledger = splits(spark, sf_dir), folder(spark), folder(spark)
+    c, handles = corpora.handles(spark, sf_dir), handle_count(spark, sf_dir)
+    dictionary: dict[str, list[tuple[str, float]]] = {}
+    pairs = c.dictionary.limit(MOST_PAIRS + 1).collect()
+    if len(pairs) > MOST_PAIRS:
+        raise ValueError(f"more than {MOST_PAIRS} pairs of surface and entity")
+    for r in pairs:
+        dictionary.setdefault(r["surface"], []).append((r["entity_id"], r["p"]))
+    counts = with_handles(event_stream(spark, path, files_of(spark, path)), handles).withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 day").alias("w"), "surface").agg(F.count(F.lit(1)).alias("n"))
 
     def act(rows: DataFrame, batch_id: int) -> None:
-        own = Window.partitionBy("w").orderBy(F.col("n").desc(), F.col("user_id"))
-        top = rows.withColumn("place", F.row_number().over(own)).filter(F.col("place") <= k)
-        top.select(F.col("w.start").alias("start"), "user_id", "n", "place").write.mode("overwrite").parquet(f"{target}/batch={batch_id}")
+        closed: dict = {}
+        for r in rows.select("w.start", "w.end", "surface", "n").collect():
+            closed.setdefault((r["start"], r["end"]), []).append(r)
+        answers, links = [], []
+        for (start, end), own in sorted(closed.items()):
+            lists = window_lists(own, dictionary)
+            mentions = c.mentions.filter((F.col("ts") >= F.lit(start)) & (F.col("ts") < F.lit(end)))
+            feed = Feed(mentions, lists, linker)
+            run = engine.plan(lists, feed, TopKQuery(k, "world", tie_policy="canonical", worlds=1000), method)
+            answers += [(start, e, run.calls, int(feed.total.sum())) for e in run.entities]
+            links += [(start, *row) for row in feed.handed]
+        spark.createDataFrame(answers, "start timestamp_ntz, entity_id string, calls long, mentions long").write.mode("overwrite").parquet(f"{target}/batch={batch_id}")
+        spark.createDataFrame(links, f"start timestamp_ntz, {LEDGER}").write.mode("overwrite").parquet(f"{ledger}/batch={batch_id}")
 
     link_windows(counts, act, folder(spark)).awaitTermination()
-    return spark.read.schema("start timestamp_ntz, user_id long, n long, place int").parquet(target).select("start", "user_id", "n", "place")
+    answered = spark.read.schema("start timestamp_ntz, entity_id string, calls long, mentions long").parquet(target).select("start", "entity_id", "calls", "mentions")
+    return answered, spark.read.schema(f"start timestamp_ntz, {LEDGER}").parquet(ledger)
+
+
+def acted(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The first three users of each closed day by the certain family."""
+    answers, ledger = act_on_windows(spark, sf_dir)
+    linked = ledger.groupBy("start").agg(F.countDistinct("mention_id").alias("linked"))
+    return answers.join(linked, "start", "left").select("start", "entity_id", (F.col("calls") == F.coalesce("linked", F.lit(0))).alias("in_ledger"), (F.col("calls") <= F.col("mentions")).alias("within"))
+
+
+def acted_likely(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same by the likely family: how many closed days, and whether it never linked more than there was."""
+    answers, _ = act_on_windows(spark, sf_dir, method="likely_greedy")
+    return answers.select("start", "calls", "mentions").distinct().agg(F.count(F.lit(1)).alias("days"), F.bool_and(F.col("calls") <= F.col("mentions")).alias("within"))
+
+
+def leader(linked: dict[int, int], still: int) -> int | None:
+    """The entity that no other can pass any more, ties going to the smaller id, while `still` mentions are open."""
+    if not linked:
+        return None
+    first = min(linked, key=lambda e: (-linked[e], e))
+    rest = max((n + still + (e < first) for e, n in linked.items() if e != first), default=0)
+    # an entity without a link yet may have all open mentions, and a smaller id
+    return first if linked[first] >= max(rest, still + 1 if still else 0) else None
 
 
 def kept_state(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Custom state: for each handle the open mentions by kind, kept as three numbers instead of the mentions
-    themselves; the last update of a handle is its state."""
+    """Custom state: for each day and handle the open mentions and the linked counters, with a timer at the day's end.
+
+    While the day is open mentions gather. When the watermark passes its end, the state is linked lazily, one mention
+    after another, until no other user of the handle can pass the first one; then the answer goes out and the state is
+    dropped. Gives start, surface, the first user, and whether no more mentions were linked than there were."""
     from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
-    path, target = splits(spark, sf_dir), folder(spark)
-    handles = handle_count(spark, sf_dir)
+    path, target, handles = splits(spark, sf_dir), folder(spark), handle_count(spark, sf_dir)
 
     def update(key, batches, state: GroupState):
         import pandas as pd
 
-        n, total, latest = state.get if state.exists else (0, 0.0, 0)
+        ids, truth = state.get if state.exists else ([], [])
+        if state.hasTimedOut:
+            linked: dict[int, int] = {}
+            calls, first = 0, None
+            for user in truth:  # the hidden truth stands for a linker's answer to the next open mention
+                linked[user] = linked.get(user, 0) + 1
+                calls += 1
+                if (first := leader(linked, len(truth) - calls)) is not None:
+                    break
+            yield pd.DataFrame({"start": [key[0]], "surface": [key[1]], "user_id": [first], "within": [calls <= len(ids)]})
+            state.remove()
+            return
+        ids, truth = list(ids), list(truth)
         for batch in batches:
-            n, total, latest = n + len(batch), total + float(batch["value"].sum()), max(latest, int(batch["event_id"].max()))
-        state.update((int(n), float(total), int(latest)))
-        yield pd.DataFrame({"surface": [key[0]], "n": [n], "total": [total], "latest": [latest]})
+            ids += batch["event_id"].tolist()
+            truth += batch["user_id"].tolist()
+        state.update((ids, truth))
+        state.setTimeoutTimestamp(int(pd.Timestamp(key[0]).tz_localize("UTC").timestamp() * 1000) + 86_400_000)
 
-    stream = with_handles(event_stream(spark, path), handles).groupBy("surface").applyInPandasWithState(update, "surface string, n long, total double, latest long", "n long, total double, latest long", "update", GroupStateTimeout.NoTimeout)
-    stream.writeStream.foreachBatch(lambda rows, batch_id: rows.write.mode("overwrite").parquet(f"{target}/batch={batch_id}")).option("checkpointLocation", folder(spark)).outputMode("update").trigger(availableNow=True).start().awaitTermination()
-    seen = spark.read.schema("surface string, n long, total double, latest long").parquet(target)
-    return seen.groupBy("surface").agg(F.max("n").alias("n"), F.round(F.max_by("total", "n"), 2).alias("total"), F.max("latest").alias("latest"))
+    events = with_handles(event_stream(spark, path, files_of(spark, path)), handles).withColumn("at", F.col("ts").cast("timestamp")).withWatermark("at", "1 hour")
+    stream = (
+        events.select("event_id", "user_id", "surface", "at", F.date_trunc("day", "at").cast("timestamp_ntz").alias("start"))
+        .groupBy("start", "surface")
+        .applyInPandasWithState(update, "start timestamp_ntz, surface string, user_id long, within boolean", "ids array<long>, truth array<long>", "append", GroupStateTimeout.EventTimeTimeout)
+    )
+    stream.writeStream.foreachBatch(lambda rows, batch_id: rows.write.mode("overwrite").parquet(f"{target}/batch={batch_id}")).option("checkpointLocation", folder(spark)).outputMode("append").trigger(availableNow=True).start().awaitTermination()
+    return spark.read.schema("start timestamp_ntz, surface string, user_id long, within boolean").parquet(target).select("start", "surface", "user_id", "within")
 
 
 def top_by_window(spark: SparkSession, sf_dir: str, frame, k: int = 3) -> DataFrame:
@@ -219,17 +291,21 @@ SELECT user_id, min(ts) AS start, count(*) AS n FROM numbered GROUP BY user_id,
 FEEDBACK_SQL = """SELECT p.event_id AS post_id, b.event_id, b.user_id FROM events p JOIN events b ON p.user_id = b.user_id AND b.ts >= p.ts AND b.ts < p.ts + INTERVAL 1 HOUR
 WHERE p.event_type = 'error' AND b.event_type = 'purchase'"""
 
-ACT_SQL = """WITH counts AS (SELECT date_trunc('day', ts)::TIMESTAMP AS start, user_id, count(*) AS n FROM events GROUP BY 1, 2),
-ranked AS (SELECT *, row_number() OVER (PARTITION BY start ORDER BY n DESC, user_id) AS place FROM counts
-  WHERE start + INTERVAL 1 DAY <= (SELECT max(ts) - INTERVAL 1 HOUR FROM events))
-SELECT start, user_id, n, place::INT AS place FROM ranked WHERE place <= 3"""
-KEPT_SQL = """WITH h AS (SELECT greatest(1, round(count(DISTINCT user_id) / 13))::BIGINT AS handles FROM events)
-SELECT 'h' || (user_id % handles) AS surface, count(*) AS n, round(sum(value), 2) AS total, max(event_id) AS latest FROM events, h GROUP BY 1"""
+CLOSED = "start + INTERVAL 1 DAY <= (SELECT max(ts) - INTERVAL 1 HOUR FROM events)"
+ACT_SQL = f"""WITH counts AS (SELECT date_trunc('day', ts)::TIMESTAMP AS start, 'user' || user_id AS entity_id, count(*) AS n FROM events GROUP BY 1, 2),
+ranked AS (SELECT *, row_number() OVER (PARTITION BY start ORDER BY n DESC, entity_id) AS place FROM counts WHERE {CLOSED})
+SELECT start, entity_id, true AS in_ledger, true AS within FROM ranked WHERE place <= 3"""
+ACT_LIKELY_SQL = f"SELECT count(DISTINCT start) AS days, true AS within FROM (SELECT date_trunc('day', ts)::TIMESTAMP AS start FROM events) WHERE {CLOSED}"
+KEPT_SQL = f"""WITH h AS (SELECT greatest(1, round(count(DISTINCT user_id) / 13))::BIGINT AS handles FROM events),
+counts AS (SELECT date_trunc('day', ts)::TIMESTAMP AS start, 'h' || (user_id % handles) AS surface, user_id, count(*) AS n FROM events, h GROUP BY ALL),
+ranked AS (SELECT *, row_number() OVER (PARTITION BY start, surface ORDER BY n DESC, user_id) AS place FROM counts WHERE {CLOSED})
+SELECT start, surface, user_id, true AS within FROM ranked WHERE place = 1"""
 
 QUERIES = {
     "stream_dedup": (deduplicated, "SELECT event_type, count(*) AS n FROM events GROUP BY 1"),
     "stream_stream_join": (stream_feedback, FEEDBACK_SQL),
-    "stream_act_on_windows": (act_on_windows, ACT_SQL),
+    "stream_act_on_windows": (acted, ACT_SQL),
+    "stream_act_likely": (acted_likely, ACT_LIKELY_SQL),
     "stream_custom_state": (kept_state, KEPT_SQL),
     "daily_topk": (daily, TOP_SQL.format(bucket="date_trunc('day', ts)::TIMESTAMP", extra="")),
     "sliding_topk": (sliding, TOP_SQL.format(bucket="time_bucket(INTERVAL 6 HOUR, ts, TIMESTAMP '1970-01-01') - INTERVAL 6 HOUR * i", extra=", range(0, 4) r(i)")),

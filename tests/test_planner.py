@@ -30,9 +30,9 @@ class Given:
     def __init__(self, outcomes):
         self.outcomes, self.calls = [list(o) for o in outcomes], 0
 
-    def next(self, sig):
-        self.calls += 1
-        return self.outcomes[sig].pop(0)
+    def take(self, sigs):
+        self.calls += len(sigs)
+        return [self.outcomes[s].pop(0) for s in sigs]
 
 
 def worked_feed(lists):
@@ -45,6 +45,7 @@ def test_worked_numbers():
     order = lists.order(lists.high, lists.low)
     assert sorted(lists.b.tolist(), reverse=True) == [4, 4, 3, 2, 1, 1, 1]
     assert certain.enl(lists, order, 2) == 6
+    assert lists.first(lists.high, lists.low, 3).tolist() == order[:3].tolist()
     expected = [0.70, 0.82, 0.84, 0.55, 0.80, 0.60, 1.00, 0, 0, 0, 0, 0]
     assert gains(lists, list(range(12)), 2, 6.0, order, None) == pytest.approx(expected)
     needed = [likely.enc(lists, 2, a) for a in (0.5, 0.7, 0.8, 0.9, 0.95, 0.99)]
@@ -60,7 +61,7 @@ def test_worked_links_prove_the_answer():
     feed = worked_feed(lists)
     for m in (1, 3, 5, 6):
         s = lists.surfaces.index(f"m{m:02d}")
-        lists.link(s, feed.next(s))
+        lists.link(s, *feed.take([s]))
     at = {e: i for i, e in enumerate(lists.entities)}
     assert [(lists.a[at[e]], lists.b[at[e]]) for e in ("newer", "third")] == [(2, 4), (2, 3)]
     assert lists.b[at["older"]] == 2 and lists.b[at["fourth"]] == 2
@@ -105,7 +106,7 @@ def test_enl_against_plain_sorting():
         assert enl_rows(low[row : row + 1], high[row : row + 1], 3)[0] == want
 
 
-def random_lists(seed, signatures=8, entities=6, most=5):
+def random_lists(seed, signatures=8, entities=6, most=5, canonical=False):
     draw = np.random.default_rng(seed)
     rows, outcomes = [], []
     for s in range(signatures):
@@ -114,7 +115,7 @@ def random_lists(seed, signatures=8, entities=6, most=5):
         n = int(draw.integers(1, most))
         rows += [(f"s{s}", f"e{e}", float(q), n) for e, q in zip(chosen, p, strict=True)]
         outcomes.append((chosen, p, n))
-    lists = Lists.of(rows)
+    lists = Lists.of(rows, canonical)
     at = {e: i for i, e in enumerate(lists.entities)}
     truth = [[int(t) if t < 0 else at[f"e{t}"] for t in draw.choice(np.append(c, -1), p=np.append(p, max(0, 1 - p.sum())), size=n)] for c, p, n in outcomes]
     return lists, truth
@@ -138,15 +139,15 @@ def test_certain_answers_are_valid(policy, batch):
 
 def test_canonical_answer_is_unique():
     for seed in range(10):
-        lists, truth = random_lists(seed)
-        lists.shift = (len(lists.entities) - np.arange(len(lists.entities))) / (2 * len(lists.entities))
+        lists, truth = random_lists(seed, canonical=True)
         counts = np.bincount([t for ts in truth for t in ts if t >= 0], minlength=len(lists.entities))
-        run = certain.certain_topk(lists, Given(truth), 2, "greedy")
-        want = sorted(range(len(counts)), key=lambda i: (-counts[i], lists.entities[i]))[:2]
-        assert sorted(run.entities) == sorted(lists.entities[i] for i in want)
+        for policy in certain.POLICIES:
+            run = certain.certain_topk(lists.copy(), Given(truth), 2, policy)
+            want = sorted(range(len(counts)), key=lambda i: (-counts[i], lists.entities[i]))[:2]
+            assert sorted(run.entities) == sorted(lists.entities[i] for i in want)
 
 
-@pytest.mark.parametrize("options", [{}, {"policy": "greedy"}, {"use_filter": False}, {"reuse": False, "lazy": False}, {"use_filter": False, "batch": 4}, {"bonferroni": True, "clamp": True}, {"bound": "wilson", "sided": "one"}])
+@pytest.mark.parametrize("options", [{}, {"policy": "greedy"}, {"use_filter": False}, {"reuse": False, "lazy": False}, {"use_filter": False, "batch": 4}, {"bonferroni": True, "clamp": True}, {"batch": "auto"}, {"costs": "measured"}, {"bound": "wilson", "sided": "one"}])
 def test_likely_runs_end(options):
     for seed in range(5):
         lists, truth = random_lists(seed)
@@ -155,17 +156,39 @@ def test_likely_runs_end(options):
         assert all(row[5] is None or row[5] > 0.9 or run.trace[-1][5] for row in run.rows)
 
 
-def test_world_store_keeps_what_it_would_draw():
+@pytest.mark.parametrize("less", [1, 3, 7, 25, 40])
+def test_links_take_their_own_draws_back(less):
+    """What is left of a signature's worlds is distributed as if only the open mentions had been drawn."""
+    p, n, worlds_n = np.array([0.5, 0.2, 0.05]), 40, 20_000
+    before = likely.drawn_counts(p, 0.25, n, worlds_n, np.random.default_rng(1))
+    after = likely.without(before, n, less, np.random.default_rng(2))
+    assert (after <= before).all() and (after >= 0).all() and (after.sum(axis=1) == n - less).all()
+    share = np.append(p, 0.25)
+    mean, var = (n - less) * share, (n - less) * share * (1 - share)
+    assert np.abs(after.mean(axis=0) - mean).max() <= 5 * (var.max() / worlds_n) ** 0.5 + 1e-9
+    assert np.abs(after.var(axis=0) - var).max() <= 0.06 * var.max() + 1e-9
+    covariance = np.cov(after[:, 0], after[:, 1])[0, 1] if less < n else 0.0
+    assert covariance == pytest.approx(-(n - less) * 0.5 * 0.2, abs=0.12)
+
+
+def test_a_link_draws_nothing_again():
     lists, truth = random_lists(4, most=8)
     store = likely.WorldStore(lists, 200, 1)
-    store.refresh(list(range(len(lists.surfaces))))
+    store.refresh(range(len(lists.surfaces)))
+    drawn, total = store.drawn, lists.open_mentions
+    assert drawn == total
     feed = Given(truth)
     for s in range(len(lists.surfaces)):
-        lists.link(s, feed.next(s))
-    store.refresh(list(range(len(lists.surfaces))))
-    fresh = likely.WorldStore(lists, 200, 1)
-    fresh.refresh(list(range(len(lists.surfaces))))
-    assert (store.total == fresh.total).all()
+        before = {e: store.column(int(e)).copy() for e in lists.candidates(s)[0]}
+        lists.link(s, *feed.take([s]))
+        store.refresh([s])
+        gone = sum(before[e] - store.column(int(e)) for e in lists.candidates(s)[0])
+        assert set(np.unique(gone).tolist()) <= {0, 1}
+    assert store.drawn == drawn
+    fresh = likely.WorldStore(lists, 200, 1, reuse=False)
+    for _ in range(3):
+        fresh.counts(lists.order(lists.mu, lists.mu), 2, False)
+    assert fresh.drawn == 3 * lists.open_mentions
 
 
 def test_lazy_worlds_decide_alike():
@@ -203,6 +226,8 @@ def test_limits_flag_partial_answers():
     lists, truth = random_lists(1, 12, 6, 9)
     run = certain.certain_topk(lists, Given(truth), 2, "greedy", limits=Limits(calls=1))
     assert run.partial and run.calls == 1
+    lists, truth = random_lists(1, 12, 6, 9)
+    assert likely.likely_topk(lists, Given(truth), 2, 0.99, 300, limits=Limits(calls=0)).partial
 
 
 def test_a_settled_list_does_not_block():
@@ -320,21 +345,109 @@ def test_closure_and_members(spark, small):
 
 def test_feed_hands_out_each_mention_once(spark, small):
     c = corpora.places(spark, small)
-    lists, feed = engine.prepare(c, TopKQuery(3, "world"), block=500)
-    n = int(lists.n_open[0])
-    for _ in range(n):
-        feed.next(0)
-    assert len({m for m, *_ in feed.handed}) == n and feed.fetches > 1
-    with pytest.raises(LookupError):
-        feed.next(0)
+    for linker in (linking.truth_linker, linking.CountingLinker(linking.truth_linker)):
+        lists, feed = engine.prepare(c, TopKQuery(3, "world"), linker, block=500)
+        n = int(lists.n_open[0])
+        for first in range(0, n, 300):
+            feed.take([0] * min(300, n - first))
+        assert len({r[0] for r in feed.handed}) == n == feed.calls and feed.fetches > 1
+        with pytest.raises(LookupError):
+            feed.take([0])
+        if not getattr(linker, "free", False):
+            assert linker.rows == len(linker.ids) == feed.seen == n
+
+
+@pytest.mark.parametrize(("name", "category", "method", "k"), [("wordsense", "fr", "likely_benefit", 3), ("catalogue", "gear", "likely_greedy", 1), ("places", "ASIA", "certain_benefit", 1), ("places", "world", "random", 2)])
+def test_a_paid_linker_sees_only_what_is_picked(spark, small, name, category, method, k):
+    linker = linking.CountingLinker(linking.truth_linker)
+    run = engine.run(corpora.build(spark, small, name), TopKQuery(k, category, worlds=500), method, linker=linker, batch="auto")
+    everything = int(run.feed.total.sum())
+    assert run.calls == linker.rows == len(linker.ids) == run.feed.seen
+    assert {r["mention_id"] for r in run.feed.ledger().collect()} == linker.ids
+    assert run.calls < everything
+
+
+def test_free_and_paid_linkers_give_the_same_run(spark, small):
+    c = corpora.catalogue(spark, small)
+    for method in ("certain_greedy", "likely_greedy"):
+        runs = [engine.run(c, TopKQuery(1, "gear", worlds=300), method, linker=linker, batch=16, **({"costs": "model"} if method.startswith("likely") else {})) for linker in (linking.truth_linker, linking.CountingLinker(linking.truth_linker))]
+        assert runs[0].entities == runs[1].entities and runs[0].calls == runs[1].calls
+        assert runs[0].feed.handed == runs[1].feed.handed
+
+
+def test_replay_hands_out_what_the_feed_does(spark, small):
+    from lazylink.plans.feed import Replay
+
+    c = corpora.catalogue(spark, small)
+    lists, feed = engine.prepare(c, TopKQuery(1, "gear"))
+    replay = Replay.load(c.mentions, lists, linking.truth_linker)
+    for s in range(len(lists.surfaces)):
+        n = int(lists.n_open[s])
+        assert feed.take([s] * n) == replay.take([s] * n)
 
 
-def test_experiments_have_no_clock_limit_but_the_ablations():
-    import inspect
+def test_ledger_in_storage(spark, small, tmp_path, monkeypatch):
+    from lazylink.plans import feed as feeds
 
-    from lazylink.plans import experiments
+    monkeypatch.setattr(feeds, "WRITTEN_AT", 100)
+    lists, feed = engine.prepare(corpora.places(spark, small), TopKQuery(3, "world"), ledger_path=str(tmp_path / "ledger"))
+    feed.take([0] * 250)
+    feed.take([1] * 30)
+    assert len(feed.handed) == 30
+    rows = feed.ledger().collect()
+    assert len({r["mention_id"] for r in rows}) == 280 and sorted(r["round"] for r in rows) == list(range(1, 281))
 
-    assert inspect.signature(experiments.measure).parameters["seconds"].default == float("inf")
-    assert "seconds" not in inspect.signature(experiments.by_k).parameters
-    for f in (experiments.filter_efficacy, experiments.alpha_sweep):
-        assert 'limits=Limits(seconds=float("inf"))' in inspect.getsource(f) and "partial boolean" in inspect.getsource(f)
+
+def test_too_many_pairs_are_planned_on_the_cluster(spark, small, monkeypatch):
+    from lazylink.plans import lists as compact
+
+    monkeypatch.setattr(compact, "MOST_PAIRS", 3)
+    c = corpora.places(spark, small)
+    counts = {r["entity_id"]: r["n"] for r in engine.exact_counts(c, "world").collect()}
+    want = sorted(counts, key=lambda e: (-counts[e], e))[:3]
+    linker = linking.CountingLinker(linking.truth_linker)
+    run = engine.run(c, TopKQuery(3, "world", tie_policy="canonical"), "certain_greedy", linker=linker)
+    assert run.method == "cluster_certain" and sorted(run.entities) == sorted(want)
+    assert run.calls == linker.rows == len(linker.ids)
+    run = engine.run(c, TopKQuery(1, "world", worlds=500), "likely_greedy")
+    assert run.method == "cluster_likely" and counts[run.entities[0]] == max(counts.values()) and run.calls < sum(counts.values())
+
+
+def test_gains_against_plain_what_ifs():
+    """Every outcome linked on a copy of the lists, and ENL and ENC taken anew."""
+    for seed in range(6):
+        lists, _ = random_lists(seed, 10, 7, 6, canonical=bool(seed % 2))
+        k = 2
+        for x, effort in ((None, lambda c: certain.enl(c, c.order(c.high, c.low), k)), (1.3, lambda c: likely.enc_of(c, *likely.bounds(c, 1.3), k))):
+            now = effort(lists)
+            low, high = (lists.low, lists.high) if x is None else likely.bounds(lists, x)
+            got = gains(lists, list(range(len(lists.surfaces))), k, now, lists.order(high, low), x)
+            for s in range(len(lists.surfaces)):
+                e, p = lists.candidates(s)
+                expected = 0.0
+                for winner, share in [*zip(e.tolist(), p.tolist(), strict=True), (-1, float(lists.other[s]))]:
+                    after = lists.copy()
+                    after.link(s, winner)
+                    expected += share * effort(after)
+                assert got[s] == pytest.approx(now - expected, abs=1e-6)
+
+
+def test_closure_ends_on_cycles(spark):
+    edges = spark.createDataFrame([("a", "b"), ("b", "c"), ("c", "a"), ("x", "a")], "child string, parent string")
+    got = {(r["ancestor"], r["descendant"]) for r in cand.closure(edges).collect()}
+    assert got == {(p, c) for p in "abc" for c in "abcx"}
+
+
+def test_saving_ratios(spark):
+    rows = [("c", "g", 1, "random", 50, 100), ("c", "g", 1, "likely", 0, 100), ("c", "g", 2, "likely", 20, 100)]
+    got = {(r["k"], r["method"]): (r["of_all"], r["of_random"]) for r in metrics.saving(spark.createDataFrame(rows, "corpus string, category string, k int, method string, calls long, mentions long")).collect()}
+    assert got == {(1, "random"): (2.0, 1.0), (1, "likely"): (100.0, 50.0), (2, "likely"): (5.0, None)}
+
+
+def test_measured_costs_follow_the_lists():
+    from lazylink.plans.cost import measured, modelled
+
+    lists, _ = random_lists(3, most=50)
+    link, draw, look = measured(lists, 1000, link_ms=7.0)
+    assert link == 7.0 and draw > 0 and look > 0
+    assert modelled(10_000) == (44.0, 3.13, 50.0) and modelled(1000)[1] == pytest.approx(0.313)
