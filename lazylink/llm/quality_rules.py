@@ -115,6 +115,17 @@ def js_distance(p: Column, q: Column) -> Column:
     return F.when((total(p) > 0) & (total(q) > 0), F.sqrt(F.greatest(summed, F.lit(0.0))))
 
 
+def language_references(docs: DataFrame, text_col: str = "text", lang_col: str = "lang") -> DataFrame:
+    """One row: for each language the summed histograms `char_<lang>` and `word_<lang>` of all documents marked so.
+
+    Partial sums leave each task, so the corpus is reduced to a row of fixed size.
+    """
+    rows = tokenised(docs.select(F.col(lang_col).alias("lang"), F.col(text_col).alias("text")).filter(F.col("lang").isin(list(COMMON_WORDS))))
+    n_symbols = F.length(F.regexp_replace(F.col("body"), "[^#*$%&|<>]+", ""))
+    rows = rows.select("lang", F.size("words").cast("long").alias("n"), char_histogram(F.col("body"), F.length(F.array_join("words", "")), n_symbols).alias("chars"), listed_counts(F.col("words")).alias("listed"))
+    return summed_references(rows)
+
+
 def summed_references(rows: DataFrame) -> DataFrame:
     """The references from lang, n (words), chars and listed of each document."""
     rows = rows.groupBy("lang").agg(F.sum("n").alias("n"), *[F.sum(F.col("chars")[i]).alias(f"c{i}") for i in range(7)], *[F.sum(F.col("listed")[i]).alias(f"w{i}") for i in range(len(LISTED))])
@@ -141,16 +152,19 @@ def featured(docs: DataFrame, own: list[str], text_col: str) -> DataFrame:
 def judged(docs: DataFrame, own: list[str], references: DataFrame | None, rule: DivergenceRule, text_col: str) -> DataFrame:
     """@row (the columns `own`), and all that `judge` adds, each name after an @.
 
-    Without references the features are kept in the shared folder, so that the texts are read once: the references
-    are sums over them, and the verdicts need nothing else."""
+    The references are sums over all texts. Where `own` leaves the text out, the features are small and are written to
+    the shared folder, so that no text is read twice; else the texts are read again, since writing them out would cost
+    more disk than the counts for the references cost time."""
     own = [*own, *({"lang"} - set(own))]
     rows = featured(docs, own, text_col)
-    if references is None:
+    if references is None and text_col not in own:
         path = scratch(docs.sparkSession, "features")
         rows.withColumn("@lang", F.col("@row").getField("lang")).write.parquet(path)
         rows = docs.sparkSession.read.parquet(path)
         known = rows.select(F.col("@lang").alias("lang"), F.col("@n_words").alias("n"), F.col("@chars").alias("chars"), F.col("@listed").alias("listed"))
         references = summed_references(known.filter(F.col("lang").isin(list(COMMON_WORDS))))
+    elif references is None:
+        references = language_references(docs, text_col)
     rows = rows.join(F.broadcast(references), F.lit(True), "left")
     char_d = F.least(*[js_distance(F.col("@chars"), F.col(f"char_{x}")) for x in COMMON_WORDS])
     # a reference without common words says nothing about words
