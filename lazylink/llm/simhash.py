@@ -184,6 +184,8 @@ BANDS, BAND = 16, 2
 NEXT = 8
 #: Members in a block of a crowded band.
 BLOCK = 1024
+#: Ids of texts to compare that are sent to every task.
+MOST_SENT = 2_000_000
 
 
 #: A sketch of a pair of similarity 0.8 estimates less than 0.6 for 1 in 10 million such pairs, and at least 0.97 for 2 in
@@ -191,6 +193,25 @@ BLOCK = 1024
 BELOW, ABOVE = 0.2, 0.17
 
 
+def needed_texts(texts: DataFrame, needed: DataFrame) -> DataFrame:
+    """The rows of `texts` (doc_id, text) whose id is among `needed` (doc_id, distinct). Up to `MOST_SENT` ids go to
+    every task, so that no text is moved that is not needed; beyond, texts and ids meet by a shuffle."""
+    needed = needed.checkpoint()
+    few = needed.count() <= MOST_SENT
+    return texts.join(F.broadcast(needed) if few else needed, "doc_id", "left_semi")
+
+
+def shingle_sets(texts: DataFrame, shingle: int) -> DataFrame:
+    """doc_id and shingles, the sorted distinct hashes of the text's shingles as bytes."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in slices(batches, 4 << 20):
+            sets = pa.array([np.unique(shingle_hashes(x, shingle)).tobytes() for x in utf8(batch.column("text"))], pa.binary())
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), sets], names=["doc_id", "shingles"])
+
+    return texts.select("doc_id", "text").mapInArrow(run, "doc_id long, shingles binary")
+
+
 def similar_edges(classes: DataFrame, texts: DataFrame, similarity: float, shingle: int) -> tuple[DataFrame, DataFrame]:
     """Edges (a, b) between classes (cid, sketch) that share at least that part of their shingles, and the members
     (cid, band, key) of crowded bands, where only some pairs were tried. Sketches settle the clear cases; for the others
@@ -222,13 +243,20 @@ def similar_edges(classes: DataFrame, texts: DataFrame, similarity: float, shing
 
     def exact(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            sets = [[set(shingle_hashes(t, shingle).tolist()) for t in utf8(batch.column(c))] for c in ("x", "y")]
-            keep = pa.array([len(x & y) >= similarity * len(x | y) for x, y in zip(*sets, strict=True)], pa.bool_())
+            keep = []
+            for x, y in zip(batch.column("x"), batch.column("y"), strict=True):
+                x, y = np.frombuffer(x.as_buffer(), np.uint64), np.frombuffer(y.as_buffer(), np.uint64)
+                both = len(np.intersect1d(x, y, assume_unique=True))
+                keep.append(both >= similarity * (len(x) + len(y) - both))
+            keep = pa.array(keep, pa.bool_())
             yield pa.RecordBatch.from_arrays([batch.column("a").filter(keep), batch.column("b").filter(keep)], names=["a", "b"])
 
     # two longs and a flag for each pair of estimated similarity; kept, since two ways go on from here
     likely = both.select("a", "b", "x", "y").mapInArrow(run, "a long, b long, sure boolean").checkpoint()
-    close = likely.filter("not sure").join(texts.select(F.col("doc_id").alias("a"), F.col("text").alias("x")), "a").join(texts.select(F.col("doc_id").alias("b"), F.col("text").alias("y")), "b")
+    unsure = likely.filter("not sure").select("a", "b")
+    ids = unsure.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
+    sets = shingle_sets(needed_texts(texts, ids), shingle).checkpoint()
+    close = unsure.join(sets.select(F.col("doc_id").alias("a"), F.col("shingles").alias("x")), "a").join(sets.select(F.col("doc_id").alias("b"), F.col("shingles").alias("y")), "b")
     return likely.filter("sure").select("a", "b").union(close.select("a", "b", "x", "y").mapInArrow(exact, "a long, b long")), crowded.select("cid", "band", "key")
 
 
@@ -302,13 +330,8 @@ def crowded_edges(crowded: DataFrame, roots: DataFrame, classes: DataFrame, text
             has[places[a]] = False
         return pa.table([pa.array([x[n] for x in found], pa.int64()) for n in (0, 1)], names=["a", "b"])
 
-    def shingles(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in slices(batches, 4 << 20):
-            sets = pa.array([np.unique(shingle_hashes(x, shingle)).tobytes() for x in utf8(batch.column("text"))], pa.binary())
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), sets], names=["doc_id", "shingles"])
-
     close = dealt.groupBy(*group).applyInArrow(estimate, schema).checkpoint()
-    sets = texts.join(close.select(F.col("cid").alias("doc_id")).distinct(), "doc_id", "left_semi").select("doc_id", "text").mapInArrow(shingles, "doc_id long, shingles binary")
+    sets = shingle_sets(needed_texts(texts, close.select(F.col("cid").alias("doc_id")).distinct()), shingle)
     return close.join(sets.withColumnRenamed("doc_id", "cid"), "cid").groupBy(*group).applyInArrow(compare, "a long, b long")
 
 
