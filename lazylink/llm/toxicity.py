@@ -19,12 +19,15 @@ from lazylink.llm.labelled import labelled_sample, sigmoid
 
 SIZES = (3, 4, 5)
 BUCKET_BITS, FILTER_BITS = 20, 16
+#: Tasks that share the sample; each sends the driver one table of bucket counts.
+MOST_TASKS = 64
 U64 = np.uint64
 
 
 @dataclass(frozen=True)
 class Training:
-    """Bounds and weights of the fit: documents of each class, n-grams kept, documents that an n-gram must be in."""
+    """Bounds and weights of the fit: documents of each class in the sample, n-grams kept, and documents of the sample
+    that an n-gram must be in (rarer ones tell the training documents apart and nothing else)."""
 
     most_of_class: int = 6000
     features: int = 4096
@@ -126,7 +129,7 @@ def fit(docs: DataFrame, labels: DataFrame, label: str = "toxic", mod: int = 5,
     the chosen n-grams of each document. What reaches the driver is bounded by the numbers of `Training`.
     """
     ensure_checkpoint_dir(docs.sparkSession)
-    sample = labelled_sample(docs, labels, label, mod, held_out, training.most_of_class, True).repartition(8).checkpoint()
+    sample = labelled_sample(docs, labels, label, mod, held_out, training.most_of_class, True).repartition(min(MOST_TASKS, docs.sparkSession.sparkContext.defaultParallelism)).checkpoint()
     totals = {r["label"]: r["count"] for r in sample.groupBy("label").count().collect()}
     n = (totals.get(1, 0), totals.get(0, 0))
     if not all(n):
