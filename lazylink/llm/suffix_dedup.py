@@ -43,7 +43,10 @@ CROWDED = 256
 #: Longest run of windows in one phrase, and longest stretch of one text that is parsed at once.
 LONGEST_RUN, STRETCH = 4096, 1 << 19
 #: Phrases that a task gathers before it sends them.
-GATHERED = 700_000
+GATHERED = 480_000
+#: Bytes of the table whose phrases, or whose documents, make up a bucket; and from which on a plan's size means that
+#: Spark knows none.
+BUCKET_BYTES, UNKNOWN = 24 << 20, 1 << 60
 REPEATS, OPEN, SPREAD = 1, 2, 3
 LAST_ID = np.iinfo(np.int64).max
 U64 = np.uint64
@@ -137,6 +140,8 @@ class Phrases:
 
 def parse(texts: list[bytes], both: tuple[Rolling, Rolling], first_row: int = 0) -> Phrases:
     """The parse of some texts; a text longer than STRETCH is parsed in overlapping stretches."""
+    import xxhash
+
     pieces = [(r, at, x[at : at + STRETCH + WINDOW - 1]) for r, x in enumerate(texts) for at in range(0, max(1, len(x) - WINDOW + 1), STRETCH) if len(x) >= WINDOW]
     if not pieces:
         e = np.zeros(0, np.int64)
@@ -163,7 +168,8 @@ def parse(texts: list[bytes], both: tuple[Rolling, Rolling], first_row: int = 0)
         after = marks[np.searchsorted(marks, starts, "right")]
     prefix = both[1].prefix(data)
     last = after + WINDOW - 1
-    digest = scrambled(both[1].of(prefix, starts, last) ^ scrambled((last - starts).astype(U64)))
+    whole, spans = memoryview(data), zip(starts.tolist(), last.tolist(), strict=True)
+    digest = np.fromiter((xxhash.xxh3_64_intdigest(whole[a:b]) for a, b in spans), U64, len(starts))
     piece = np.searchsorted(ends, starts, "right")
     rows, offsets = np.array([p[0] for p in pieces]), np.array([p[1] for p in pieces])
     near = beside(grams, least, starts, after, (ends - lengths)[piece], ends[piece], both[1], prefix)
@@ -277,7 +283,10 @@ def parse_task(trigger_buckets: int, doc_buckets: int, crowded: int = CROWDED):
     """Step 1. Rows with key >= 0 go to a trigger bucket; -1 - b is the document bucket b, for what is already known."""
 
     def send(parts: list[Phrases], ids: np.ndarray, sums: np.ndarray) -> Iterator[pa.RecordBatch]:
-        later, p, own, rank = settle(Phrases.joined(parts), ids, sums)
+        gathered = Phrases.joined(parts)
+        parts.clear()
+        later, p, own, rank = settle(gathered, ids, sums)
+        del gathered
         apart = ~later & (rank >= crowded)
         known = later | apart
         state = np.where(later, REPEATS, SPREAD)[known]
@@ -515,6 +524,12 @@ def cut_task(with_text: bool):
     return run
 
 
+def table_bytes(rows: DataFrame) -> int:
+    """Size of a table as its plan knows it from the files; else the bytes of its texts, which takes a scan."""
+    known = int(str(rows._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    return known if known < UNKNOWN else rows.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+
+
 def remove_repeats(docs: DataFrame, with_text: bool = False, partitions: int | None = None, crowded: int = CROWDED, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans (maximal removed runs) and kept_sha256 of every row, with `with_text` also
     `kept`, the remaining bytes.
@@ -524,12 +539,17 @@ def remove_repeats(docs: DataFrame, with_text: bool = False, partitions: int | N
     id never remove bytes from each other. Repeated rows are returned as often as they came. Other columns are not
     read. Texts under 50 bytes are untouched. An empty table gives no rows.
 
+    Phrases count as equal if 48 bits of their trigger's rolling hash and the 64 bits of their digest are; among the
+    phrases of 100 TB (6e12) two different ones agree in both with a chance below 1 in 100 million.
+
     What is shuffled: a compact entry for each phrase (about 18 bytes for 17 bytes of text), the bytes of open phrases,
-    verdicts, and the texts once. Buckets are so many that each holds a small share of a partition.
+    verdicts, and the texts once. A bucket is a group in one Python worker; there are so many that each holds about
+    `BUCKET_BYTES` of the table, however large the corpus is, and at least one for each partition.
     """
-    n = partitions or shuffle_partitions(docs.sparkSession)
-    trigger_buckets, doc_buckets = n + 1, n + 1
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
+    size = table_bytes(rows)
+    n = max(partitions or shuffle_partitions(docs.sparkSession), -(-size // BUCKET_BYTES))
+    trigger_buckets, doc_buckets = n + 1, n + 1
     parsed = rows.mapInArrow(parse_task(trigger_buckets, doc_buckets, crowded), ROW)
     first = parsed.groupBy("key").applyInArrow(meet_task(doc_buckets, crowded), ROW)
     number = F.coalesce(F.col("doc_id"), F.lit(int(LAST_ID)))
