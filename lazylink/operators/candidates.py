@@ -76,14 +76,18 @@ def add_noise(dictionary: DataFrame, level: float = 0.1, seed: int = 7) -> DataF
     return noisy.select("surface", "entity_id", (F.col("q") / total).alias("p"))
 
 
-def selectivity(corpus: Corpus, categories: list[str]) -> DataFrame:
-    """For each category the share of all mentions that have a candidate in it. Mentions are counted by surface once."""
-    spark = corpus.edges.sparkSession
-    wanted = spark.createDataFrame([(c,) for c in categories], "category string")
+def members_by_category(corpus: Corpus, categories: list[str]) -> DataFrame:
+    """category and entity_id of all entities of each category, or of one below it."""
+    wanted = corpus.edges.sparkSession.createDataFrame([(c,) for c in categories], "category string")
     below = closure(corpus.edges).select(F.col("ancestor").alias("category"), F.col("descendant").alias("lowest"))
     inside = F.broadcast(wanted.join(below, "category").union(wanted.select("category", F.col("category"))).distinct())
-    members = corpus.members.withColumnRenamed("category", "lowest").join(inside, "lowest").select("category", "entity_id").distinct()
-    surfaces = corpus.dictionary.join(members, "entity_id").select("category", "surface").distinct()
+    return corpus.members.withColumnRenamed("category", "lowest").join(inside, "lowest").select("category", "entity_id").distinct()
+
+
+def selectivity(corpus: Corpus, categories: list[str]) -> DataFrame:
+    """For each category the share of all mentions that have a candidate in it. Mentions are counted by surface once."""
+    wanted = corpus.edges.sparkSession.createDataFrame([(c,) for c in categories], "category string")
+    surfaces = corpus.dictionary.join(members_by_category(corpus, categories), "entity_id").select("category", "surface").distinct()
     counts = corpus.mentions.groupBy("surface").agg(F.count(F.lit(1)).alias("n"))
     hit = surfaces.join(counts, "surface").groupBy("category").agg(F.sum("n").alias("hit"))
     total = corpus.mentions.agg(F.count(F.lit(1)).alias("total"))

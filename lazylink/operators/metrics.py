@@ -65,6 +65,15 @@ def list_profile(state: DataFrame, top: int = 20) -> DataFrame:
     return first.agg(F.count(F.lit(1)).alias("lists"), F.round(F.avg("mx"), 6).alias("mean_size"), F.round(F.avg(F.sqrt("var")), 6).alias("mean_sigma"))
 
 
+def mean_gap(state: DataFrame, counts: DataFrame, worlds: int, top: int = 20) -> DataFrame:
+    """Mean relative gap, over the first lists by mean, between the mean of the normal model and that over worlds
+    (entity_id, world, n)."""
+    first = state.orderBy(F.col("mu").desc(), "entity_id").limit(top).select("entity_id", "mu", "n_linked")
+    drawn = counts.groupBy("entity_id").agg((F.sum("n") / worlds).alias("drawn"))
+    gap = F.abs(F.coalesce("drawn", F.lit(0.0)) + F.col("n_linked") - F.col("mu")) / F.col("mu")
+    return first.join(drawn, "entity_id", "left").agg(F.count(F.lit(1)).alias("lists"), F.round(F.avg(gap), 6).alias("mean_gap"))
+
+
 def modelled_seconds(calls: DataFrame, measured: float, ms_per_call: float = 44.0) -> DataFrame:
     """What a run would take with a linker of the given latency: nothing ever sleeps."""
     return calls.withColumn("modelled_s", F.round(F.col("el_calls") * (ms_per_call / 1000) + measured, 6))

@@ -340,11 +340,11 @@ MATCH_SQL = """WITH RECURSIVE bodies AS (
 grams AS (SELECT unnest(w) AS surface, 1 AS n FROM bodies UNION ALL SELECT unnest(list_transform(range(1, len(w)), lambda i: w[i] || ' ' || w[i + 1])), 2 FROM bodies),
 surfaces AS (SELECT surface FROM grams GROUP BY surface HAVING count(*) >= 4 - max(n)),
 turns AS (SELECT row_number() OVER () AS t, conv_id * 1000 + turn AS post_id, regexp_extract_all(lower(coalesce(text, '')), '(\\p{L}+)', 1) AS w FROM conversations),
-places AS (SELECT t, unnest(range(1, len(w) + 1)) AS at, w FROM turns),
-runs AS (SELECT t, at, w[at] AS one, CASE WHEN at < len(w) THEN w[at] || ' ' || w[at + 1] END AS two FROM places),
-choice AS (SELECT t, at, CASE WHEN two IN (SELECT surface FROM surfaces) THEN two WHEN one IN (SELECT surface FROM surfaces) THEN one END AS surface, CASE WHEN two IN (SELECT surface FROM surfaces) THEN 2 ELSE 1 END AS step FROM runs),
-walk AS (SELECT t, at, surface, step FROM choice WHERE at = 1 UNION ALL SELECT c.t, c.at, c.surface, c.step FROM walk JOIN choice c ON c.t = walk.t AND c.at = walk.at + walk.step)
-SELECT post_id, (row_number() OVER (PARTITION BY t ORDER BY at) - 1)::INT AS ord, surface FROM walk JOIN turns USING (t) WHERE surface IS NOT NULL"""
+places AS (SELECT t, unnest(range(1, len(w) + 1)) AS pos, w FROM turns),
+runs AS (SELECT t, pos, w[pos] AS one, CASE WHEN pos < len(w) THEN w[pos] || ' ' || w[pos + 1] END AS two FROM places),
+choice AS (SELECT t, pos, CASE WHEN two IN (SELECT surface FROM surfaces) THEN two WHEN one IN (SELECT surface FROM surfaces) THEN one END AS surface, CASE WHEN two IN (SELECT surface FROM surfaces) THEN 2 ELSE 1 END AS step FROM runs),
+walk AS (SELECT t, pos, surface, step FROM choice WHERE pos = 1 UNION ALL SELECT c.t, c.pos, c.surface, c.step FROM walk JOIN choice c ON c.t = walk.t AND c.pos = walk.pos + walk.step)
+SELECT post_id, (row_number() OVER (PARTITION BY t ORDER BY pos) - 1)::INT AS ord, surface FROM walk JOIN turns USING (t) WHERE surface IS NOT NULL"""
 
 
 @operator("op_udtf", MATCH_SQL)
@@ -356,7 +356,7 @@ def _(spark, sf):
 
 
 def register_topk_entities(spark: SparkSession) -> str:
-    """topk_entities(TABLE(state) PARTITION BY category ORDER BY mx DESC, mn DESC, entity_id, k): the first k entity lists
+    """topk_entities(TABLE(state) PARTITION BY category ORDER BY (mx DESC, mn DESC, entity_id), k): the first k entity lists
     of each category of a materialised state, and whether their counters prove the answer. One pass in the order of the
     lists; a partition's rows stream through and k of them are held."""
 
@@ -408,7 +408,7 @@ def _(spark, sf):
     view = f"entity_state_{uuid.uuid4().hex}"
     after.join(folded.select("entity_id", "category").distinct(), "entity_id").select("category", "entity_id", "mn", "mx").createOrReplaceTempView(view)
     name = register_topk_entities(spark)
-    return spark.sql(f"SELECT * FROM {name}(TABLE({view}) PARTITION BY category ORDER BY mx DESC, mn DESC, entity_id, 3)")
+    return spark.sql(f"SELECT * FROM {name}(TABLE({view}) PARTITION BY category ORDER BY (mx DESC, mn DESC, entity_id), 3)")
 
 
 @operator("op_sql_parameters", "SELECT entity_id, n FROM (SELECT p_name || '#' || p_brand AS entity_id, count(*) AS n FROM part GROUP BY 1) ORDER BY n DESC, entity_id LIMIT 5")

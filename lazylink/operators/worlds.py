@@ -17,21 +17,22 @@ from lazylink.model import OTHER
 MOST_ENUMERATED = 1 << 20
 
 
-def cumulated(cands: DataFrame) -> DataFrame:
-    """mention_id and choices: the candidates in id order with the bounds between which a draw means them."""
-    one = Window.partitionBy("mention_id").orderBy("entity_id").rowsBetween(Window.unboundedPreceding, 0)
-    rows = cands.withColumn("high", F.sum("p").over(one))
-    return rows.select("mention_id", "entity_id", (F.col("high") - F.col("p")).alias("low"), "high")
-
-
 def draw(cands: DataFrame, worlds: int, seed: int, uniform: Column | None = None) -> DataFrame:
     """mention_id, world, entity_id of all draws but those of OTHER.
 
-    A draw depends on seed, mention and world only, so it can be made again anywhere instead of being stored.
+    A draw depends on seed, mention and world only, so it can be made again anywhere instead of being stored. Candidates
+    stay nested, in id order: there is one row, and one draw, for each mention and world, whatever the candidates are.
     """
-    ranges = cumulated(cands).withColumn("world", F.explode(F.sequence(F.lit(0), F.lit(worlds - 1))))
-    u = unit_draw(F.lit(seed), F.col("mention_id"), F.col("world")) if uniform is None else uniform
-    return ranges.withColumn("u", u).filter((F.col("u") >= F.col("low")) & (F.col("u") < F.col("high"))).select("mention_id", "world", "entity_id")
+    packed = cands.groupBy("mention_id").agg(F.sort_array(F.collect_list(F.struct("entity_id", "p"))).alias("choices"))
+    rows = packed.withColumn("world", F.explode(F.sequence(F.lit(0), F.lit(worlds - 1))))
+    rows = rows.withColumn("u", unit_draw(F.lit(seed), F.col("mention_id"), F.col("world")) if uniform is None else uniform)
+    start = F.struct(F.lit(0.0).alias("high"), F.lit(None).cast("string").alias("pick"))
+
+    def step(s: Column, c: Column) -> Column:
+        high = s["high"] + c["p"]
+        return F.struct(high.alias("high"), F.when(s["pick"].isNull() & (F.col("u") < high), c["entity_id"]).otherwise(s["pick"]).alias("pick"))
+
+    return rows.select("mention_id", "world", F.aggregate("choices", start, step)["pick"].alias("entity_id")).filter("entity_id is not null")
 
 
 def world_counts(draws: DataFrame, linked: DataFrame | None = None) -> DataFrame:

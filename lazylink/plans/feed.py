@@ -25,6 +25,8 @@ from lazylink.plans.lists import Lists
 WRITTEN_AT = 10_000
 #: Signatures of which a fetch takes the first mentions along.
 TOGETHER = 64
+#: How many times more mentions a fetch brings when linking costs nothing: then they are just names and scores.
+FREE_BLOCK = 16
 
 
 class Feed:
@@ -33,8 +35,8 @@ class Feed:
     def __init__(self, mentions: DataFrame, lists: Lists, linker: Linker, block: int = 4096, threshold: float = 0.5, ledger_path: str | None = None):
         place = F.xxhash64("mention_id").bitwiseAND(F.lit((1 << 52) - 1)) / F.lit(float(1 << 52))
         self.columns, self.mentions = mentions.columns, mentions.withColumn("place", place)
-        self.linker, self.block, self.threshold, self.ledger_path = linker, block, threshold, ledger_path
         self.free = getattr(linker, "free", False)
+        self.linker, self.block, self.threshold, self.ledger_path = linker, block * (FREE_BLOCK if self.free else 1), threshold, ledger_path
         self.surfaces, self.total = lists.surfaces, lists.n_open.copy()
         self.number = {s: i for i, s in enumerate(lists.surfaces)}
         self.entity = {e: i for i, e in enumerate(lists.entities)}
@@ -54,10 +56,12 @@ class Feed:
         frequent signatures that were not asked for yet, since each fetch is a scan."""
         self.fetches += 1
         share = {s: self.block / max(1, int(self.total[s])) for s in sigs}
-        while self.ahead and len(share) < len(sigs) + TOGETHER:
+        each, rest = max(1, self.block // TOGETHER), self.block
+        while self.ahead and rest > 0 and len(share) < len(sigs) + TOGETHER:
             s = self.ahead.popleft()
             if s not in share and s not in self.until:
-                share[s] = max(1, self.block // TOGETHER) / max(1, int(self.total[s]))
+                n = min(int(self.total[s]), rest if self.free else each)
+                share[s], rest = n / max(1, int(self.total[s])), rest - n
         ranges = []
         for s, part in share.items():
             low = self.until.get(s, 0.0)

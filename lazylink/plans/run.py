@@ -11,8 +11,9 @@ from pyspark.sql import DataFrame, SparkSession
 from lazylink.model import ANSWER, TRACE
 from lazylink.plans.lists import Lists
 
-#: Most links between two looks at the stop test when the batch is left to the loop.
-MOST_AT_ONCE = 256
+#: Least and most links between two looks at the stop test when the batch is left to the loop: a request keeps some slots
+#: busy, and no more than a few hundred links are made that may turn out not to be needed.
+LEAST_AT_ONCE, MOST_AT_ONCE = 8, 256
 
 
 @dataclass
@@ -81,7 +82,7 @@ def most_likely_signature(lists: Lists, entity: int) -> int | None:
 
 def at_once(batch: int | str, needed: float) -> int:
     """Links until the next look. Left to the loop ('auto'), a quarter of the links that are still expected."""
-    return int(min(MOST_AT_ONCE, max(1, needed / 4))) if batch == "auto" else int(batch)
+    return int(min(MOST_AT_ONCE, max(LEAST_AT_ONCE, needed / 4))) if batch == "auto" else int(batch)
 
 
 def link_all(lists: Lists, feed, picks: list[int]) -> int:

@@ -601,7 +601,7 @@ def _(spark, sf):
     return engine.run(corpora.worked(spark), TopKQuery(2, "films", tau=0.9, worlds=500), "no_filter").trace_frame(spark)
 
 
-LAZY = (("catalogue", "gear", "likely_greedy", 3), ("places", "world", "certain_greedy", 3), ("wordsense", "fr", "likely_benefit", 5), ("vectors", "all_labels", "likely_greedy", 1))
+LAZY = (("catalogue", "gear", "likely_greedy", 1), ("places", "ASIA", "certain_greedy", 1), ("wordsense", "fr", "likely_benefit", 3), ("vectors", "even", "random", 1))
 
 
 @query("lazy_calls", "SELECT corpus, method, true AS as_reported, true AS no_more_than_all FROM (VALUES " + ", ".join(f"('{c}', '{m}')" for c, _, m, _ in LAZY) + ") v(corpus, method)")
@@ -611,7 +611,7 @@ def _(spark, sf):
     rows = []
     for name, category, method, k in LAZY:
         counted = linking.CountingLinker(linking.truth_linker)
-        run = engine.run(corpora.build(spark, sf, name), TopKQuery(k, category, worlds=500), method, linker=counted, batch="auto", costs="model")
+        run = engine.run(corpora.build(spark, sf, name), TopKQuery(k, category, worlds=500), method, linker=counted, batch="auto")
         ledger = {r["mention_id"] for r in run.feed.ledger().select("mention_id").collect()}
         rows.append((name, method, run.calls == counted.rows == len(counted.ids) and ledger == counted.ids, counted.rows <= int(run.feed.total.sum())))
     return spark.createDataFrame(rows, "corpus string, method string, as_reported boolean, no_more_than_all boolean")
@@ -724,7 +724,7 @@ def _(spark, sf):
     for i, e in enumerate(lists.entities):
         error = 5 * (lists.var[i] / n) ** 0.5 + 1e-9
         drawn = store.column(i)
-        rows.append((e, bool(abs(drawn.mean() - lists.mu[i]) <= error), bool(abs(drawn.var() - lists.var[i]) <= 0.2 * lists.var[i] + 1e-9), abs(there.get(e, 0.0) - lists.mu[i]) <= error))
+        rows.append((e, bool(abs(drawn.mean() - lists.mu[i]) <= error), bool(abs(drawn.var() - lists.var[i]) <= 0.2 * lists.var[i] + 1e-9), bool(abs(there.get(e, 0.0) - lists.mu[i]) <= error)))
     return spark.createDataFrame(rows, "entity_id string, mean_near boolean, spread_near boolean, on_executors_near boolean")
 
 
@@ -826,6 +826,17 @@ def _(spark, sf):
     return metrics.list_profile(c1_state(spark, sf))
 
 
+@query(
+    "list_profile_gap",
+    C4.rstrip()
+    + DRAWS.format(cands=C4_CANDS, n=20, k=3)
+    + """, drawn AS (SELECT entity_id, sum(n) / 20.0::DOUBLE AS drawn FROM counts GROUP BY entity_id)
+    SELECT count(*) AS lists, round(avg(abs(coalesce(drawn, 0) - mu) / mu), 6) AS mean_gap FROM (SELECT * FROM c4_state ORDER BY mu DESC, entity_id LIMIT 20) LEFT JOIN drawn USING (entity_id)""",
+)
+def _(spark, sf):
+    return metrics.mean_gap(engine.initial_state(corpora.places(spark, sf), "world"), places_counts(spark, sf), 20)
+
+
 @query(
     "noise_candidates_md5",
     C1

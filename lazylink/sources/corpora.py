@@ -67,7 +67,9 @@ def page_phrases(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Words of the pages seen three times or more, and their pairs seen twice or more."""
     from lazylink.operators.lookup import spans
 
-    found = load(spark, sf_dir, "pages").select(F.explode(spans(word_list(page_body()), 2)).alias("s")).select("s.n", "s.surface")
+    # the words are a column of their own, or each run would split the page again
+    pages = load(spark, sf_dir, "pages").select(word_list(page_body()).alias("words"))
+    found = pages.select(F.explode(spans(F.col("words"), 2)).alias("s")).select("s.n", "s.surface")
     return found.groupBy("surface").agg(F.count(F.lit(1)).alias("seen"), F.max("n").alias("n")).filter("seen >= 4 - n").select("surface")
 
 

@@ -346,7 +346,7 @@ def test_closure_and_members(spark, small):
 def test_feed_hands_out_each_mention_once(spark, small):
     c = corpora.places(spark, small)
     for linker in (linking.truth_linker, linking.CountingLinker(linking.truth_linker)):
-        lists, feed = engine.prepare(c, TopKQuery(3, "world"), linker, block=500)
+        lists, feed = engine.prepare(c, TopKQuery(3, "world"), linker, block=50)
         n = int(lists.n_open[0])
         for first in range(0, n, 300):
             feed.take([0] * min(300, n - first))

@@ -37,3 +37,33 @@ def test_top_k_is_not_a_sort(spark, small):
 
 def test_fold_is_a_semi_join_on_the_dictionary(spark, small):
     assert "LeftSemi" in plan(cand.fold_dictionary(corpora.catalogue(spark, small), "gear"))
+
+
+def test_bucketed_tables_join_without_moving_rows(spark, small):
+    from lazylink.queries import QUERIES
+
+    text = plan(QUERIES["op_sink_bucketed"](spark, small))
+    assert "SortMergeJoin" in text and "Exchange" not in text.split("Initial Plan")[-1]
+
+
+def test_filter_reads_the_state_once_for_all_confidences(spark, small):
+    from lazylink.operators import stopping
+
+    state = engine.initial_state(corpora.catalogue(spark, small), "gear")
+    one, many = (plan(stopping.filter_tests(state, 3, alphas, 100)).count("Scan parquet") for alphas in ([0.9], [0.5, 0.7, 0.8, 0.9, 0.95]))
+    assert one == many
+
+
+def test_links_are_summed_before_the_dictionary_is_joined(spark, small):
+    from lazylink.operators import state
+
+    folded = cand.fold_dictionary(corpora.catalogue(spark, small), "gear")
+    links = corpora.catalogue(spark, small).mentions.select("surface", F.col("truth").alias("linked_entity"))
+    text = plan(state.deltas_by_surface(links, folded))
+    assert "partial_count(1)" in text and "md5" not in text
+
+
+def test_worlds_are_drawn_once_for_a_mention(spark, small):
+    cands = spark.createDataFrame([(m, e, 0.2) for m in range(5) for e in "abc"], "mention_id long, entity_id string, p double")
+    text = plan(worlds.draw(cands, 10, 1))
+    assert text.count("Generate (") == 1 and "Window" not in text
