@@ -43,7 +43,7 @@ def certain_topk(lists: Lists, feed, k: int, policy: str = "benefit", batch: int
     while True:
         now = time.perf_counter()
         low, high = lists.low, lists.high
-        first = lists.first(high, low, k + 1)
+        first = lists.first(high, low, max(2 * k, k + 1))
         needed = enl_of(low, high, first, k)
         now = clock("stop test", now)
         if needed == 0 or size <= k:
@@ -86,11 +86,11 @@ def choose(lists: Lists, low: np.ndarray, high: np.ndarray, first: np.ndarray, k
         share = lists.n_open[sigs] / lists.n_open[sigs].sum()
         return draw.choice(sigs, size=batch, p=share).tolist()
     if policy == "benefit":
-        near = lists.first(high, low, 2 * k)
+        near = first[: 2 * k]
         settled = np.zeros(len(near), bool)
-        settled[:k] = low[near[:k]] >= rival
+        settled[:k] = low[top] >= rival
         sigs = wanted_signatures(lists, near, settled, strict)
-        if picks := best(lists, sigs, gains(sigs, k, needed, None, high, low), batch):
+        if picks := best(lists, sigs, gains(sigs, k, needed, None, high, low, rival), batch):
             return picks
     extreme = []
     if policy == "raise":
@@ -110,10 +110,10 @@ def choose(lists: Lists, low: np.ndarray, high: np.ndarray, first: np.ndarray, k
 
 def best(lists: Lists, sigs: np.ndarray, score: np.ndarray, batch: int) -> list[int]:
     """The signatures of positive score, best first; ties by the more probable candidate, then the smaller number."""
-    some = np.flatnonzero(score > 1e-12)
-    if not len(some):
+    if not len(sigs) or (most := score.max()) <= 1e-12:
         return []
-    if batch == 1:
-        some = some[score[some] >= score[some].max()]
+    some = np.flatnonzero(score >= most if batch == 1 else score > 1e-12)
+    if len(some) == 1:
+        return [int(sigs[some[0]])]
     likely = np.array([lists.candidates(s)[1].max() for s in sigs[some]])
     return sigs[some[np.lexsort((sigs[some], -likely, -score[some]))]][:batch].tolist()

@@ -8,7 +8,7 @@ arrays on the driver; beyond, `plans/cluster.py` keeps it as tables.
 
 from __future__ import annotations
 
-from dataclasses import dataclass, fields, replace
+from dataclasses import dataclass, field, fields, replace
 
 import numpy as np
 from pyspark.sql import DataFrame
@@ -39,6 +39,7 @@ class Lists:
     shift: np.ndarray  # parts of one mention that settle ties in the canonical policy, else 0
     canonical: bool = False
     open_mentions: int = 0
+    known: dict = field(default_factory=dict)  # signatures of groups of lists that were asked for
 
     @classmethod
     def load(cls, surfaces: DataFrame, folded: DataFrame, canonical: bool = False) -> Lists:
@@ -82,7 +83,7 @@ class Lists:
 
     def copy(self) -> Lists:
         """With own counters; what never changes is shared."""
-        return replace(self, **{f.name: getattr(self, f.name).copy() for f in fields(self) if f.name in ("n_open", "a", "b", "o", "mu", "var")})
+        return replace(self, known={}, **{f.name: getattr(self, f.name).copy() for f in fields(self) if f.name in ("n_open", "a", "b", "o", "mu", "var")})
 
     def candidates(self, sig: int) -> tuple[np.ndarray, np.ndarray]:
         at = slice(self.start[sig], self.start[sig + 1])
@@ -97,6 +98,15 @@ class Lists:
         """Signatures with the entity among their candidates, most probable first."""
         return self.own_sig[self.own_start[entity] : self.own_start[entity + 1]]
 
+    def signatures_of(self, entities: np.ndarray) -> np.ndarray:
+        """Signatures with any of the entities among their candidates, in order."""
+        key = entities.tobytes()
+        if key not in self.known:
+            if len(self.known) > 10_000:
+                self.known.clear()
+            self.known[key] = np.unique(np.concatenate([np.zeros(0, np.int64), *[self.signatures(e) for e in entities]]))
+        return self.known[key]
+
     def open_signatures(self, entity: int) -> np.ndarray:
         own = self.signatures(entity)
         return own[self.n_open[own] > 0]
@@ -130,5 +140,6 @@ class Lists:
         """The first `most` lists of `order`, without sorting the others."""
         if most >= len(high):
             return self.order(high, low)
-        near = np.flatnonzero(high >= np.partition(high, -most)[-most])
-        return near[np.lexsort((near, -low[near], -high[near]))][:most]
+        cut = len(high) - most
+        near = (high >= np.partition(high, cut)[cut]).nonzero()[0]
+        return near[np.lexsort((-low[near], -high[near]))][:most]

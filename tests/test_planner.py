@@ -47,7 +47,7 @@ def test_worked_numbers():
     assert certain.enl(lists, order, 2) == 6
     assert lists.first(lists.high, lists.low, 3).tolist() == order[:3].tolist()
     expected = [0.70, 0.82, 0.84, 0.55, 0.80, 0.60, 1.00, 0, 0, 0, 0, 0]
-    assert gains(lists, list(range(12)), 2, 6.0, order, None) == pytest.approx(expected)
+    assert gains(lists, list(range(12)), 2, 6.0, None) == pytest.approx(expected)
     needed = [likely.enc(lists, 2, a) for a in (0.5, 0.7, 0.8, 0.9, 0.95, 0.99)]
     assert needed == pytest.approx([0.0544, 1.4252, 3.2681, 6.2378, 8.8136, 12], abs=1e-4)
     low, high = likely.bounds(lists, 1.96)
@@ -420,8 +420,7 @@ def test_gains_against_plain_what_ifs():
         k = 2
         for x, effort in ((None, lambda c: certain.enl(c, c.order(c.high, c.low), k)), (1.3, lambda c: likely.enc_of(c, *likely.bounds(c, 1.3), k))):
             now = effort(lists)
-            low, high = (lists.low, lists.high) if x is None else likely.bounds(lists, x)
-            got = gains(lists, list(range(len(lists.surfaces))), k, now, lists.order(high, low), x)
+            got = gains(lists, list(range(len(lists.surfaces))), k, now, x)
             for s in range(len(lists.surfaces)):
                 e, p = lists.candidates(s)
                 expected = 0.0
