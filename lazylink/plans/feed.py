@@ -15,6 +15,7 @@ import time
 from collections import deque
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -73,8 +74,11 @@ class Feed:
         rows = self.mentions.join(F.broadcast(wanted), "surface").filter((F.col("place") >= F.col("low")) & (F.col("place") < F.col("high"))).drop("low", "high")
         if self.free:
             rows = self.linker(rows).select("surface", "place", "mention_id", "raw_entity", F.col("score").cast("double").alias("score"))
-        found = rows.collect()
+        table = rows.toArrow()
+        found = table.to_pylist()
         self.seen += len(found) * self.free
+        if not self.free:
+            self.arrow = table.select(self.columns).schema
         for r in sorted(found, key=lambda r: (r["place"], r["mention_id"])):
             self.waiting.setdefault(self.number[r["surface"]], deque()).append(r)
 
@@ -84,7 +88,9 @@ class Feed:
             return {r["mention_id"]: (r["raw_entity"], r["score"]) for r in rows}
         self.seen += len(rows)
         begin = time.perf_counter()
-        picked = self.spark.createDataFrame([tuple(r[c] for c in self.columns) for r in rows], self.mentions.select(*self.columns).schema)
+        # a small Arrow table becomes a local relation: no job, and no Python worker, hands the mentions over
+        given = pa.Table.from_pylist([{c: r[c] for c in self.columns} for r in rows], schema=self.arrow)
+        picked = self.spark.createDataFrame(given, self.mentions.select(*self.columns).schema)
         linked = self.linker(picked).select("mention_id", "raw_entity", F.col("score").cast("double").alias("score")).collect()
         self.link_seconds += time.perf_counter() - begin
         return {r["mention_id"]: (r["raw_entity"], r["score"]) for r in linked}
