@@ -129,7 +129,7 @@ def fit(docs: DataFrame, labels: DataFrame, label: str = "toxic", mod: int = 5,
     the chosen n-grams of each document. What reaches the driver is bounded by the numbers of `Training`.
     """
     ensure_checkpoint_dir(docs.sparkSession)
-    sample = labelled_sample(docs, labels, label, mod, held_out, training.most_of_class, True).repartition(min(MOST_TASKS, docs.sparkSession.sparkContext.defaultParallelism)).checkpoint()
+    sample = labelled_sample(docs, labels, label, mod, held_out, training.most_of_class).repartition(min(MOST_TASKS, docs.sparkSession.sparkContext.defaultParallelism)).checkpoint()
     totals = {r["label"]: r["count"] for r in sample.groupBy("label").count().collect()}
     n = (totals.get(1, 0), totals.get(0, 0))
     if not all(n):

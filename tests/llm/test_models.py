@@ -147,6 +147,39 @@ def test_ranking_reaches_the_optimum():
     assert got == pytest.approx(truth, abs=0.15)
 
 
+def test_ranking_learns_from_all_pairs_of_all_documents(spark):
+    """Mean, scale, weights and threshold against plain sums over all training documents and all their pairs."""
+    draw = random.Random(8)
+    word = lambda good: draw.choice(["stone", "river", "Garden", "letter."] if draw.random() < (0.6 if good else 0.45) else ["GO!!", "42", "| -", "x" * 45])
+    rows = [(i, " ".join(word(i % 3) for _ in range(draw.randint(1, 30))), int(i % 3 > 0)) for i in range(1, 451)]
+    docs = spark.createDataFrame([r[:2] for r in rows], "doc_id long, text string").repartition(3)
+    labels = spark.createDataFrame([(i, q) for i, _, q in rows], "doc_id long, quality int")
+    training = ranking.Training(penalty=1e-3)
+    model = ranking.fit(ranking.described(docs), labels, training=training)
+    own = [(ranking.features(t.encode()), q) for i, t, q in rows if crc32_text(i) % 3 != 1]
+    plain, good = np.array([f for f, _ in own]), np.array([q for _, q in own], bool)
+    assert model.mean == pytest.approx(plain.mean(axis=0)) and model.scale == pytest.approx(np.maximum(plain.std(axis=0), 1e-3))
+    x = ranking.expanded((plain - model.mean) / model.scale)
+    d = (x[good][:, None] - x[~good]).reshape(-1, x.shape[1])
+    w = np.zeros(x.shape[1])
+    for _ in range(30):
+        p = 1 / (1 + np.exp(d @ w))
+        w -= np.linalg.solve((d * (p * (1 - p))[:, None]).T @ d / len(d) + training.penalty * np.eye(len(w)), -d.T @ p / len(d) + training.penalty * w)
+    unit = 4 / (np.median(x[good] @ w) - np.quantile(x @ w, (~good).mean()))
+    assert model.weights == pytest.approx(w * unit, abs=0.01) and model.threshold == pytest.approx(np.quantile(x @ model.weights, (~good).mean()), abs=1e-6)
+
+
+def test_ranking_quantiles_of_copies(spark, monkeypatch):
+    """Scores in finer and finer bins, also where more documents share a score than are brought to the driver."""
+    monkeypatch.setattr(ranking, "FEW", 4)
+    values = [0.5] * 40 + [i / 7 for i in range(30)]
+    rows = spark.createDataFrame([(i % 2, [v] + [0.0] * 15) for i, v in enumerate(values)], "label int, features array<double>")
+    docs, w = ranking.Documents(rows, np.zeros(16), np.ones(16)), np.append([1.0], np.zeros(31))
+    got = [docs.quantile(w, q, len(values)) for q in (0.0, 0.3, 0.9, 1.0)]
+    assert got == pytest.approx(np.quantile(values, [0.0, 0.3, 0.9, 1.0]), abs=1e-6)
+    assert docs.quantile(w, 0.5, 35, better_only=True) == pytest.approx(np.quantile(values[1::2], 0.5), abs=1e-6)
+
+
 @pytest.mark.parametrize("text", ["One two two\nthree\nthree | x | y!", "Été 12 €\n\n a a a", "x" * 50, "| - |\n| a | b |"])
 def test_ranking_features_are_the_plain_ones(text):
     data, words = text.encode(), text.encode().split()
