@@ -2,6 +2,7 @@
 
 from pyspark.sql import functions as F
 
+from lazylink import queries
 from lazylink.model import TopKQuery
 from lazylink.operators import candidates as cand
 from lazylink.operators import worlds
@@ -67,3 +68,14 @@ def test_worlds_are_drawn_once_for_a_mention(spark, small):
     cands = spark.createDataFrame([(m, e, 0.2) for m in range(5) for e in "abc"], "mention_id long, entity_id string, p double")
     text = plan(worlds.draw(cands, 10, 1))
     assert text.count("Generate (") == 1 and "Window" not in text
+
+
+def test_context_is_counted_once_for_a_post(spark, small, monkeypatch):
+    """Texts are moved once; no words of posts or articles travel with mentions."""
+    plan = queries.QUERIES["el_context"](spark, small)._jdf.queryExecution().executedPlan().toString()
+    # both uses of the moved texts have the same exchange, which is made once at run time
+    assert plan.count("hashpartitioning(post_id") == 2 and "array_intersect" not in plan and "hashpartitioning(mention_id" not in plan
+    monkeypatch.setattr(queries, "MOST_SENT", 0)
+    want = {tuple(r) for r in queries.QUERIES["el_context"](spark, small).collect()}
+    monkeypatch.undo()
+    assert want and {tuple(r) for r in queries.QUERIES["el_context"](spark, small).collect()} == want
