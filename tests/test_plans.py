@@ -9,6 +9,7 @@ from lazylink.operators import worlds
 from lazylink.plans import engine
 from lazylink.sources import corpora
 from lazylink.sources.tables import load
+from lazylink.streaming import folders
 
 
 def plan(df):
@@ -75,7 +76,19 @@ def test_context_is_counted_once_for_a_post(spark, small, monkeypatch):
     plan = queries.QUERIES["el_context"](spark, small)._jdf.queryExecution().executedPlan().toString()
     # both uses of the moved texts have the same exchange, which is made once at run time
     assert plan.count("hashpartitioning(post_id") == 2 and "array_intersect" not in plan and "hashpartitioning(mention_id" not in plan
-    monkeypatch.setattr(queries, "MOST_SENT", 0)
+    monkeypatch.setattr(folders, "MOST_SENT", 0)
     want = {tuple(r) for r in queries.QUERIES["el_context"](spark, small).collect()}
     monkeypatch.undo()
     assert want and {tuple(r) for r in queries.QUERIES["el_context"](spark, small).collect()} == want
+
+
+def test_draws_by_surface_are_the_draws_of_mentions(spark, monkeypatch):
+    """Also of repeated mentions, of surfaces whose shares sum to 1 or not, and of a certain one; nothing is packed for a mention."""
+    folded = spark.createDataFrame([("s", "a", 0.25), ("s", "b", 0.5), ("t", "b", 0.1), ("t", "c", 0.2), ("t", "a", 0.7), ("u", "c", 1.0), ("v", "a", 0.0), ("v", "d", 0.3)], "surface string, entity_id string, p double")
+    mentions = spark.createDataFrame([(m, "stuv"[m % 4]) for m in range(200)] + [(m, "stuv"[m % 4]) for m in range(40)] * 2, "mention_id long, surface string")
+    want = {tuple(r) for r in worlds.world_counts(worlds.draw(cand.candidates(mentions, folded), 30, 9)).collect()}
+    got = worlds.counts_by_surface(mentions, folded, 30, 9)
+    assert {tuple(r) for r in got.collect()} == want and plan(got).lower().count("collect_list") == 0
+    monkeypatch.setattr(folders, "MOST_SENT", 0)
+    monkeypatch.setattr(worlds, "FEW", 0)
+    assert {tuple(r) for r in worlds.counts_by_surface(mentions, folded, 30, 9).collect()} == want
