@@ -335,10 +335,21 @@ def crowded_edges(crowded: DataFrame, roots: DataFrame, classes: DataFrame, text
     return close.join(sets.withColumnRenamed("doc_id", "cid"), "cid").groupBy(*group).applyInArrow(compare, "a long, b long")
 
 
-def similar_roots(classes: DataFrame, texts: DataFrame, similarity: float, shingle: int) -> DataFrame:
-    """node and root of every class (cid, sketch) that is linked to another one."""
+def fingerprint_edges(held: DataFrame) -> DataFrame:
+    """Edges (a, b) between classes (cid, fp; a class may have several) whose fingerprints are equal or differ in at most
+    two bits, by the links of the pigeonring filter; each fingerprint stands for the least class that has it."""
+    least = held.groupBy("fp").agg(F.min("cid").alias("least"))
+    equal = held.join(least, "fp").filter("cid <> least").select(F.col("least").alias("a"), F.col("cid").alias("b"))
+    near = links(least.select("fp")).withColumnsRenamed({"a": "x", "b": "y"})
+    for fp, cid in (("x", "a"), ("y", "b")):
+        near = near.join(least.select(F.col("fp").alias(fp), F.col("least").alias(cid)), fp)
+    return equal.union(near.select("a", "b"))
+
+
+def similar_roots(classes: DataFrame, texts: DataFrame, similarity: float, shingle: int, more: DataFrame | None = None) -> DataFrame:
+    """node and root of every class (cid, sketch) that is linked to another one, by similarity or by an edge of `more`."""
     edges, crowded = similar_edges(classes, texts, similarity, shingle)
-    roots = components(edges)
+    roots = components(edges.union(more) if more else edges)
     if crowded.isEmpty():
         return roots
     again = components(crowded_edges(crowded, roots, classes, texts, similarity, shingle)).select(F.col("node").alias("root"), F.col("root").alias("last"))
@@ -347,9 +358,9 @@ def similar_roots(classes: DataFrame, texts: DataFrame, similarity: float, shing
     return roots.select("node", "root").union(alone).join(again, "root", "left").select("node", F.coalesce("last", "root").alias("root"))
 
 
-def similar_components(docs: DataFrame, similarity: float = 0.8, shingle: int = 5, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def similar_components(docs: DataFrame, similarity: float = 0.8, shingle: int = 5, id_col: str = "doc_id", text_col: str = "text", chains: bool = False) -> DataFrame:
     """doc_id and component_id (the smallest doc_id reachable) over links of texts that share at least `similarity` of
-    their shingles.
+    their shingles; with `chains` also over the links of `near_components`, fingerprints that differ in two bits at most.
 
     At five words and 0.8, fingerprints of similar texts differ in up to 15 bits, more than any key of whole segments
     can carry. Candidates therefore share a band of a min-wise sketch of the shingle hashes; sketches
@@ -361,19 +372,25 @@ def similar_components(docs: DataFrame, similarity: float = 0.8, shingle: int =
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches, 4 << 20):
             hashes = [shingle_hashes(x, shingle) for x in utf8(batch.column("text"))]
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array([sketch(h) for h in hashes], pa.binary())], names=["doc_id", "sketch"])
+            columns = [batch.column("doc_id"), pa.array([sketch(h) for h in hashes], pa.binary())]
+            if chains:
+                columns.append(pa.array(np.array([fingerprint(h) for h in hashes], np.uint64).view(np.int64)))
+            yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "sketch", "fp"][: len(columns)])
 
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    found = rows.mapInArrow(run, "doc_id long, sketch binary").checkpoint()
+    found = rows.mapInArrow(run, "doc_id long, sketch binary" + ", fp long" * chains).checkpoint()
     classes = found.groupBy("sketch").agg(F.min("doc_id").alias("cid"))
     # a class of rows without ids stands alone: without an id it cannot be anyone's representative
-    roots = similar_roots(classes.filter("cid is not null"), rows, similarity, shingle)
+    known = classes.filter("cid is not null")
+    more = fingerprint_edges(found.select("sketch", "fp").distinct().join(known, "sketch").select("cid", "fp").distinct().checkpoint()) if chains else None
+    roots = similar_roots(known, rows, similarity, shingle, more)
     rooted = classes.join(roots, classes.cid == roots.node, "left").select(F.col("sketch").alias("class_sketch"), F.coalesce("root", "cid").alias("component_id"))
     return found.join(rooted, found.sketch == rooted.class_sketch).select("doc_id", "component_id")
 
 
 def drop_near_duplicates(docs: DataFrame, similarity: float = 0.8, shingle: int = 5, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The rows of `docs` whose id is the smallest of their component, with all their columns; rows without an id stay."""
-    kept = similar_components(docs, similarity, shingle, id_col, text_col).filter(F.col("doc_id") == F.col("component_id")).select(F.col("doc_id").alias("@kept")).distinct()
+    """The rows of `docs` whose id is the smallest of their component, with all their columns; rows without an id stay.
+    Components go over both kinds of links: shared shingles, and fingerprints that differ in two bits at most."""
+    kept = similar_components(docs, similarity, shingle, id_col, text_col, chains=True).filter(F.col("doc_id") == F.col("component_id")).select(F.col("doc_id").alias("@kept")).distinct()
     rows = docs.join(kept, F.col(f"`{id_col}`").cast("long") == F.col("`@kept`"), "left_semi")
     return rows.unionByName(docs.filter(F.col(f"`{id_col}`").isNull()))
