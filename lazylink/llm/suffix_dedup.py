@@ -46,9 +46,10 @@ LONGEST_RUN, STRETCH = 4096, 1 << 19
 GATHERED = 480_000
 #: Bytes of texts that a task gathers before it sends them, compressed by bucket.
 PACKED = 32 << 20
-#: Bytes of the table whose phrases, or whose documents, make up a bucket; and from which on a plan's size means that
-#: Spark knows none.
-BUCKET_BYTES, UNKNOWN = 24 << 20, 1 << 60
+#: Bytes of text whose phrases, or whose documents, make up a bucket.
+BUCKET_BYTES = 12 << 20
+#: Windows that a task sorts at once.
+SORTED = 1 << 18
 REPEATS, OPEN, SPREAD = 1, 2, 3
 LAST_ID = np.iinfo(np.int64).max
 U64 = np.uint64
@@ -425,15 +426,14 @@ def verdicts_of(table: pa.Table) -> dict[tuple[int, int], tuple[np.ndarray, np.n
 
 def window_words(data: np.ndarray, starts: np.ndarray) -> list[np.ndarray]:
     """The windows as big-endian numbers of 8 bytes each, the last one of 2; they order as the windows do."""
-    padded = np.concatenate([data, np.zeros(8, np.uint8)])
-    out = []
-    for at in range(0, WINDOW, 8):
-        size = min(8, WINDOW - at)
-        word = np.zeros(len(starts), U64)
-        for b in range(size):
-            word = (word << U64(8)) | padded[starts + (at + b)].astype(U64)
-        out.append(word)
-    return out
+    return [window_word(data, starts, at) for at in range(0, WINDOW, 8)]
+
+
+def window_word(data: np.ndarray, starts: np.ndarray, at: int) -> np.ndarray:
+    word = np.zeros(len(starts), U64)
+    for b in range(at, min(at + 8, WINDOW)):
+        word = (word << U64(8)) | data[starts + b].astype(U64)
+    return word
 
 
 def corpus_order(data: np.ndarray, starts: np.ndarray, ids: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -443,6 +443,20 @@ def corpus_order(data: np.ndarray, starts: np.ndarray, ids: np.ndarray) -> tuple
     return order, firsts(*[w[order] for w in words])
 
 
+def of_later_ids(data: np.ndarray, starts: np.ndarray, ids: np.ndarray) -> np.ndarray:
+    """Which windows also start in a document with a smaller id. `SORTED` of them are sorted at once: a hash of some of
+    their bytes deals them out, so that equal ones stay together."""
+    out = np.zeros(len(starts), bool)
+    deals = -(-len(starts) // SORTED)
+    if deals > 1:
+        dealt = scrambled(window_word(data, starts, 0) ^ scrambled(window_word(data, starts, 24))) % U64(deals)
+    for some in grouped(dealt.astype(np.int32)) if deals > 1 else [np.arange(len(starts))]:
+        order, new = corpus_order(data, starts[some], ids[some])
+        own = ids[some][order]
+        out[some[order[own > own[new][np.cumsum(new) - 1]]]] = True
+    return out
+
+
 def open_task(dictionary_buckets: int, doc_buckets: int):
     """Step 3, sending: texts of one document bucket with their verdicts."""
 
@@ -450,7 +464,8 @@ def open_task(dictionary_buckets: int, doc_buckets: int):
         verdicts = verdicts_of(right)
         rolling = Rolling(0)
         phrases: dict[int, list[tuple[int, int, int, bytes]]] = {}
-        spread: list[tuple[int, int, np.ndarray, bytes]] = []
+        spread: list[tuple[int, int, np.ndarray, bytes, int]] = []
+        out, held = [], 0
         for i, s, text in documents_of(left) if verdicts else []:
             place, windows, state = verdicts.get((i, s), (None,) * 3)
             if place is None or not (state > REPEATS).any():
@@ -462,8 +477,13 @@ def open_task(dictionary_buckets: int, doc_buckets: int):
             if (state == SPREAD).any():
                 at, n = place[state == SPREAD], windows[state == SPREAD]
                 each = np.concatenate([np.arange(a, a + m) for a, m in zip(at, n, strict=True)])
-                spread.append((i, s, each, text))
-        out = []
+                # with the stretch of the text that the windows lie in, and where it begins
+                for some in (each[a : a + SORTED] for a in range(0, len(each), SORTED)):
+                    spread.append((i, s, some, text[some.min() : some.max() + WINDOW], int(some.min())))
+                    held += len(some)
+                    if held >= SORTED:
+                        out += send_windows(spread)
+                        spread, held = [], 0
         for key, some in phrases.items():
             table = [np.array([x[0] for x in some], np.int64), np.array([x[1] for x in some], np.uint32)]
             columns = [*with_ids(*table, np.arange(len(some))), np.array([x[2] for x in some], np.uint32), np.array([len(x[3]) for x in some], np.uint32), np.frombuffer(b"".join([x[3] for x in some]), np.uint8)]
@@ -472,11 +492,12 @@ def open_task(dictionary_buckets: int, doc_buckets: int):
             out += send_windows(spread)
         return pa.Table.from_batches([rows_of(out)])
 
-    def send_windows(spread: list[tuple[int, int, np.ndarray, bytes]]) -> list[tuple[int, bytes]]:
-        """Each distinct window once, by its own hash; later ones of the same task repeat."""
+    def send_windows(spread: list[tuple[int, int, np.ndarray, bytes, int]]) -> list[tuple[int, bytes]]:
+        """Each distinct window once, by its own hash; later ones among those given repeat."""
         size = np.cumsum([0, *[len(x[3]) for x in spread]])
         data = np.frombuffer(b"".join([x[3] for x in spread]), np.uint8)
-        starts = np.concatenate([x[2] + at for x, at in zip(spread, size, strict=False)])
+        begin = np.array([x[4] for x in spread])
+        starts = np.concatenate([x[2] - x[4] + at for x, at in zip(spread, size, strict=False)])
         row = np.repeat(np.arange(len(spread)), [len(x[2]) for x in spread])
         ids, sums = np.array([x[0] for x in spread], np.int64), np.array([x[1] for x in spread], np.uint32)
         order, new = corpus_order(data, starts, ids[row])
@@ -484,7 +505,7 @@ def open_task(dictionary_buckets: int, doc_buckets: int):
         own = ids[row]
         number = np.cumsum(new) - 1
         later = own > own[new][number]
-        place = starts - size[row]
+        place = starts - size[row] + begin[row]
         out = [(-1 - b, blob) for b, blob in verdict_rows(own[later], sums[row[later]], place[later], np.ones(int(later.sum()), np.int64), np.full(int(later.sum()), REPEATS), doc_buckets)]
         starts, row, place = starts[~later], row[~later], place[~later]
         rolling = Rolling(0)
@@ -515,10 +536,8 @@ def order_task(doc_buckets: int):
         phrase = np.repeat(np.arange(len(size)), windows)
         within = np.arange(len(phrase)) - np.repeat(np.cumsum(windows) - windows, windows)
         starts = (np.cumsum(size) - size)[phrase] + within
-        order, new = corpus_order(data, starts, ids[phrase])
-        own = ids[phrase][order]
-        later = own > own[new][np.cumsum(new) - 1]
-        which = np.sort(order[later])  # back in the order of phrases and places, so that neighbours join into runs
+        # in the order of phrases and places, so that neighbours join into runs
+        which = np.flatnonzero(of_later_ids(data, starts, ids[phrase]))
         p, at = phrase[which], place[phrase[which]] + within[which]
         head = np.ones(len(which), bool)
         head[1:] = (p[1:] != p[:-1]) | (at[1:] != at[:-1] + 1)
@@ -560,9 +579,8 @@ def cut_task(with_text: bool):
 
 
 def table_bytes(rows: DataFrame) -> int:
-    """Size of a table as its plan knows it from the files; else the bytes of its texts, which takes a scan."""
-    known = int(str(rows._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
-    return known if known < UNKNOWN else rows.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    """Bytes of the texts, by a scan: a plan knows the size of compressed files and guesses which part of it texts are."""
+    return rows.agg(F.sum(F.octet_length("text"))).first()[0] or 0
 
 
 def remove_repeats(docs: DataFrame, with_text: bool = False, partitions: int | None = None, crowded: int = CROWDED, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -579,7 +597,7 @@ def remove_repeats(docs: DataFrame, with_text: bool = False, partitions: int | N
 
     What is shuffled: a compact entry for each phrase (about 18 bytes for 17 bytes of text), the bytes of open phrases,
     verdicts, and the texts once, packed. A bucket is a group in one Python worker; there are so many that each holds about
-    `BUCKET_BYTES` of the table, however large the corpus is, and at least one for each partition.
+    `BUCKET_BYTES` of its texts, however large the corpus is, and at least one for each partition.
     """
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
     size = table_bytes(rows)
